@@ -8,7 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tierfold.llm.common import table
 from tierfold.llm.decontaminate import find_contamination
+from tierfold.llm.media import media_columns
 from tierfold.llm.pieces import encode_documents
+from tierfold.llm.simhash import cluster_fingerprints
 
 
 def piece_model() -> str:
@@ -22,6 +24,14 @@ def piece_model() -> str:
     return _tokenizer_assets.path("piece_bpe_32k.model")
 
 
+def op2_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media_columns(table(spark, sf_dir, "documents"))
+
+
+def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cluster_fingerprints(table(spark, sf_dir, "documents"))
+
+
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("spans")
 
@@ -47,5 +57,5 @@ def op9_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), piece_model(), with_ids=False, digests=True)
 
 
-QUERIES = {"op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces}
+QUERIES = {"op2_media": op2_media, "op3_simhash": op3_simhash, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces}
 ORACLE_SQL = {"op8_decontaminate": OP8_SQL}
