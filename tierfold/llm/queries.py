@@ -5,12 +5,15 @@ from __future__ import annotations
 import os
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from tierfold.llm.common import table
 from tierfold.llm.decontaminate import find_contamination
+from tierfold.llm.lines import dedup_lines
 from tierfold.llm.media import media_columns
 from tierfold.llm.pieces import encode_documents
 from tierfold.llm.simhash import cluster_fingerprints
+from tierfold.llm.toxicity import TARGETS, THRESHOLD, score, train
 
 
 def piece_model() -> str:
@@ -32,6 +35,13 @@ def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cluster_fingerprints(table(spark, sf_dir, "documents"))
 
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    chain = train(docs, table(spark, sf_dir, "labels"), TARGETS)
+    scored = score(docs.select("doc_id", "text"), chain)
+    return scored.select("doc_id", "p_low_quality", "p_toxic", (F.col("p_toxic") >= THRESHOLD).alias("toxic"))
+
+
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("spans")
 
@@ -57,5 +67,10 @@ def op9_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), piece_model(), with_ids=False, digests=True)
 
 
-QUERIES = {"op2_media": op2_media, "op3_simhash": op3_simhash, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces}
+def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"), counts=True)
+    return done.select("doc_id", "n_removed", "n_cut", F.length("text").cast("bigint").alias("n_chars_left"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
+
+
+QUERIES = {"op2_media": op2_media, "op3_simhash": op3_simhash, "op4_toxicity": op4_toxicity, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces, "op10_lines": op10_lines}
 ORACLE_SQL = {"op8_decontaminate": OP8_SQL}
