@@ -11,8 +11,10 @@ from __future__ import annotations
 import re
 from collections.abc import Iterator
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from tierfold.llm.common import sha
 
@@ -106,10 +108,8 @@ def encode_documents(df: DataFrame, model_path: str, id_col: str = "doc_id", tex
 
 def decode_ids(df: DataFrame, model_path: str, ids_col: str = "ids", out_col: str = "decoded") -> DataFrame:
     """df with the text of each row's ids; null ids give null. An existing column out_col is replaced."""
-    from pyspark.sql import functions as F
-
     @F.pandas_udf("string")
-    def decoded(batches: Iterator) -> Iterator:
+    def decoded(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         import sentencepiece
 
         sp = sentencepiece.SentencePieceProcessor(model_file=model_path)

@@ -12,6 +12,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -220,9 +221,7 @@ def score(docs: DataFrame, chain: Chain, text_col: str = "text", prefix: str = "
     weights = chain.weights()
 
     @F.pandas_udf(", ".join(f"`{n}` double" for n in names))
-    def predict(batches: Iterator) -> Iterator:
-        import pandas as pd
-
+    def predict(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         known = _Known(weights)
         for texts in batches:
             sums = np.zeros((len(texts), len(names)))
