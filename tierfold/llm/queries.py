@@ -12,6 +12,8 @@ from tierfold.llm.decontaminate import find_contamination
 from tierfold.llm.lines import dedup_lines
 from tierfold.llm.media import media_columns
 from tierfold.llm.pieces import encode_documents
+from tierfold.llm.pii import scan_pii
+from tierfold.llm.secrets import scan_secrets
 from tierfold.llm.simhash import cluster_fingerprints
 from tierfold.llm.toxicity import TARGETS, THRESHOLD, score, train
 
@@ -27,6 +29,14 @@ def piece_model() -> str:
     return _tokenizer_assets.path("piece_bpe_32k.model")
 
 
+def op1_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return scan_secrets(table(spark, sf_dir, "documents")).drop("found")
+
+
+def op5_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return scan_pii(table(spark, sf_dir, "documents")).drop("found")
+
+
 def op2_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_columns(table(spark, sf_dir, "documents"))
 
@@ -72,5 +82,5 @@ def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", "n_removed", "n_cut", F.length("text").cast("bigint").alias("n_chars_left"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
 
 
-QUERIES = {"op2_media": op2_media, "op3_simhash": op3_simhash, "op4_toxicity": op4_toxicity, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces, "op10_lines": op10_lines}
+QUERIES = {"op1_secrets": op1_secrets, "op5_pii": op5_pii, "op2_media": op2_media, "op3_simhash": op3_simhash, "op4_toxicity": op4_toxicity, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces, "op10_lines": op10_lines}
 ORACLE_SQL = {"op8_decontaminate": OP8_SQL}
