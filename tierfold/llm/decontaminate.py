@@ -117,7 +117,7 @@ def find_contamination(df: DataFrame, items: DataFrame, id_col: str = "doc_id",
     The items go to the executors in blocks of bounded size; with several blocks each pass adds to what was found.
     """
     spark = df.sparkSession
-    carry = tuple(c for c in carry if c not in (id_col, text_col))
+    carry = tuple(c for c in carry if c != id_col)
     kinds = {c: df.schema[c].dataType.simpleString() for c in (id_col, *carry)}
     base = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), *(F.col(c).alias(f"_c{i}") for i, c in enumerate(carry)))
     state = "_spans array<struct<a:int,b:int>>, _items array<string>, _n bigint"

@@ -13,9 +13,11 @@ from tierfold.llm.lines import dedup_lines
 from tierfold.llm.media import media_columns
 from tierfold.llm.pieces import encode_documents
 from tierfold.llm.pii import scan_pii
+from tierfold.llm.quotes import link_quotes
 from tierfold.llm.secrets import scan_secrets
 from tierfold.llm.simhash import cluster_fingerprints
 from tierfold.llm.toxicity import TARGETS, THRESHOLD, score, train
+from tierfold.llm.urls import filter_urls
 
 
 def piece_model() -> str:
@@ -52,6 +54,16 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", "p_low_quality", "p_toxic", (F.col("p_toxic") >= THRESHOLD).alias("toxic"))
 
 
+def op6_quotes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    linked = link_quotes(table(spark, sf_dir, "conversations"))
+    return linked.select("conv_id", "turn", "n_quotes", "n_linked", "reply_to", "root_turn", "depth", F.sha2(F.coalesce("clean_text", F.lit("")), 256).alias("clean_sha256"))
+
+
+def op7_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("id"), F.expr("toxic = 1 OR quality = 0").cast("int").alias("bad"))
+    return filter_urls(table(spark, sf_dir, "pages"), labels)
+
+
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("spans")
 
@@ -82,5 +94,5 @@ def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", "n_removed", "n_cut", F.length("text").cast("bigint").alias("n_chars_left"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
 
 
-QUERIES = {"op1_secrets": op1_secrets, "op5_pii": op5_pii, "op2_media": op2_media, "op3_simhash": op3_simhash, "op4_toxicity": op4_toxicity, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces, "op10_lines": op10_lines}
+QUERIES = {"op1_secrets": op1_secrets, "op5_pii": op5_pii, "op2_media": op2_media, "op3_simhash": op3_simhash, "op4_toxicity": op4_toxicity, "op6_quotes": op6_quotes, "op7_urls": op7_urls, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces, "op10_lines": op10_lines}
 ORACLE_SQL = {"op8_decontaminate": OP8_SQL}

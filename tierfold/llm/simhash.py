@@ -21,6 +21,11 @@ from pyspark.sql import functions as F
 from tierfold.llm.common import cut, uncut
 from tierfold.llm.graph import components
 
+#: MinHash bands and rows of a band, for candidates beyond 2 bits: a pair of similarity 0.8 shares a band with 0.9996.
+BANDS, BAND_ROWS = 20, 5
+#: Groups of a band up to this size are compared in full, larger ones with their most central member.
+SMALL_GROUP = 16
+NO_ID = 1 << 62
 #: Fingerprints at home at one anchor from which they are linked through midpoints.
 HOT_ANCHOR = 128
 LOW32 = 0xFFFFFFFF
@@ -118,3 +123,96 @@ def cluster_fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str =
     names = cut(named.join(smallest, "root").select("fp", "component_id"), "names")
     uncut(nodes)
     return rows.join(names, "fp").select(F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def _multipliers() -> tuple[np.ndarray, np.ndarray]:
+    digest = [xxhash.xxh64_intdigest(str(i), 99) for i in range(2 * BANDS * BAND_ROWS)]
+    return np.array(digest[::2], np.uint64) | np.uint64(1), np.array(digest[1::2], np.uint64)
+
+
+def band_values(hashes: np.ndarray, multipliers: tuple[np.ndarray, np.ndarray]) -> list[int]:
+    """A signed 64-bit value for each band of the MinHash of the set; none for an empty set."""
+    if not len(hashes):
+        return []
+    least = np.full(BANDS * BAND_ROWS, np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(hashes), 4096):
+        part = hashes[at : at + 4096, None] * multipliers[0] + multipliers[1]
+        np.minimum(least, part.min(axis=0), out=least)
+    return [xxhash.xxh64_intdigest(row.tobytes()) - (1 << 63) for row in least.reshape(BANDS, BAND_ROWS)]
+
+
+def signatures(df: DataFrame, id_col: str, text_col: str, size: int) -> DataFrame:
+    """(node, copy, fp, bands): node is the id, or for null ids a number by the text above all ids; copy is a digest of the words."""
+    multipliers = _multipliers()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = []
+            for t in batch.column(1):
+                text = t.as_py()
+                hashes = shingle_hashes(text, size)
+                words = b" ".join(text.encode("utf-8", "surrogatepass").lower().split()) if text else b""
+                rows.append((xxhash.xxh3_128_digest(words), fingerprint(hashes), band_values(np.unique(hashes), multipliers)))
+            copies, fps, bands = zip(*rows, strict=True) if rows else ([], [], [])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(copies, pa.binary()), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(bands, pa.list_(pa.int64()))], ["node", "copy", "fp", "bands"])
+
+    return df.select(node_of(id_col, text_col).alias("node"), text_col).mapInArrow(run, "node bigint, copy binary, fp bigint, bands array<bigint>")
+
+
+def node_of(id_col: str, text_col: str):
+    return F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID) + F.xxhash64(text_col).bitwiseAND(NO_ID - 1))
+
+
+def candidate_pairs(uniq: DataFrame) -> DataFrame:
+    """(a, b) of nodes that may be similar: links of at most 2 bits between fingerprints, and members of a band's group."""
+    heads = cut(uniq.groupBy("fp").agg(F.min("node").alias("head")), "heads")
+    same = uniq.join(heads, "fp").select(F.col("head").alias("a"), F.col("node").alias("b"))
+    near = linked(heads.select("fp")).join(heads.select(F.col("fp").alias("a"), F.col("head").alias("ha")), "a").join(heads.select(F.col("fp").alias("b"), F.col("head").alias("hb")), "b")
+    banded = uniq.select("node", F.posexplode("bands").alias("band", "v"))
+    groups = cut(banded.groupBy("band", "v").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "groups")
+    members = cut(banded.join(groups, ["band", "v"]), "members")
+    # A member near the middle of a large group shares most of the group's bands: the sum of its groups' sizes is largest.
+    central = members.groupBy("node").agg(F.sum("n").alias("weight"))
+    centers = members.where(F.col("n") > SMALL_GROUP).join(central, "node").groupBy("band", "v").agg(F.max(F.struct("weight", "node"))["node"].alias("a"))
+    starred = members.join(centers, ["band", "v"]).select("a", F.col("node").alias("b"))
+    small = members.where(F.col("n") <= SMALL_GROUP)
+    paired = small.select("band", "v", F.col("node").alias("a")).join(small.select("band", "v", F.col("node").alias("b")), ["band", "v"]).where("a < b").select("a", "b")
+    pairs = same.union(near.select("ha", "hb")).union(starred).union(paired).where("a <> b")
+    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def similar_pairs(df: DataFrame, pairs: DataFrame, id_col: str, text_col: str, size: int, similarity: float) -> DataFrame:
+    """The pairs whose sets of shingles have a Jaccard similarity of at least `similarity`."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [np.unique(shingle_hashes(t.as_py(), size)).view(np.int64) for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int64()))], ["node", "s"])
+
+    needed = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    texts = df.select(node_of(id_col, text_col).alias("node"), text_col).join(needed, "node", "left_semi")
+    sets = cut(texts.mapInArrow(run, "node bigint, s array<bigint>").dropDuplicates(["node"]), "sets")
+    both = pairs.join(sets.withColumnsRenamed({"node": "a", "s": "sa"}), "a").join(sets.withColumnsRenamed({"node": "b", "s": "sb"}), "b")
+    shared = F.size(F.array_intersect("sa", "sb"))
+    return both.where(shared >= similarity * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
+
+
+def drop_near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, similarity: float = 0.8) -> DataFrame:
+    """df without near copies: of each group linked by similarity of shingle sets, the row with the smallest id stays.
+
+    Candidates are fingerprints linked through anchors and, as texts of similarity 0.8 differ in some ten of 64 bits, groups
+    of equal MinHash bands; each candidate pair is verified on its sets of `size`-word shingles. Texts of the same
+    words (A-Z lowered, ASCII space apart) are copies, empty and null ones among them. Ids are integers below 2^62; null
+    ids come last, by their texts. Rows of one id are one document: one of them stays. All columns are carried.
+    """
+    sigs = cut(signatures(df, id_col, text_col, size), "signatures")
+    firsts = sigs.groupBy("copy").agg(F.min("node").alias("node"))
+    uniq = cut(sigs.join(firsts, ["copy", "node"]).dropDuplicates(["node"]), "uniq")
+    pairs = cut(candidate_pairs(uniq), "pairs")
+    roots = components(similar_pairs(df, pairs, id_col, text_col, size, similarity))
+    gone = roots.join(roots.groupBy("root").agg(F.min("node").alias("least")), "root").where("node <> least").select("node")
+    kept = cut(uniq.select("node").join(gone, "node", "left_anti"), "kept")
+    out = df.withColumn("_node", node_of(id_col, text_col)).join(kept.withColumnRenamed("node", "_node"), "_node", "left_semi")
+    if not sigs.groupBy("node").count().where("count > 1").isEmpty():
+        out = out.dropDuplicates(["_node"])
+    return out.select(*df.columns)

@@ -177,10 +177,12 @@ def train(docs: DataFrame, labels: DataFrame, targets: dict[str, str], id_col: s
     """
     names = list(targets)
     marked = labels.select(F.col(id_col).alias("_id"), *(F.expr(f"cast({sql} as int)").alias(f"_y{k}") for k, sql in enumerate(targets.values()))).dropna().dropDuplicates(["_id"])
-    both = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.xxhash64(text_col, F.lit(7)).alias("_h")).where("_text is not null").join(marked, "_id")
     ys = [f"_y{k}" for k in range(len(names))]
-    # Which rows: decided on hashes alone, so that no texts are sorted.
-    chosen = both.groupBy("_h").agg(F.min("_id").alias("_id")).orderBy("_h", "_id").limit(sample_rows).select("_id", "_h")
+    hashed_ids = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("_id"), F.xxhash64(text_col, F.lit(7)).alias("_h"))
+    # Which rows: decided on hashes alone; at most sample_rows of them meet the texts, by broadcast.
+    first = hashed_ids.join(marked, "_id").groupBy("_h").agg(F.min(F.struct("_id", *ys)).alias("r"))
+    chosen = first.orderBy("_h").limit(sample_rows).select("_h", "r.*")
+    both = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.xxhash64(text_col, F.lit(7)).alias("_h"))
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -188,7 +190,7 @@ def train(docs: DataFrame, labels: DataFrame, targets: dict[str, str], id_col: s
             found = [text_features(t).view(np.int64) for t in texts]
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int64())), *batch.columns[1:]], batch.schema.names)
 
-    rows = both.join(chosen, ["_id", "_h"]).dropDuplicates(["_id", "_h"]).select("_text", "_h", *ys)
+    rows = both.join(F.broadcast(chosen), ["_id", "_h"]).dropDuplicates(["_id", "_h"]).select("_text", "_h", *ys)
     got = rows.mapInArrow(hashed, "_text array<bigint>, _h bigint, " + ", ".join(f"{y} int" for y in ys)).toArrow()
     order = np.argsort(got.column("_h").to_numpy()) if got.num_rows else np.zeros(0, np.int64)
     lists = got.column("_text").combine_chunks() if got.num_rows else []
