@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def shard_of(mode: str, n_shards: int) -> Column:
@@ -42,7 +43,7 @@ def pack_containers(owners: DataFrame, capacity: int, mode: str = "system", n_sh
 def pack_next_fit(owners: DataFrame, capacity: int, mode: str = "shard", n_shards: int = 16, keys: tuple[str, ...] = ("system_id",)) -> DataFrame:
     """As pack_containers, but a container is closed when the next block does not fit: sequential within a shard, so shards must be small."""
     rows = owners.withColumn("shard", shard_of(mode, n_shards))
-    schema = rows.schema.add("ordinal", "long").add("offset", "long")
+    schema = T.StructType([*rows.schema.fields, T.StructField("ordinal", T.LongType()), T.StructField("offset", T.LongType())])
 
     def pack(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(["reg_seq", "file_id", "block_no"], kind="stable")
