@@ -190,7 +190,8 @@ def similar_pairs(df: DataFrame, pairs: DataFrame, id_col: str, text_col: str, s
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int64()))], ["node", "s"])
 
     needed = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    texts = df.select(node_of(id_col, text_col).alias("node"), text_col).join(needed, "node", "left_semi")
+    # Texts meet nodes by shuffle at every size, here and at the end, so that the plan does not turn on how many there are.
+    texts = df.select(node_of(id_col, text_col).alias("node"), text_col).join(needed.hint("merge"), "node", "left_semi")
     sets = cut(texts.mapInArrow(run, "node bigint, s array<bigint>").dropDuplicates(["node"]), "sets")
     both = pairs.join(sets.withColumnsRenamed({"node": "a", "s": "sa"}), "a").join(sets.withColumnsRenamed({"node": "b", "s": "sb"}), "b")
     shared = F.size(F.array_intersect("sa", "sb"))
@@ -212,7 +213,7 @@ def drop_near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     roots = components(similar_pairs(df, pairs, id_col, text_col, size, similarity))
     gone = roots.join(roots.groupBy("root").agg(F.min("node").alias("least")), "root").where("node <> least").select("node")
     kept = cut(uniq.select("node").join(gone, "node", "left_anti"), "kept")
-    out = df.withColumn("_node", node_of(id_col, text_col)).join(kept.withColumnRenamed("node", "_node"), "_node", "left_semi")
+    out = df.withColumn("_node", node_of(id_col, text_col)).join(kept.withColumnRenamed("node", "_node").hint("merge"), "_node", "left_semi")
     if not sigs.groupBy("node").count().where("count > 1").isEmpty():
         out = out.dropDuplicates(["_node"])
     return out.select(*df.columns)
