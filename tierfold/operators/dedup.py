@@ -97,7 +97,7 @@ def merge_index(index: DataFrame, delta: DataFrame) -> DataFrame:
     either = lambda c: F.coalesce(F.col(f"a.{c}"), F.col(f"b.{c}"))
     plus = lambda c: F.coalesce(F.col(f"a.{c}") + F.col(f"b.{c}"), F.col(f"a.{c}"), F.col(f"b.{c}"))
     return a.join(b, F.col("a.fp") == F.col("b.fp"), "full").select(
-        either("fp").alias("fp"), plus("refs").alias("refs"), F.greatest("a.expires_on", "b.expires_on").alias("expires_on"), plus("reads_pico").alias("reads_pico"), *(either(c).alias(c) for c in address)
+        either("fp").alias("fp"), plus("refs").alias("refs"), F.greatest("a.expires_on", "b.expires_on").alias("expires_on"), plus("reads_pico").alias("reads_pico"), *(either(c).alias(c) if c in delta.columns else F.col(f"a.{c}") for c in address)
     )
 
 
