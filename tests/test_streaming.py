@@ -33,7 +33,7 @@ def test_late_parts_are_kept(spark):
 def test_complete_files(spark, tmp_path):
     rows = spark.createDataFrame([("a", 2), ("b", 3), ("a", 2), ("c", 1), ("b", 3)], "file_id string, declared bigint")
     rows.write.parquet(str(tmp_path / "in"))
-    out = A.complete_files(spark.readStream.schema(rows.schema).parquet(str(tmp_path / "in")))
+    out = A.complete_files(spark.readStream.schema(rows.schema).parquet(str(tmp_path / "in")), give_up=False)
     got = {r.file_id: (r.parts, r.complete) for r in A.run_to_memory(out, f"m{uuid.uuid4().hex}", "update").collect()}
     assert got == {"a": (2, True), "c": (1, True)}
 

@@ -40,7 +40,10 @@ def split_late(stream_batch: DataFrame, ts: str, watermark) -> tuple[DataFrame,
 
 
 class PartCounter(StatefulProcessor):
-    """Counts a file's parts and says when all have arrived; what stays incomplete for a day is given up."""
+    """Counts a file's parts and says when all have arrived; with give_up, what stays incomplete for a day is given up."""
+
+    def __init__(self, give_up: bool):
+        self.give_up = give_up
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
@@ -56,7 +59,8 @@ class PartCounter(StatefulProcessor):
             yield pd.DataFrame({"file_id": [key[0]], "parts": [n], "complete": [True]})
         else:
             self.state.update((n, declared))
-            self.handle.registerTimer(timerValues.getCurrentProcessingTimeInMs() + 86_400_000)
+            if self.give_up:
+                self.handle.registerTimer(timerValues.getCurrentProcessingTimeInMs() + 86_400_000)
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:  # noqa: N802, N803
         n = self.state.get()[0] if self.state.exists() else 0
@@ -67,9 +71,13 @@ class PartCounter(StatefulProcessor):
         pass
 
 
-def complete_files(stream: DataFrame) -> DataFrame:
-    """(file_id, parts, complete) when a file's parts (file_id, declared) have all arrived. Needs the RocksDB state store."""
-    return stream.groupBy("file_id").transformWithStateInPandas(PartCounter(), outputStructType="file_id string, parts bigint, complete boolean", outputMode="update", timeMode="processingTime")
+def complete_files(stream: DataFrame, give_up: bool = True) -> DataFrame:
+    """(file_id, parts, complete) when a file's parts (file_id, declared) have all arrived. Needs the RocksDB state store.
+
+    A query with timers of processing time (give_up) does not end by itself with the trigger availableNow.
+    """
+    mode = "processingTime" if give_up else "none"
+    return stream.groupBy("file_id").transformWithStateInPandas(PartCounter(give_up), outputStructType="file_id string, parts bigint, complete boolean", outputMode="update", timeMode=mode)
 
 
 def restore_counts(events: DataFrame, ts: str, key: str, size: str, slide: str | None = None) -> DataFrame:
