@@ -14,7 +14,8 @@ from tierfold.llm.media import media_columns
 from tierfold.llm.pieces import encode_documents
 from tierfold.llm.pii import scan_pii
 from tierfold.llm.quotes import link_quotes
-from tierfold.llm.secrets import scan_secrets
+from tierfold.llm.secrets import KINDS as SECRET_KINDS
+from tierfold.llm.secrets import SCOPE, scan_secrets
 from tierfold.llm.simhash import cluster_fingerprints
 from tierfold.llm.toxicity import TARGETS, THRESHOLD, score, train
 from tierfold.llm.urls import filter_urls
@@ -35,6 +36,24 @@ def op1_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_secrets(table(spark, sf_dir, "documents")).drop("found")
 
 
+def _op1_sql() -> str:
+    """The spans by kind from regular expressions, places from the gaps between matches, weak parts by a self join on distance."""
+    valid = {"assign": "length(v) >= 6", "access": "length(m) >= 20", "key40": "length(m) = 40 AND regexp_matches(m, '[a-z]') AND regexp_matches(m, '[A-Z]') AND regexp_matches(m, '[0-9]')"}
+    kinds = []
+    for rank, k in enumerate(SECRET_KINDS):
+        p = "'" + k.pattern.replace("'", "''") + "'"
+        kinds.append(f"""SELECT doc_id, {rank} AS rank, '{k.name}' AS kind, s, s + length(m) AS e FROM (SELECT doc_id, ms[i] AS m, vs[i] AS v,
+      CAST(list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(ms[1:i - 1], lambda x: length(x))), 0) AS BIGINT) AS s
+      FROM (SELECT *, unnest(range(1, len(ms) + 1)) AS i FROM (SELECT doc_id, string_split_regex(t, {p}) AS gaps, regexp_extract_all(t, {p}) AS ms, regexp_extract_all(t, {p}, {k.group}) AS vs FROM d))) WHERE {valid.get(k.name, 'true')}""")
+    near = lambda names: f"EXISTS (SELECT 1 FROM parts q WHERE q.doc_id = p.doc_id AND q.kind IN ({names}) AND abs(q.s - p.s) <= {SCOPE})"
+    secret, identifier = near("'assign', 'hex', 'key40'"), near("'access', 'login'")
+    shown = "coalesce(string_agg(kind || ':' || s || ':' || e, ',' ORDER BY s, rank)"
+    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), parts AS ({' UNION ALL '.join(kinds)}),
+ok AS (SELECT * FROM parts p WHERE rank < 3 OR kind = 'login' AND {secret} OR kind = 'key40' AND {identifier} OR kind = 'endpoint' AND {secret} AND {identifier})
+SELECT d.doc_id, count(*) FILTER (kind = 'assign') AS n_assign, count(*) FILTER (kind = 'access') AS n_access, count(*) FILTER (kind = 'hex') AS n_hex, count(*) FILTER (rank >= 3) AS n_linked,
+  sha256({shown} FILTER (rank < 3), '')) AS base_sha256, {shown}, '') AS spans FROM d LEFT JOIN ok USING (doc_id) GROUP BY d.doc_id"""
+
+
 def op5_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_pii(table(spark, sf_dir, "documents")).drop("found")
 
@@ -95,4 +114,4 @@ def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op1_secrets": op1_secrets, "op5_pii": op5_pii, "op2_media": op2_media, "op3_simhash": op3_simhash, "op4_toxicity": op4_toxicity, "op6_quotes": op6_quotes, "op7_urls": op7_urls, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces, "op10_lines": op10_lines}
-ORACLE_SQL = {"op8_decontaminate": OP8_SQL}
+ORACLE_SQL = {"op1_secrets": _op1_sql(), "op8_decontaminate": OP8_SQL}
