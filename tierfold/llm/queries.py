@@ -12,7 +12,8 @@ from tierfold.llm.decontaminate import find_contamination
 from tierfold.llm.lines import dedup_lines
 from tierfold.llm.media import media_columns
 from tierfold.llm.pieces import encode_documents
-from tierfold.llm.pii import scan_pii
+from tierfold.llm.pii import CONTEXT, PART, WORDS, scan_pii
+from tierfold.llm.pii import KINDS as PII_KINDS
 from tierfold.llm.quotes import link_quotes
 from tierfold.llm.secrets import KINDS as SECRET_KINDS
 from tierfold.llm.secrets import SCOPE, scan_secrets
@@ -58,6 +59,29 @@ def op5_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_pii(table(spark, sf_dir, "documents")).drop("found")
 
 
+def _op5_sql() -> str:
+    """The spans by the plain patterns, without the operator's shortcuts; checksums by list functions."""
+    digits = "list_transform(range(1, length(r) + 1), lambda j: CAST(r[j] AS INTEGER) * CASE WHEN j % 2 = 0 THEN 2 ELSE 1 END - CASE WHEN j % 2 = 0 AND CAST(r[j] AS INTEGER) > 4 THEN 9 ELSE 0 END)"
+    turned = "list_transform(string_split(x[5:] || x[:4], ''), lambda c: CASE WHEN c BETWEEN '0' AND '9' THEN ascii(c) - 48 ELSE ascii(c) - 55 END)"
+    patterns = {
+        "email": (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "true"),
+        "ip": (r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", f"regexp_full_match(m, '{PART}([.]{PART}){{3}}')"),
+        "card": (r"[0-9]([\x20-]?[0-9])+", f"length(r) BETWEEN 13 AND 19 AND list_sum({digits}) % 10 = 0"),
+        "phone": (r"\+[0-9][\x20().0-9-]+[0-9]", "length(regexp_replace(m, '[^0-9]', '', 'g')) BETWEEN 9 AND 15"),
+        "iban": (PII_KINDS[4].pattern, f"length(x) BETWEEN 15 AND 34 AND list_reduce({turned}, lambda s, v: CASE WHEN v > 9 THEN (s * 100 + v) % 97 ELSE (s * 10 + v) % 97 END) = 1"),
+        "phone_local": (PII_KINDS[5].pattern, f"regexp_matches(lower(right(gaps[i], {CONTEXT}) || ' ' || left(gaps[i + 1], {CONTEXT})), '{WORDS['phone_local']}')"),
+    }
+    kinds = []
+    for rank, (name, (pattern, valid)) in enumerate(patterns.items()):
+        kinds.append(f"""SELECT doc_id, {rank} AS rank, '{name}' AS kind, s, s + length(m) AS e FROM (SELECT *, replace(m, ' ', '') AS x, reverse(regexp_replace(m, '[ -]', '', 'g')) AS r FROM (SELECT doc_id, gaps, i, ms[i] AS m,
+      CAST(list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(ms[1:i - 1], lambda x: length(x))), 0) AS BIGINT) AS s
+      FROM (SELECT *, unnest(range(1, len(ms) + 1)) AS i FROM (SELECT doc_id, string_split_regex(t, '{pattern}') AS gaps, regexp_extract_all(t, '{pattern}') AS ms FROM d)))) WHERE {valid}""")
+    counts = ", ".join(f"count(*) FILTER (kind = '{k}') AS n_{k}" for k in ("email", "ip", "card", "phone"))
+    shown = "coalesce(string_agg(kind || ':' || s || ':' || e, ',' ORDER BY rank, s)"
+    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), parts AS ({' UNION ALL '.join(kinds)})
+SELECT d.doc_id, {counts}, count(*) FILTER (rank >= 4) AS n_added, sha256({shown} FILTER (rank < 4), '')) AS base_sha256, {shown}, '') AS spans FROM d LEFT JOIN parts USING (doc_id) GROUP BY d.doc_id"""
+
+
 def op2_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_columns(table(spark, sf_dir, "documents"))
 
@@ -114,4 +138,4 @@ def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op1_secrets": op1_secrets, "op5_pii": op5_pii, "op2_media": op2_media, "op3_simhash": op3_simhash, "op4_toxicity": op4_toxicity, "op6_quotes": op6_quotes, "op7_urls": op7_urls, "op8_decontaminate": op8_decontaminate, "op9_pieces": op9_pieces, "op10_lines": op10_lines}
-ORACLE_SQL = {"op1_secrets": _op1_sql(), "op8_decontaminate": OP8_SQL}
+ORACLE_SQL = {"op1_secrets": _op1_sql(), "op5_pii": _op5_sql(), "op8_decontaminate": OP8_SQL}
