@@ -8,7 +8,7 @@ import xxhash
 
 from tierfold.llm.graph import components
 from tierfold.llm.lines import LINE_EDGE, dedup_lines
-from tierfold.llm.simhash import cluster_fingerprints, drop_near_copies, linked
+from tierfold.llm.simhash import SMALL_GROUP, cluster_fingerprints, drop_near_copies, linked, similar_components
 
 SCHEMA = "doc_id bigint, text string"
 
@@ -112,6 +112,25 @@ def test_near_copies(spark, sf):
     assert drop_near_copies(spark.createDataFrame([], SCHEMA)).count() == 0
 
 
+def test_large_groups_lose_no_link(spark):
+    """All texts share a band. Sliding windows link only with their neighbours, so most links miss the group's center."""
+    rng = random.Random(8)
+    words = [f"w{rng.randrange(10**6)}" for _ in range(400)]
+    texts = [" ".join(words[3 * i : 3 * i + 120]) for i in range(60)]  # one chain
+    texts += [" ".join(f"x{rng.randrange(10**6)}" for _ in range(100)) for _ in range(40)]  # alone
+    other = [f"z{rng.randrange(10**6)}" for _ in range(120)]
+    texts += [" ".join([*other[:-k], *(f"y{k}_{j}" for j in range(k))]) for k in range(1, 12)]  # a second class
+    sets = [shingles(t) for t in texts]
+    pairs = [(i, j) for i in range(len(texts)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    want = classes(pairs, {x for p in pairs for x in p})
+    uniq = spark.createDataFrame([(i, rng.getrandbits(63), [7, i]) for i in range(len(texts))], "node bigint, fp bigint, bands array<bigint>")
+    docs = spark.createDataFrame(list(enumerate(texts)), SCHEMA)
+    got = {r.node: r.root for r in similar_components(docs, uniq, "doc_id", "text", 5, 0.8).collect()}
+    assert len(texts) > SMALL_GROUP
+    group = lambda d: {frozenset(k for k in d if d[k] == r) for r in d.values()}
+    assert group(got) == group(want) and len(group(want)) == 2
+
+
 def test_repeated_ids_are_one_document(spark):
     got = drop_near_copies(spark.createDataFrame([(1, "a b c"), (1, "a b c"), (2, "d")], SCHEMA))
     assert sorted(r.doc_id for r in got.collect()) == [1, 2]

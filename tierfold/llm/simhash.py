@@ -15,7 +15,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tierfold.llm.common import cut, uncut
@@ -23,7 +23,7 @@ from tierfold.llm.graph import components
 
 #: MinHash bands and rows of a band, for candidates beyond 2 bits: a pair of similarity 0.8 shares a band with 0.9996.
 BANDS, BAND_ROWS = 20, 5
-#: Groups of a band up to this size are compared in full, larger ones with their most central member.
+#: Groups of a band up to this size are compared in full, larger ones with their most central member and then in rounds.
 SMALL_GROUP = 16
 NO_ID = 1 << 62
 #: Fingerprints at home at one anchor from which they are linked through midpoints.
@@ -163,54 +163,126 @@ def node_of(id_col: str, text_col: str):
     return F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID) + F.xxhash64(text_col).bitwiseAND(NO_ID - 1))
 
 
-def candidate_pairs(uniq: DataFrame) -> DataFrame:
-    """(a, b) of nodes that may be similar: links of at most 2 bits between fingerprints, and members of a band's group."""
+def ordered(pairs: DataFrame) -> DataFrame:
+    """Distinct (a, b) with a < b."""
+    return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def candidate_pairs(uniq: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """(a, b) of nodes that may be similar: links of at most 2 bits between fingerprints, members of small groups of a band,
+    and members of large ones with their center; and the large groups (band, v, center, node), for later_pairs, or None."""
     heads = cut(uniq.groupBy("fp").agg(F.min("node").alias("head")), "heads")
     same = uniq.join(heads, "fp").select(F.col("head").alias("a"), F.col("node").alias("b"))
     near = linked(heads.select("fp")).join(heads.select(F.col("fp").alias("a"), F.col("head").alias("ha")), "a").join(heads.select(F.col("fp").alias("b"), F.col("head").alias("hb")), "b")
     banded = uniq.select("node", F.posexplode("bands").alias("band", "v"))
     groups = cut(banded.groupBy("band", "v").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "groups")
     members = cut(banded.join(groups, ["band", "v"]), "members")
-    # A member near the middle of a large group shares most of the group's bands: the sum of its groups' sizes is largest.
-    central = members.groupBy("node").agg(F.sum("n").alias("weight"))
-    centers = members.where(F.col("n") > SMALL_GROUP).join(central, "node").groupBy("band", "v").agg(F.max(F.struct("weight", "node"))["node"].alias("a"))
-    starred = members.join(centers, ["band", "v"]).select("a", F.col("node").alias("b"))
     small = members.where(F.col("n") <= SMALL_GROUP)
     paired = small.select("band", "v", F.col("node").alias("a")).join(small.select("band", "v", F.col("node").alias("b")), ["band", "v"]).where("a < b").select("a", "b")
-    pairs = same.union(near.select("ha", "hb")).union(starred).union(paired).where("a <> b")
-    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    pairs = same.union(near.select("ha", "hb")).union(paired)
+    if groups.where(F.col("n") > SMALL_GROUP).isEmpty():
+        return ordered(pairs), None
+    # A member near the middle of a large group shares most of the group's bands: the sum of its groups' sizes is largest.
+    central = members.groupBy("node").agg(F.sum("n").alias("weight"))
+    large = members.where(F.col("n") > SMALL_GROUP)
+    centers = large.join(central, "node").groupBy("band", "v").agg(F.max(F.struct("weight", "node"))["node"].alias("center"))
+    starred = cut(large.join(centers, ["band", "v"]).select("band", "v", "center", "node"), "starred")
+    return ordered(pairs.union(starred.select("center", "node"))), starred
 
 
-def similar_pairs(df: DataFrame, pairs: DataFrame, id_col: str, text_col: str, size: int, similarity: float) -> DataFrame:
-    """The pairs whose sets of shingles have a Jaccard similarity of at least `similarity`."""
+def shingle_sets(df: DataFrame, pairs: DataFrame, id_col: str, text_col: str, size: int) -> DataFrame:
+    """(node, n, s): the sets of shingle hashes of the nodes of pairs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sets = [np.unique(shingle_hashes(t.as_py(), size)).view(np.int64) for t in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int64()))], ["node", "s"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int32()), pa.array(sets, pa.list_(pa.int64()))], ["node", "n", "s"])
 
     needed = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
     # Texts meet nodes by shuffle at every size, here and at the end, so that the plan does not turn on how many there are.
     texts = df.select(node_of(id_col, text_col).alias("node"), text_col).join(needed.hint("merge"), "node", "left_semi")
-    sets = cut(texts.mapInArrow(run, "node bigint, s array<bigint>").dropDuplicates(["node"]), "sets")
-    both = pairs.join(sets.withColumnsRenamed({"node": "a", "s": "sa"}), "a").join(sets.withColumnsRenamed({"node": "b", "s": "sb"}), "b")
-    shared = F.size(F.array_intersect("sa", "sb"))
-    return both.where(shared >= similarity * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
+    return texts.mapInArrow(run, "node bigint, n int, s array<bigint>").dropDuplicates(["node"])
+
+
+def compared(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """(a, b, likeness, alike): the Jaccard similarity of the sets of each pair, and whether it reaches `similarity`."""
+    sides = [sets.select(F.col("node").alias(x), F.col("n").alias(f"n{x}"), F.col("s").alias(f"s{x}")) for x in "ab"]
+    shared = F.size(F.array_intersect("sa", "sb")).alias("shared")
+    both = pairs.join(sides[0], "a").join(sides[1], "b").select("a", "b", shared, (F.col("na") + F.col("nb")).alias("total"))
+    union = F.col("total") - F.col("shared")
+    return both.select("a", "b", (F.col("shared") / union).alias("likeness"), (F.col("shared") >= similarity * union).alias("alike"))
+
+
+def placed_members(starred: DataFrame, scores: DataFrame, sets: DataFrame) -> DataFrame:
+    """The large groups' members (band, v, node, n) with far, their Jaccard distance from the group's center."""
+    keyed = starred.select("band", "v", "center", "node", F.least("center", "node").alias("a"), F.greatest("center", "node").alias("b"))
+    far = F.when(F.col("center") == F.col("node"), F.lit(0.0)).otherwise(1 - F.col("likeness")).alias("far")
+    return keyed.join(scores.select("a", "b", "likeness"), ["a", "b"], "left").select("band", "v", "node", far).join(sets.select("node", "n"), "node")
+
+
+def later_pairs(members: DataFrame, roots: DataFrame, settled: DataFrame | None, done: DataFrame, most: int, similarity: float) -> tuple[DataFrame, DataFrame]:
+    """(pairs, chosen): for each large group that is more than one component, up to `most` members outside its largest one,
+    not settled before, are chosen and paired with all its members of other components.
+
+    A pair whose sizes or whose distances from the center differ too much for `similarity` is left out: the Jaccard distance
+    keeps the triangle inequality. What is chosen is settled thereby, so that where nothing is chosen nothing is left.
+    """
+    rooted = members.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    parts = rooted.groupBy("band", "v", "root").agg(F.count(F.lit(1)).alias("k"))
+    mixed = parts.groupBy("band", "v").agg(F.max(F.struct("k", "root"))["root"].alias("main"), F.count(F.lit(1)).alias("parts")).where("parts > 1")
+    outer = rooted.join(mixed.select("band", "v", "main"), ["band", "v"]).where("root <> main")
+    if settled is not None:
+        outer = outer.join(settled, ["band", "v", "node"], "left_anti")
+    rank = F.row_number().over(Window.partitionBy("band", "v").orderBy("far", "node"))
+    chosen = cut(outer.withColumn("rank", rank).where(F.col("rank") <= most).drop("rank", "main"), "chosen")
+    left = chosen.select("band", "v", *(F.col(c).alias(f"{c}1") for c in ("node", "n", "far", "root")))
+    near = F.abs(F.col("far") - F.col("far1")) <= 1 - similarity + 1e-9
+    sized = F.least("n", "n1") >= (similarity - 1e-9) * F.greatest("n", "n1")
+    met = rooted.join(left, ["band", "v"]).where((F.col("root") != F.col("root1")) & near & sized)
+    return ordered(met.select(F.col("node1").alias("a"), F.col("node").alias("b"))).join(done.select("a", "b"), ["a", "b"], "left_anti"), chosen.select("band", "v", "node")
+
+
+def similar_components(df: DataFrame, uniq: DataFrame, id_col: str, text_col: str, size: int, similarity: float) -> DataFrame:
+    """(node, root) of the nodes that are linked with others by candidate pairs of at least `similarity`.
+
+    Large groups of a band are not paired in full. All members meet the center; those that it does not bring together are
+    compared in rounds of four times as many each, until no group holds a member that has not met all of other components.
+    """
+    found, starred = candidate_pairs(uniq)
+    pairs = cut(found, "pairs")
+    sets = cut(shingle_sets(df, pairs, id_col, text_col, size), "sets")
+    scores = cut(compared(pairs, sets, similarity), "scores")
+    links = scores.where("alike").select("a", "b")
+    roots = components(links)
+    if starred is None:
+        return roots
+    members = cut(placed_members(starred, scores, sets), "members")
+    settled, done, most = None, scores.select("a", "b"), SMALL_GROUP
+    while True:
+        more, chosen = later_pairs(members, roots, settled, done, most, similarity)
+        if chosen.isEmpty():
+            return roots
+        scores = cut(compared(cut(more, "pairs"), sets, similarity), "scores")
+        joined = scores.where("alike").select("a", "b")
+        if not joined.isEmpty():
+            links = links.union(joined)
+            roots = components(links)
+        settled = chosen if settled is None else settled.union(chosen)
+        done, most = done.union(scores.select("a", "b")), 4 * most
 
 
 def drop_near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, similarity: float = 0.8) -> DataFrame:
     """df without near copies: of each group linked by similarity of shingle sets, the row with the smallest id stays.
 
     Candidates are fingerprints linked through anchors and, as texts of similarity 0.8 differ in some ten of 64 bits, groups
-    of equal MinHash bands; each candidate pair is verified on its sets of `size`-word shingles. Texts of the same
+    of equal MinHash bands, whatever their size; each candidate pair is verified on its sets of `size`-word shingles. Texts of the same
     words (A-Z lowered, ASCII space apart) are copies, empty and null ones among them. Ids are integers below 2^62; null
     ids come last, by their texts. Rows of one id are one document: one of them stays. All columns are carried.
     """
     sigs = cut(signatures(df, id_col, text_col, size), "signatures")
     firsts = sigs.groupBy("copy").agg(F.min("node").alias("node"))
     uniq = cut(sigs.join(firsts, ["copy", "node"]).dropDuplicates(["node"]), "uniq")
-    pairs = cut(candidate_pairs(uniq), "pairs")
-    roots = components(similar_pairs(df, pairs, id_col, text_col, size, similarity))
+    roots = similar_components(df, uniq, id_col, text_col, size, similarity)
     gone = roots.join(roots.groupBy("root").agg(F.min("node").alias("least")), "root").where("node <> least").select("node")
     kept = cut(uniq.select("node").join(gone, "node", "left_anti"), "kept")
     out = df.withColumn("_node", node_of(id_col, text_col)).join(kept.withColumnRenamed("node", "_node").hint("merge"), "_node", "left_semi")
