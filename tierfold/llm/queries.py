@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from tierfold.llm.common import table
 from tierfold.llm.decontaminate import find_contamination
-from tierfold.llm.lines import dedup_lines
+from tierfold.llm.lines import dedup_runs
 from tierfold.llm.media import media_columns
 from tierfold.llm.pieces import encode_documents
 from tierfold.llm.pii import CONTEXT, PART, WORDS, scan_pii
@@ -133,7 +133,7 @@ def op9_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"), counts=True)
+    done = dedup_runs(table(spark, sf_dir, "documents").select("doc_id", "text"), counts=True)
     return done.select("doc_id", "n_removed", "n_cut", F.length("text").cast("bigint").alias("n_chars_left"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
 
 
