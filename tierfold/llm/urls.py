@@ -1,8 +1,8 @@
 """URL filters: listed rules first, then a tree of path templates per host.
 
 Paths become shapes (digits, hexadecimal names and long slugs give way to placeholders). Level by level, a branch of the
-tree stays by itself only if it is frequent among its siblings and its labelled rate differs from theirs; all others
-merge into a wildcard. A template is rejected if its labelled purity, smoothed towards the overall rate, is high enough.
+tree stays by itself only if its labelled rate differs from its siblings', however small its share; all others merge
+into a wildcard. A template is rejected if its labelled purity, smoothed towards the overall rate, is high enough.
 """
 
 from __future__ import annotations
@@ -20,8 +20,6 @@ RULES = [
     ("block", "net", "/es/"),
     ("block", "net", "/fr/"),
 ]
-#: Levels of the tree; what is deeper is one branch. A branch needs so large a share of its parent to stay by itself.
-LEVELS, LEAST_SHARE = 8, 0.02
 #: Difference of rates in standard errors from which branches are not similar.
 DIFFERENT = 2.58
 #: Weight of the overall rate in a template's purity, and the purity from which it is rejected.
@@ -46,9 +44,9 @@ def rule_of(host: Column, path: Column, rules: list[tuple[str, str, str]]) -> tu
 
 
 def shape(path: Column) -> Column:
-    """Segments of a path with placeholders for what varies; the last holds all that is deeper than LEVELS."""
+    """Segments of a path with placeholders for what varies."""
     one = lambda s: F.when(F.rlike(s, F.lit(r"^(?=.*[0-9])[0-9a-fA-F-]{8,}(?:\.[a-z]{2,5})?$")), F.lit("{h}")).when((F.length(s) > 40) | F.rlike(s, F.lit("(?:-[^-]+){3}")), F.lit("{s}")).otherwise(F.regexp_replace(s, r"[0-9]+", "{n}"))
-    parts = F.split(F.regexp_replace(path, "^/", ""), "/", LEVELS)
+    parts = F.split(F.regexp_replace(path, "^/", ""), "/", -1)
     return F.when(path == "", F.array().cast("array<string>")).otherwise(F.transform(parts, one))
 
 
@@ -57,8 +55,13 @@ def template_tree(shaped: DataFrame) -> DataFrame:
     total = shaped.agg(F.sum("lab").alias("l"), F.sum("bad").alias("b"), F.max(F.size("segs")).alias("depth")).first()
     prior = (total["b"] or 0) / total["l"] if total["l"] else 0.0
     tree = cut(shaped.withColumn("template", F.lit("")), "tree")
-    for level in range(total["depth"] or 0):
+    level = 0
+    while level < (total["depth"] or 0):
         here = tree.where(F.size("segs") > level).withColumn("child", F.get("segs", F.lit(level)))
+        # Deeper groups are parts of these: where no group has two labelled shapes and mixed labels, none splits any more.
+        mixed = here.groupBy("host", "template").agg(F.count_if(F.col("lab") > 0).alias("k"), F.sum("lab").alias("lab"), F.sum("bad").alias("bad"))
+        if mixed.where("k > 1 AND bad > 0 AND bad < lab").isEmpty():
+            break
         branch = here.groupBy("host", "template", "child").agg(*(F.sum(c).alias(c) for c in ("n", "lab", "bad")))
         parent = here.groupBy("host", "template").agg(*(F.sum(c).alias(f"all_{c}") for c in ("n", "lab", "bad")))
         both = branch.join(parent, ["host", "template"])
@@ -66,13 +69,15 @@ def template_tree(shaped: DataFrame) -> DataFrame:
         pooled = F.col("all_bad") / F.greatest("all_lab", F.lit(1))
         spread = F.sqrt(pooled * (1 - pooled) * (1 / F.greatest("lab", F.lit(1)) + 1 / F.greatest(rest_lab, F.lit(1))))
         gap = F.abs(F.col("bad") / F.greatest("lab", F.lit(1)) - rest_bad / F.greatest(rest_lab, F.lit(1)))
-        apart = both.where((F.col("n") >= LEAST_SHARE * F.col("all_n")) & (F.col("lab") > 0) & (rest_lab > 0) & (gap > DIFFERENT * spread))
+        apart = both.where((F.col("lab") > 0) & (rest_lab > 0) & (gap > DIFFERENT * spread))
         own = apart.select("host", "template", "child", F.lit(True).alias("own"))
         step = F.when(F.size("segs") <= level, F.lit("")).otherwise(F.concat(F.lit("/"), F.when(F.col("own"), F.col("child")).otherwise("*")))
         grown = tree.withColumn("child", F.get("segs", F.lit(level))).join(own, ["host", "template", "child"], "left")
         after = cut(grown.select("host", "segs", "n", "lab", "bad", F.concat("template", step).alias("template")), "tree")
         uncut(tree)
         tree = after
+        level += 1
+    tree = tree.withColumn("template", F.concat("template", F.expr(f"repeat('/*', greatest(size(segs) - {level}, 0))")))
     sums = tree.groupBy("host", "template").agg(F.sum("lab").alias("l"), F.sum("bad").alias("b"))
     pure = sums.select("host", "template", ((F.col("b") + SMOOTHING * prior) / (F.col("l") + SMOOTHING)).alias("purity"))
     return tree.select("host", "segs", "template").join(pure, ["host", "template"])
