@@ -45,7 +45,7 @@ def scan_pii(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     """One row per input row: id, n_email, n_ip, n_card, n_phone, n_added, found (array of kind, start, end, text, score), base_sha256, spans.
 
     Spans of the kinds after phone are added where their score reaches NEEDED: an IBAN confirmed by mod 97, a local phone
-    number only with a telling word within CONTEXT characters (up to the neighbouring span of its kind). Spans come by
+    number only with a telling word within CONTEXT characters on either side, whatever stands between. Spans come by
     kind as listed, then by start. Null and empty texts have none; repeated rows stay; other columns are not carried.
     """
     cur = with_spans(df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_in")), KINDS, "_in", CONTEXT)

@@ -40,7 +40,8 @@ def prefix_sums(numbers: str) -> str:
 
 def with_spans(df: DataFrame, kinds: list[Kind], text_col: str, context: int = 0) -> DataFrame:
     """df with _text (null: empty) and for each kind, in order, an array column _s0, _s1, ... of its spans:
-    (start, end, kind, rank, text, before, after); before and after are at most `context` characters of the gaps beside it.
+    (start, end, kind, rank, text, before, after); before and after are at most `context` characters of the text beside it,
+    put together from the gaps and matches near by, so that texts with many matches cost no square.
     """
     kept = df.columns
     cur = df.withColumn("_text", F.coalesce(F.col(text_col), F.lit("")))
@@ -55,7 +56,9 @@ def with_spans(df: DataFrame, kinds: list[Kind], text_col: str, context: int = 0
     spans = []
     for k, kind in enumerate(kinds):
         starts = prefix_sums(f"transform(_m{k}, (x, i) -> length(_g{k}[i]) + length(x))")
-        sides = f", 'before', right(_g{k}[i], {context}), 'after', left(_g{k}[i + 1], {context})" if context else ""
+        before = f"array_join(transform(sequence(greatest(i - {context}, 0), i), j -> concat(right(_g{k}[j], {context}), CASE WHEN j < i THEN right(_m{k}[j], {context}) ELSE '' END)), '')"
+        after = f"array_join(transform(sequence(i + 1, least(i + 1 + {context}, size(_m{k}))), j -> concat(left(_g{k}[j], {context}), CASE WHEN j < size(_m{k}) THEN left(_m{k}[j], {context}) ELSE '' END)), '')"
+        sides = f", 'before', right(CASE WHEN length(_g{k}[i]) >= {context} THEN _g{k}[i] ELSE {before} END, {context}), 'after', left(CASE WHEN length(_g{k}[i + 1]) >= {context} THEN _g{k}[i + 1] ELSE {after} END, {context})" if context else ""
         struct = f"named_struct('start', o[i] + length(_g{k}[i]), 'rank', {k}, 'kind', '{kind.name}', 'end', o[i] + length(_g{k}[i]) + length(m), 'text', m{sides}, 'g', _v{k}[i])"
         valid = f"filter(transform(array({starts}), o -> transform(_m{k}, (m, i) -> {struct}))[0], s -> {kind.valid.replace('$m', 's.text').replace('$g', 's.g')})"
         none = valid.replace(f"array({starts})", "array(array(0))").replace(f"transform(_m{k}, (m, i)", "transform(cast(array() as array<string>), (m, i)")
