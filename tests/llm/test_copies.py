@@ -124,13 +124,29 @@ def test_large_groups_lose_no_link(spark):
     pairs = [(i, j) for i in range(len(texts)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
     want = classes(pairs, {x for p in pairs for x in p})
     uniq = spark.createDataFrame([(i, rng.getrandbits(63), [7, i]) for i in range(len(texts))], "node bigint, fp bigint, bands array<bigint>")
-    docs = spark.createDataFrame(list(enumerate(texts)), SCHEMA)
-    got = {r.node: r.root for r in similar_components(docs, uniq, "doc_id", "text", 5, 0.8).collect()}
+    docs = spark.createDataFrame(list(enumerate(texts)), "node bigint, text string")
+    got = {r.node: r.root for r in similar_components(docs, uniq, 5, 0.8).collect()}
     assert len(texts) > SMALL_GROUP
     group = lambda d: {frozenset(k for k in d if d[k] == r) for r in d.values()}
     assert group(got) == group(want) and len(group(want)) == 2
 
 
+def test_texts_as_they_were_count(spark):
+    """A near copy of which line dedup left a few words goes by what it was; other texts under the same ids do not count."""
+    rng = random.Random(9)
+    word = lambda: f"w{rng.randrange(10**6)}"
+    lines = [" ".join(word() for _ in range(8)) + ".\n" for _ in range(30)]
+    near = [*lines[:15], "one changed line of eight words is here.\n", *lines[16:]]
+    other = [" ".join(word() for _ in range(8)) + ".\n" for _ in range(30)]
+    whole = {1: "".join(lines), 2: "".join(near), 3: "".join(other), 4: "".join(lines), 5: "something else.\n", 6: "".join(other[:20])}
+    left = whole | {2: near[15], 3: "".join(other[3:]), 4: "", 5: "text of its own.\n", 6: ""}
+    df = lambda d: spark.createDataFrame(list(d.items()), SCHEMA)
+    kept = lambda now, was: sorted(r.doc_id for r in drop_near_copies(df(now), before=df(was)).collect())
+    assert kept(left, whole) == [1, 3, 5, 6]  # 2 and 4 were near copies; 6 is like nothing that stays
+    assert kept(left, left) == [1, 2, 3, 4, 5]  # two empty texts are copies
+    assert kept(left, {k: whole[6] for k in left}) == [1, 2, 3, 4, 5]  # unrelated texts, but that nothing speaks against one for an empty text
+
+
 def test_repeated_ids_are_one_document(spark):
     got = drop_near_copies(spark.createDataFrame([(1, "a b c"), (1, "a b c"), (2, "d")], SCHEMA))
     assert sorted(r.doc_id for r in got.collect()) == [1, 2]

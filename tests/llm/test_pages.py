@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 import corpus_pipeline
 from tierfold.llm.quotes import levels, link_quotes, parse
 from tierfold.llm.urls import filter_urls
+from test_copies import classes, shingles
 
 URLS = "page_id bigint, url string"
 
@@ -94,6 +95,20 @@ def test_pipeline_stages(spark, sf, stages):
     assert sorted(r.doc_id for r in corpus_pipeline.run(spark, sf).collect()) == sorted(r.doc_id for r in stages[-1].collect())
 
 
+def test_near_copies_before_line_dedup_leave_the_pipeline(spark, sf, stages):
+    """By brute force on the texts that line dedup was given: of similar documents that near-dedup gets, the first stays."""
+    was = {r.doc_id: r.text for r in stages[0].collect()}
+    given, kept = ({r.doc_id for r in s.collect()} for s in (stages[1], stages[2]))
+    sets = {d: shingles(was[d]) for d in given}
+    alike = lambda a, b: a == b if not a or not b else len(a & b) >= 0.8 * len(a | b)
+    ids = sorted(given)
+    group = classes([(a, b) for i, a in enumerate(ids) for b in ids[:i] if alike(sets[a], sets[b])], ids)
+    assert any(d != r for d, r in group.items())
+    assert all(d not in kept for d, r in group.items() if d != r)
+    text = {r.doc_id: r.text for r in stages[1].collect()}
+    assert {d for d, r in group.items() if d == r and text[d] == was[d]} <= kept
+
+
 def test_pipeline_takes_nulls(spark, sf):
     docs = spark.createDataFrame([(1, None, None, None, None), (2, "", "en", "s", 0), (2, "", "en", "s", 0), (None, "a b c", "en", "s", 5)], "doc_id bigint, text string, lang string, source string, n_chars bigint")
     for _, f in corpus_pipeline.STAGES:

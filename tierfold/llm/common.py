@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import re
 import tempfile
 import uuid
 
@@ -28,29 +29,37 @@ def lower_az(col: Column) -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a local one where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Only a session of one machine may do without it."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if not found:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         found = getattr(spark, "_own_shared_dir", None) or tempfile.mkdtemp(prefix="shared_")
         spark._own_shared_dir = found
     return found.rstrip("/")
 
 
+def _path_of(spark: SparkSession, path: str):
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return where, where.getFileSystem(spark._jsc.hadoopConfiguration())
+
+
 def cut(df: DataFrame, name: str) -> DataFrame:
-    """Write df to the shared folder and read it back: a short lineage that outlives executors."""
+    """Write df to the shared folder and read it back: a short lineage that outlives executors. What no uncut() has
+    deleted before goes with the session."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    where, system = _path_of(spark, path)
+    system.deleteOnExit(where)
     out = spark.read.schema(df.schema).parquet(path)
     out._cut_path = path
     return out
 
 
-def uncut(df: DataFrame | None) -> None:
+def uncut(*dfs: DataFrame | None) -> None:
     """Delete what cut() wrote, once nothing reads it any more."""
-    path = getattr(df, "_cut_path", None)
-    if path:
-        spark = df.sparkSession
-        jvm = spark._jvm
-        where = jvm.org.apache.hadoop.fs.Path(path)
-        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+    for df in dfs:
+        if path := getattr(df, "_cut_path", None):
+            where, system = _path_of(df.sparkSession, path)
+            system.delete(where, True)

@@ -15,11 +15,12 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tierfold.llm.common import cut, uncut
 from tierfold.llm.graph import components
+from tierfold.llm.lines import lines_of
 
 #: MinHash bands and rows of a band, for candidates beyond 2 bits: a pair of similarity 0.8 shares a band with 0.9996.
 BANDS, BAND_ROWS = 20, 5
@@ -141,8 +142,13 @@ def band_values(hashes: np.ndarray, multipliers: tuple[np.ndarray, np.ndarray])
     return [xxhash.xxh64_intdigest(row.tobytes()) - (1 << 63) for row in least.reshape(BANDS, BAND_ROWS)]
 
 
-def signatures(df: DataFrame, id_col: str, text_col: str, size: int) -> DataFrame:
-    """(node, copy, fp, bands): node is the id, or for null ids a number by the text above all ids; copy is a digest of the words."""
+def line_hashes(text: str) -> Column:
+    """Hashes of the different lines of a text, in the order of the lines; none for null."""
+    return F.array_distinct(F.transform(F.array_remove(lines_of(F.coalesce(F.col(text), F.lit(""))), ""), lambda x: F.xxhash64(x)))
+
+
+def signatures(texts: DataFrame, size: int, with_lines: bool = False) -> DataFrame:
+    """(node, copy, fp, bands) for texts (node, text): copy is a digest of the words. With lines also hashes of the different lines."""
     multipliers = _multipliers()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -154,9 +160,11 @@ def signatures(df: DataFrame, id_col: str, text_col: str, size: int) -> DataFram
                 words = b" ".join(text.encode("utf-8", "surrogatepass").lower().split()) if text else b""
                 rows.append((xxhash.xxh3_128_digest(words), fingerprint(hashes), band_values(np.unique(hashes), multipliers)))
             copies, fps, bands = zip(*rows, strict=True) if rows else ([], [], [])
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(copies, pa.binary()), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(bands, pa.list_(pa.int64()))], ["node", "copy", "fp", "bands"])
+            made = [pa.array(copies, pa.binary()), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(bands, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *made, *batch.columns[2:]], ["node", "copy", "fp", "bands", "lines"][: 4 + with_lines])
 
-    return df.select(node_of(id_col, text_col).alias("node"), text_col).mapInArrow(run, "node bigint, copy binary, fp bigint, bands array<bigint>")
+    asked = texts.select("node", "text", *[line_hashes("text").alias("lines")] * with_lines)
+    return asked.mapInArrow(run, "node bigint, copy binary, fp bigint, bands array<bigint>" + ", lines array<bigint>" * with_lines)
 
 
 def node_of(id_col: str, text_col: str):
@@ -168,15 +176,20 @@ def ordered(pairs: DataFrame) -> DataFrame:
     return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def candidate_pairs(uniq: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+def candidate_pairs(uniq: DataFrame, scratch: list[DataFrame]) -> tuple[DataFrame, DataFrame | None]:
     """(a, b) of nodes that may be similar: links of at most 2 bits between fingerprints, members of small groups of a band,
-    and members of large ones with their center; and the large groups (band, v, center, node), for later_pairs, or None."""
+    and members of large ones with their center; and the large groups (band, v, center, node), for later_pairs, or None.
+
+    Where uniq has the column changed, a band's group without a changed node is left out: its members are known to be unlike."""
     heads = cut(uniq.groupBy("fp").agg(F.min("node").alias("head")), "heads")
+    scratch.append(heads)
     same = uniq.join(heads, "fp").select(F.col("head").alias("a"), F.col("node").alias("b"))
     near = linked(heads.select("fp")).join(heads.select(F.col("fp").alias("a"), F.col("head").alias("ha")), "a").join(heads.select(F.col("fp").alias("b"), F.col("head").alias("hb")), "b")
-    banded = uniq.select("node", F.posexplode("bands").alias("band", "v"))
-    groups = cut(banded.groupBy("band", "v").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "groups")
-    members = cut(banded.join(groups, ["band", "v"]), "members")
+    changed = "changed" if "changed" in uniq.columns else F.lit(True).alias("changed")
+    banded = uniq.select("node", changed, F.posexplode("bands").alias("band", "v"))
+    groups = cut(banded.groupBy("band", "v").agg(F.count(F.lit(1)).alias("n"), F.max("changed").alias("any")).where("n > 1 AND any").drop("any"), "groups")
+    members = cut(banded.drop("changed").join(groups, ["band", "v"]), "members")
+    scratch += [groups, members]
     small = members.where(F.col("n") <= SMALL_GROUP)
     paired = small.select("band", "v", F.col("node").alias("a")).join(small.select("band", "v", F.col("node").alias("b")), ["band", "v"]).where("a < b").select("a", "b")
     pairs = same.union(near.select("ha", "hb")).union(paired)
@@ -187,11 +200,12 @@ def candidate_pairs(uniq: DataFrame) -> tuple[DataFrame, DataFrame | None]:
     large = members.where(F.col("n") > SMALL_GROUP)
     centers = large.join(central, "node").groupBy("band", "v").agg(F.max(F.struct("weight", "node"))["node"].alias("center"))
     starred = cut(large.join(centers, ["band", "v"]).select("band", "v", "center", "node"), "starred")
+    scratch.append(starred)
     return ordered(pairs.union(starred.select("center", "node"))), starred
 
 
-def shingle_sets(df: DataFrame, pairs: DataFrame, id_col: str, text_col: str, size: int) -> DataFrame:
-    """(node, n, s): the sets of shingle hashes of the nodes of pairs."""
+def shingle_sets(texts: DataFrame, pairs: DataFrame, size: int) -> DataFrame:
+    """(node, n, s): the sets of shingle hashes of the nodes of pairs. texts: node, text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -200,8 +214,7 @@ def shingle_sets(df: DataFrame, pairs: DataFrame, id_col: str, text_col: str, si
 
     needed = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
     # Texts meet nodes by shuffle at every size, here and at the end, so that the plan does not turn on how many there are.
-    texts = df.select(node_of(id_col, text_col).alias("node"), text_col).join(needed.hint("merge"), "node", "left_semi")
-    return texts.mapInArrow(run, "node bigint, n int, s array<bigint>").dropDuplicates(["node"])
+    return texts.select("node", "text").join(needed.hint("merge"), "node", "left_semi").mapInArrow(run, "node bigint, n int, s array<bigint>").dropDuplicates(["node"])
 
 
 def compared(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
@@ -220,7 +233,7 @@ def placed_members(starred: DataFrame, scores: DataFrame, sets: DataFrame) -> Da
     return keyed.join(scores.select("a", "b", "likeness"), ["a", "b"], "left").select("band", "v", "node", far).join(sets.select("node", "n"), "node")
 
 
-def later_pairs(members: DataFrame, roots: DataFrame, settled: DataFrame | None, done: DataFrame, most: int, similarity: float) -> tuple[DataFrame, DataFrame]:
+def later_pairs(members: DataFrame, roots: DataFrame, settled: DataFrame | None, done: DataFrame, most: int, similarity: float) -> tuple[DataFrame, tuple[DataFrame, DataFrame]]:
     """(pairs, chosen): for each large group that is more than one component, up to `most` members outside its largest one,
     not settled before, are chosen and paired with all its members of other components.
 
@@ -239,53 +252,94 @@ def later_pairs(members: DataFrame, roots: DataFrame, settled: DataFrame | None,
     near = F.abs(F.col("far") - F.col("far1")) <= 1 - similarity + 1e-9
     sized = F.least("n", "n1") >= (similarity - 1e-9) * F.greatest("n", "n1")
     met = rooted.join(left, ["band", "v"]).where((F.col("root") != F.col("root1")) & near & sized)
-    return ordered(met.select(F.col("node1").alias("a"), F.col("node").alias("b"))).join(done.select("a", "b"), ["a", "b"], "left_anti"), chosen.select("band", "v", "node")
+    return ordered(met.select(F.col("node1").alias("a"), F.col("node").alias("b"))).join(done.select("a", "b"), ["a", "b"], "left_anti"), (chosen, chosen.select("band", "v", "node"))
 
 
-def similar_components(df: DataFrame, uniq: DataFrame, id_col: str, text_col: str, size: int, similarity: float) -> DataFrame:
-    """(node, root) of the nodes that are linked with others by candidate pairs of at least `similarity`.
+def similar_components(texts: DataFrame, uniq: DataFrame, size: int, similarity: float) -> DataFrame:
+    """(node, root) of the nodes that are linked with others by candidate pairs of at least `similarity`. texts: node, text.
 
     Large groups of a band are not paired in full. All members meet the center; those that it does not bring together are
     compared in rounds of four times as many each, until no group holds a member that has not met all of other components.
     """
-    found, starred = candidate_pairs(uniq)
-    pairs = cut(found, "pairs")
-    sets = cut(shingle_sets(df, pairs, id_col, text_col, size), "sets")
-    scores = cut(compared(pairs, sets, similarity), "scores")
+    scratch: list[DataFrame] = []
+
+    def held(df: DataFrame, name: str) -> DataFrame:
+        scratch.append(cut(df, name))
+        return scratch[-1]
+
+    found, starred = candidate_pairs(uniq, scratch)
+    pairs = held(found, "pairs")
+    sets = held(shingle_sets(texts, pairs, size), "sets")
+    scores = held(compared(pairs, sets, similarity), "scores")
     links = scores.where("alike").select("a", "b")
     roots = components(links)
     if starred is None:
+        uncut(*scratch)
         return roots
-    members = cut(placed_members(starred, scores, sets), "members")
+    members = held(placed_members(starred, scores, sets), "members")
     settled, done, most = None, scores.select("a", "b"), SMALL_GROUP
     while True:
         more, chosen = later_pairs(members, roots, settled, done, most, similarity)
-        if chosen.isEmpty():
+        scratch.append(chosen[0])
+        if chosen[0].isEmpty():
+            uncut(*scratch)
             return roots
-        scores = cut(compared(cut(more, "pairs"), sets, similarity), "scores")
+        scores = held(compared(held(more, "pairs"), sets, similarity), "scores")
         joined = scores.where("alike").select("a", "b")
         if not joined.isEmpty():
             links = links.union(joined)
-            roots = components(links)
-        settled = chosen if settled is None else settled.union(chosen)
+            before, roots = roots, components(links)
+            uncut(before)
+        settled = chosen[1] if settled is None else settled.union(chosen[1])
         done, most = done.union(scores.select("a", "b")), 4 * most
 
 
-def drop_near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, similarity: float = 0.8) -> DataFrame:
+def class_heads(texts: DataFrame, sigs: DataFrame, size: int, similarity: float) -> DataFrame:
+    """(node): the least node of each group of copies and near copies. sigs: node, copy, fp, bands, and changed where known."""
+    firsts = sigs.groupBy("copy").agg(F.min("node").alias("node"))
+    uniq = cut(sigs.join(firsts, ["copy", "node"]).dropDuplicates(["node"]), "uniq")
+    roots = similar_components(texts, uniq, size, similarity)
+    gone = roots.join(roots.groupBy("root").agg(F.min("node").alias("least")), "root").where("node <> least").select("node")
+    heads = cut(uniq.select("node").join(gone, "node", "left_anti"), "heads")
+    uncut(uniq, roots)
+    return heads
+
+
+def drop_near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, similarity: float = 0.8, before: DataFrame | None = None) -> DataFrame:
     """df without near copies: of each group linked by similarity of shingle sets, the row with the smallest id stays.
 
     Candidates are fingerprints linked through anchors and, as texts of similarity 0.8 differ in some ten of 64 bits, groups
     of equal MinHash bands, whatever their size; each candidate pair is verified on its sets of `size`-word shingles. Texts of the same
     words (A-Z lowered, ASCII space apart) are copies, empty and null ones among them. Ids are integers below 2^62; null
     ids come last, by their texts. Rows of one id are one document: one of them stays. All columns are carried.
+
+    before (id_col, text_col) has the texts as they were before lines were taken out of them: what makes two documents
+    near copies has often gone from one of them by then. Documents are then grouped by those texts first, and what stays
+    by the texts of df. A row of `before` counts only for a document of its id whose lines are all among its own; other
+    documents count with the text that they have. Of several rows of one id the least text counts.
     """
-    sigs = cut(signatures(df, id_col, text_col, size), "signatures")
-    firsts = sigs.groupBy("copy").agg(F.min("node").alias("node"))
-    uniq = cut(sigs.join(firsts, ["copy", "node"]).dropDuplicates(["node"]), "uniq")
-    roots = similar_components(df, uniq, id_col, text_col, size, similarity)
-    gone = roots.join(roots.groupBy("root").agg(F.min("node").alias("least")), "root").where("node <> least").select("node")
-    kept = cut(uniq.select("node").join(gone, "node", "left_anti"), "kept")
-    out = df.withColumn("_node", node_of(id_col, text_col)).join(kept.withColumnRenamed("node", "_node").hint("merge"), "_node", "left_semi")
+    rows = df.withColumn("_node", node_of(id_col, text_col))
+    texts = rows.select(F.col("_node").alias("node"), F.col(text_col).alias("text"))
+    sigs = cut(signatures(texts, size, before is not None), "signatures")
+    if before is None:
+        kept = class_heads(texts, sigs, size, similarity)
+    else:
+        whole = before.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("node"), F.col(text_col).alias("text"))
+        first = cut(signatures(whole, size, True).groupBy("node").agg(F.min(F.struct("lines", "copy", "fp", "bands")).alias("w")), "signatures")
+        met = sigs.join(first.hint("merge"), "node", "left")
+        mine = F.expr("w IS NOT NULL AND w.copy <> copy AND size(array_except(lines, w.lines)) = 0")
+        either = lambda c: F.when(F.col("changed"), F.col(f"w.{c}")).otherwise(F.col(c)).alias(c)
+        both = cut(met.withColumn("changed", mine).select("node", "changed", *map(either, ("copy", "fp", "bands"))), "signatures")
+        cut_short = cut(both.where("changed").select("node").distinct(), "changed")
+        old = whole.join(cut_short.hint("merge"), "node", "left_semi").groupBy("node").agg(F.min(F.struct(line_hashes("text").alias("lines"), "text"))["text"].alias("text"))
+        as_before = old.union(texts.join(cut_short.hint("merge"), "node", "left_anti"))
+        heads = class_heads(as_before, both.drop("changed"), size, similarity)
+        later = sigs.join(heads, "node", "left_semi").join(cut_short.withColumn("changed", F.lit(True)), "node", "left").withColumn("changed", F.coalesce("changed", F.lit(False)))
+        later = cut(later, "signatures")
+        kept = class_heads(texts, later, size, similarity)
+        uncut(first, both, cut_short, heads, later)
+    out = rows.join(kept.withColumnRenamed("node", "_node").hint("merge"), "_node", "left_semi")
     if not sigs.groupBy("node").count().where("count > 1").isEmpty():
         out = out.dropDuplicates(["_node"])
+    uncut(sigs)
     return out.select(*df.columns)
