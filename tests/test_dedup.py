@@ -1,13 +1,16 @@
 """Dedup runs, the store and restores: what must hold however the data look."""
 
 import os
+import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from tierfold.functions.chunking import chunk_content_defined, chunk_delimited, chunk_fixed, content_cuts, fingerprint
-from tierfold.operators.containers import pack_containers, pack_next_fit
+from tierfold.operators.containers import next_fit, pack_containers, pack_next_fit
 from tierfold.operators.dedup import collapse, first_appearance, first_appearance_packed, select_new_blocks, unpack_owner
+from tierfold.operators.prefix import sums_before
 from tierfold.operators.recipes import expand_levels, expand_tree, resolve_tree
 from tierfold.operators.restore import coalesce_requests, restore_plan
 from tierfold.plans.dedup_run import plan_dedup
@@ -96,6 +99,27 @@ def test_next_fit_keeps_capacity(spark):
     assert [r.ordinal for r in full] == sorted(r.ordinal for r in full)
 
 
+def test_sums_before(spark):
+    rng = random.Random(1)
+    rows = [(g, k, rng.randint(0, 50)) for g in "abc" for k in rng.sample(range(-300, 10**7), 400)] + [("d", 7, 1)]
+    for width, levels in ((4, 3), (1000, 1), (4096, 2)):
+        got = {(r.g, r.k): r.s for r in sums_before(spark.createDataFrame(rows, "g string, k bigint, v bigint"), ["g"], "k", "v", "s", width, levels).collect()}
+        assert got == {(g, k): sum(v for h, j, v in rows if h == g and j < k) for g, k, _ in rows}
+
+
+def test_next_fit_by_search():
+    rng = random.Random(2)
+    for _ in range(50):
+        sizes, cap = [rng.choice([0, 1, 3, 7, 12]) for _ in range(rng.randint(1, 60))], 10
+        got = list(zip(*(x.tolist() for x in next_fit(np.array(sizes), cap)), strict=True))
+        boxes = {}
+        for (b, off), n in zip(got, sizes, strict=True):
+            assert off == boxes.get(b, 0)
+            boxes[b] = off + n
+        assert all(v <= cap or v in sizes for v in boxes.values()) and [b for b, _ in got] == sorted(b for b, _ in got)
+        assert all(boxes[b] + next(n for (c, _), n in zip(got, sizes, strict=True) if c == b + 1) > cap for b in range(len(boxes) - 1))
+
+
 def test_tree_equals_flat(spark):
     _, recipe, _ = recipes(spark, size=1)
     roots, segments = resolve_tree(recipe.select("file_id", "block_no", "fp"), 3)
