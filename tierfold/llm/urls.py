@@ -1,8 +1,10 @@
 """URL filters: listed rules first, then a tree of path templates per host.
 
-Paths become shapes (digits, hexadecimal names and long slugs give way to placeholders). Level by level, a branch of the
-tree stays by itself only if its labelled rate differs from its siblings', however small its share; all others merge
-into a wildcard. A template is rejected if its labelled purity, smoothed towards the overall rate, is high enough.
+Paths become shapes (digits, hexadecimal names and long slugs give way to placeholders). Then the tree is built level by
+level. Where the segments below a node vary (more than one value for every two pages) they become a wildcard, but for
+those whose labels are clearly unlike their siblings'. Where they are few, siblings merge into a wildcard if their
+labelled rates are similar, and stay by themselves if not, however small their share. A template is rejected if its
+labelled purity, smoothed towards the overall rate, is high enough.
 """
 
 from __future__ import annotations
@@ -20,10 +22,13 @@ RULES = [
     ("block", "net", "/es/"),
     ("block", "net", "/fr/"),
 ]
-#: Difference of rates in standard errors from which branches are not similar.
-DIFFERENT = 2.58
-#: Weight of the overall rate in a template's purity, and the purity from which it is rejected.
-SMOOTHING, REJECT_AT = 20.0, 0.5
+#: Different segments for each page of a node from which they vary.
+VARIABLE = 0.5
+#: Difference of a branch's labelled rate from its siblings', in standard errors of the pooled rate, up to which it merges
+#: with them: where segments are few, and where they vary.
+SIMILAR, CLEAR = 1.0, 2.58
+#: Weight of the overall rate in a template's purity (pages), and the purity from which it is rejected.
+SMOOTHING, REJECT_AT = 5.0, 0.5
 
 
 def parsed(url: Column) -> tuple[Column, Column]:
@@ -63,13 +68,13 @@ def template_tree(shaped: DataFrame) -> DataFrame:
         if mixed.where("k > 1 AND bad > 0 AND bad < lab").isEmpty():
             break
         branch = here.groupBy("host", "template", "child").agg(*(F.sum(c).alias(c) for c in ("n", "lab", "bad")))
-        parent = here.groupBy("host", "template").agg(*(F.sum(c).alias(f"all_{c}") for c in ("n", "lab", "bad")))
+        parent = branch.groupBy("host", "template").agg(F.count(F.lit(1)).alias("values"), *(F.sum(c).alias(f"all_{c}") for c in ("n", "lab", "bad")))
         both = branch.join(parent, ["host", "template"])
         rest_lab, rest_bad = F.col("all_lab") - F.col("lab"), F.col("all_bad") - F.col("bad")
         pooled = F.col("all_bad") / F.greatest("all_lab", F.lit(1))
         spread = F.sqrt(pooled * (1 - pooled) * (1 / F.greatest("lab", F.lit(1)) + 1 / F.greatest(rest_lab, F.lit(1))))
         gap = F.abs(F.col("bad") / F.greatest("lab", F.lit(1)) - rest_bad / F.greatest(rest_lab, F.lit(1)))
-        apart = both.where((F.col("lab") > 0) & (rest_lab > 0) & (gap > DIFFERENT * spread))
+        apart = both.where((F.col("lab") > 0) & (rest_lab > 0) & (gap > F.when(F.col("values") > VARIABLE * F.col("all_n"), CLEAR).otherwise(SIMILAR) * spread))
         own = apart.select("host", "template", "child", F.lit(True).alias("own"))
         step = F.when(F.size("segs") <= level, F.lit("")).otherwise(F.concat(F.lit("/"), F.when(F.col("own"), F.col("child")).otherwise("*")))
         grown = tree.withColumn("child", F.get("segs", F.lit(level))).join(own, ["host", "template", "child"], "left")
