@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 
 from tierfold.llm import media
-from tierfold.llm.decontaminate import Searcher, find_contamination, windows_of, words_of
+from tierfold.llm.decontaminate import TestStrings, find_contamination, words_of
 from tierfold.llm.pieces import ChunkTable, decode_ids, encode_documents
 from tierfold.llm.queries import piece_model
 from tierfold.llm.toxicity import TARGETS, THRESHOLD, _Known, fit_chain, score, text_features, train, words_of as toxic_words
@@ -98,6 +98,11 @@ def test_toxicity_edges(spark):
     assert score(docs, empty).count() == 5 and score(docs.limit(0), empty).count() == 0
 
 
+def windows_of(words, size):
+    """All runs of `size` words; a shorter item, but not an empty one, is one window."""
+    return [tuple(words[i : i + size]) for i in range(max(len(words) - size, 0) + 1)] if words else []
+
+
 def naive_hits(text, items, size=10):
     w, hit, ids = words_of(text), set(), set()
     for item, t in items:
@@ -134,12 +139,21 @@ def test_decontamination_empty(spark):
 
 
 def test_searcher_skips():
-    s = Searcher([tuple("abcdefghij")])
+    s = TestStrings([("1", "a b c d e f g h i j")], 10).searchers[0]
     looks = []
     s.shift = type("D", (dict,), {"get": lambda self, k, d: (looks.append(k), dict.get(self, k, d))[1]})(s.shift)
     assert list(s.find(["x"] * 1000)) == [] and len(looks) <= 1000 / 9 + 1
 
 
+def test_repeated_items_share_their_windows():
+    """A hot window of a thousand items is compared once, and all of them are named."""
+    text = " ".join(f"w{i}" for i in range(14))
+    t = TestStrings([(str(i), text) for i in range(1000)] + [("x", "w3 w4")], 10)
+    assert [len(s.windows) for s in t.searchers] == [1, 5]
+    spans, ids = t.hits(("y " + text + " z").split())
+    assert spans == [(1, 15)] and len(ids) == 1001
+
+
 @pytest.fixture(scope="module")
 def library():
     import sentencepiece

@@ -8,9 +8,11 @@ word by word. Test strings of one length make one searcher, so short items do no
 from __future__ import annotations
 
 import re
+import uuid
 from collections import defaultdict
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -19,74 +21,102 @@ from tierfold.llm.common import LOWER_AZ, cut, sha, uncut
 
 WORD = re.compile("[^\x00-\x2f\x3a-\x60\x7b-\x7f]+")
 #: Test strings are shared with the executors in blocks of items of at most so many characters.
-BLOCK_CHARS = 16_000_000
+BLOCK_CHARS = 4_000_000
 
 
 def words_of(text: str | None) -> list[str]:
     return WORD.findall(text.translate(LOWER_AZ)) if text else []
 
 
-def windows_of(words: list[str], size: int) -> list[tuple[str, ...]]:
-    """All runs of `size` words; a shorter item, but not an empty one, is one window."""
-    return [tuple(words[i : i + size]) for i in range(max(len(words) - size, 0) + 1)] if words else []
-
-
 class Searcher:
-    """Wu-Manber tables for test strings of one length."""
-
-    def __init__(self, patterns: list[tuple[str, ...]]):
-        self.size = m = len(patterns[0])
-        self.block = b = min(2, m)
-        self.skip = m - b + 1
-        self.shift: dict = {}
-        self.buckets: dict = defaultdict(lambda: defaultdict(list))
-        for p in patterns:
-            for j in range(m - b + 1):
-                key = p[j : j + b] if b == 2 else p[j]
-                self.shift[key] = min(self.shift.get(key, self.skip), m - b - j)
-            self.buckets[p[m - b : m] if b == 2 else p[m - 1]][p[0]].append(p)
-
-    def find(self, words: list[str]) -> Iterator[tuple[int, tuple[str, ...]]]:
-        m, skip, shift, n = self.size, self.skip, self.shift.get, len(words)
+    """Wu-Manber tables for test strings of one length: rows of word numbers, each different row once."""
+
+    def __init__(self, vocab: dict[str, int], windows: np.ndarray):
+        self.vocab, self.size = vocab, windows.shape[1]
+        self.block = b = min(2, self.size)
+        self.skip = self.size - b + 1
+        self.shift: dict[int, int] = {}
+        for j in range(self.skip):  # the last block of a string comes last, and its shift is the least
+            self.shift |= dict.fromkeys(np.unique(self.keys(windows, j)).tolist(), self.size - b - j)
+        # Buckets: strings in order of their last block, then of their first word.
+        last = self.keys(windows, self.size - b)
+        self.order = np.lexsort((windows[:, 0], last))
+        self.windows, self.last = windows[self.order], last[self.order]
+
+    def keys(self, windows: np.ndarray, j: int) -> np.ndarray:
+        a = windows[:, j].astype(np.int64)
+        return a << 32 | windows[:, j + 1] if self.block == 2 else a
+
+    def find(self, words: list[str]) -> Iterator[tuple[int, int]]:
+        """(place, number of the test string) of each occurrence."""
+        m, skip, shift, number, n = self.size, self.skip, self.shift.get, self.vocab.get, len(words)
         end = m - 1
-        pairs = self.block == 2
         while end < n:
-            key = (words[end - 1], words[end]) if pairs else words[end]
+            key = number(words[end], -1)
+            if self.block == 2 and key >= 0:
+                before = number(words[end - 1], -1)
+                key = before << 32 | key if before >= 0 else -1
             step = shift(key, skip)
             if step:
                 end += step
                 continue
             start = end - m + 1
-            for p in self.buckets[key].get(words[start], ()):
-                if all(words[start + k] == p[k] for k in range(m)):
-                    yield start, p
+            lo, hi = np.searchsorted(self.last, [key, key + 1])
+            text = np.array([number(w, -1) for w in words[start : end + 1]], np.int32)
+            first, beyond = np.searchsorted(self.windows[lo:hi, 0], [text[0], text[0] + 1])
+            for k in np.nonzero((self.windows[lo + first : lo + beyond] == text).all(axis=1))[0]:
+                yield start, int(self.order[lo + first + k])
             end += 1
 
 
 class TestStrings:
-    """All windows of the items, with a searcher for each length."""
+    """All windows of the items, with a searcher for each length.
+
+    A block of 4 million characters takes some 160 MB and 3 s at most; a worker builds it once (tables_of).
+    """
 
     __test__ = False
 
     def __init__(self, items: list[tuple[str, str]], size: int):
-        self.owners: dict = defaultdict(set)
-        for item_id, text in items:
-            for w in windows_of(words_of(text), size):
-                self.owners[w].add(item_id)
+        vocab: dict[str, int] = {}
         by = defaultdict(list)
-        for w in self.owners:
-            by[len(w)].append(w)
-        self.searchers = [Searcher(v) for _, v in sorted(by.items())]
+        for k, (_, text) in enumerate(items):
+            words = words_of(text)
+            if words:
+                ids = np.array([vocab.setdefault(w, len(vocab)) for w in words], np.int32)
+                made = np.lib.stride_tricks.sliding_window_view(ids, min(size, len(ids)))
+                by[made.shape[1]].append((np.full(len(made), k, np.int32), made))
+        self.ids = [item_id for item_id, _ in items]
+        self.searchers, self.owners = [], []
+        for _, parts in sorted(by.items()):
+            windows, which = np.unique(np.concatenate([w for _, w in parts]), axis=0, return_inverse=True)
+            pairs = np.unique(np.stack([which.reshape(-1), np.concatenate([o for o, _ in parts])], axis=1), axis=0)
+            self.searchers.append(Searcher(vocab, windows))
+            self.owners.append((np.searchsorted(pairs[:, 0], np.arange(len(windows) + 1)), pairs[:, 1]))
 
     def hits(self, words: list[str]) -> tuple[list[tuple[int, int]], set[str]]:
         spans, ids = [], set()
-        for s in self.searchers:
-            for start, p in s.find(words):
+        for s, (ends, owners) in zip(self.searchers, self.owners, strict=True):
+            seen = set()
+            for start, k in s.find(words):
                 spans.append((start, start + s.size))
-                ids |= self.owners[p]
+                seen.add(k)
+            for k in seen:
+                ids.update(self.ids[i] for i in owners[ends[k] : ends[k + 1]])
         return merged(spans), ids
 
 
+_BUILT: dict[str, TestStrings] = {}
+
+
+def tables_of(key: str, shared, size: int) -> TestStrings:
+    """The tables of a shared block; a Python worker keeps those of the block it last saw."""
+    if key not in _BUILT:
+        _BUILT.clear()
+        _BUILT[key] = TestStrings(shared.value, size)
+    return _BUILT[key]
+
+
 def merged(spans: list) -> list[tuple[int, int]]:
     out: list[tuple[int, int]] = []
     for a, b in sorted((x[0], x[1]) for x in spans):
@@ -125,14 +155,16 @@ def find_contamination(df: DataFrame, items: DataFrame, id_col: str = "doc_id",
     cur = base.withColumn("_spans", F.expr("cast(array() as array<struct<a:int,b:int>>)")).withColumn("_items", F.expr("cast(array() as array<string>)")).withColumn("_n", F.lit(0).cast("bigint"))
     last = None
     for k, block in enumerate(item_blocks(items, item_id, item_text, block_chars)):
-        shared = spark.sparkContext.broadcast(block)
+        shared, key = spark.sparkContext.broadcast(block), uuid.uuid4().hex
         if k:
             before, last = last, cut(cur, "decontaminate")
             uncut(before)
             cur = last
+            used.destroy()
+        used = shared
 
-        def search(batches, shared=shared):
-            tests = TestStrings(shared.value, size)
+        def search(batches, shared=shared, key=key):
+            tests = tables_of(key, shared, size)
             names = None
             for batch in batches:
                 names = batch.schema.names
