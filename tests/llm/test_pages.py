@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from tierfold.llm.quotes import levels, link_quotes, parse
+from tierfold.llm.quotes import build_conversations, levels, link_quotes, parse
 from tierfold.llm.urls import filter_urls
 from test_copies import classes, shingles
 
@@ -68,6 +68,69 @@ def test_replies(spark):
     assert by[2, 0].reply_to is None and by[2, 1].clean_text is None and by[1, 1].root_turn == 1
 
 
+def test_planted_quotes(spark, sf):
+    """The given conversations with quotes of earlier turns planted; links, roots, places and texts by brute force."""
+    import random
+
+    rng = random.Random(4)
+    talks = {}
+    for r in spark.read.parquet(f"{sf}/conversations.parquet").collect():
+        talks.setdefault(r.conv_id, {}).setdefault(r.turn, []).append((r.role, r.text))
+    talks[10**6] = {t: [("user", f"message number {t} of the long talk says w{rng.random()} here")] for t in range(3000)}  # a third of all rows and more
+    rows, reply = [], {}
+    for c, turns in talks.items():
+        for t in sorted(turns):
+            for k, (role, text) in enumerate(turns[t]):
+                earlier = [u for u in turns if u < t]
+                if k == 0 and earlier and rng.random() < 0.5:
+                    to = rng.choice(earlier)
+                    said = turns[to][0][1]
+                    if len(said.split()) >= 3:
+                        first = {u for u in turns if any(x[1] == said for x in turns[u])}
+                        reply[c, t] = min(first)
+                        text_in = "On Monday Ann wrote:\n" + "".join(f"> {x}\n" for x in said.split("\n")) + "\n" + text
+                        rows.append((c, t, role, text_in, text))
+                        continue
+                rows.append((c, t, role, text, text))
+
+    def root(c, t, n=0):
+        return (t, n) if (c, t) not in reply else root(c, reply[c, t], n + 1)
+
+    df = spark.createDataFrame([r[:4] for r in rows], "conv_id bigint, turn bigint, role string, text string")
+    got = link_quotes(df, carry=("role",)).collect()
+    assert len(reply) > 500 and len(got) == len(rows)
+    by = {(r.conv_id, r.turn, r.role): r for r in got}
+    place = {}
+    for c, turns in talks.items():
+        for n, t in enumerate(sorted(turns, key=lambda t: (root(c, t)[0], t))):
+            place[c, t] = n
+    for c, t, role, _, text in rows:
+        r = by[c, t, role]
+        assert (r.reply_to, r.root_turn, r.depth, r.position) == (reply.get((c, t)), *root(c, t), place[c, t])
+        assert r.clean_text.strip() == text.strip()
+    built = build_conversations(df, per_row=100)
+    messages = {}
+    for r in sorted(built.collect(), key=lambda r: (r.conv_id, r.part)):
+        assert len({m.position for m in r.messages}) <= 100
+        messages.setdefault(r.conv_id, []).extend(r.messages)
+    for c, turns in talks.items():
+        assert [m.turn for m in messages[c]] == [t for t in sorted(turns, key=place_of(c, place)) for _ in turns[t]]
+        assert all(m.reply_to is None or place[c, m.reply_to] < m.position for m in messages[c])
+
+
+def place_of(c, place):
+    return lambda t: place[c, t]
+
+
+def test_many_lines_are_parsed_in_one_pass():
+    import time
+
+    text = "".join(f"a line {i}\n" if i % 3 else f"> quoted {i}\n" for i in range(60_000)) + "\n" * 60_000
+    began = time.time()
+    clean, _, quotes = parse(text)
+    assert time.time() - began < 10 and len(quotes) == 20_000 and ">" not in clean
+
+
 def test_unquoted_conversations_stay(spark, sf):
     df = spark.read.parquet(f"{sf}/conversations.parquet")
     got = link_quotes(df)
