@@ -42,7 +42,7 @@ RAISE, NEEDED, CONTEXT = 0.3, 0.5, 40
 
 
 def scan_pii(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per input row: id, n_email, n_ip, n_card, n_phone, n_added, found (array of kind, start, end, text, score), base_sha256, spans.
+    """One row per input row: id, n_email, n_ip, n_card, n_phone, n_added, found (array of kind, start, end, text, score), base_sha256, spans, scores (one for each span).
 
     Spans of the kinds after phone are added where their score reaches NEEDED: an IBAN confirmed by mod 97, a local phone
     number only with a telling word within CONTEXT characters on either side, whatever stands between. Spans come by
@@ -63,4 +63,5 @@ def scan_pii(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
         F.concat("_base", "_more").alias("found"),
         F.sha2(F.expr(joined("_base")), 256).alias("base_sha256"),
         F.expr(joined("concat(_base, _more)")).alias("spans"),
+        F.expr("array_join(transform(concat(_base, _more), x -> format_number(x.score, '0.0')), ',')").alias("scores"),
     )

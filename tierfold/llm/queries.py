@@ -12,7 +12,7 @@ from tierfold.llm.decontaminate import find_contamination
 from tierfold.llm.lines import dedup_runs
 from tierfold.llm.media import media_columns
 from tierfold.llm.pieces import encode_documents
-from tierfold.llm.pii import CONTEXT, PART, WORDS, scan_pii
+from tierfold.llm.pii import CONTEXT, NEEDED, PART, RAISE, SCORES, WORDS, scan_pii
 from tierfold.llm.pii import KINDS as PII_KINDS
 from tierfold.llm.quotes import link_quotes
 from tierfold.llm.secrets import KINDS as SECRET_KINDS
@@ -69,8 +69,10 @@ def _op5_sql() -> str:
         "card": (r"[0-9]([\x20-]?[0-9])+", f"length(r) BETWEEN 13 AND 19 AND list_sum({digits}) % 10 = 0"),
         "phone": (r"\+[0-9][\x20().0-9-]+[0-9]", "length(regexp_replace(m, '[^0-9]', '', 'g')) BETWEEN 9 AND 15"),
         "iban": (PII_KINDS[4].pattern, f"length(x) BETWEEN 15 AND 34 AND list_reduce({turned}, lambda s, v: CASE WHEN v > 9 THEN (s * 100 + v) % 97 ELSE (s * 10 + v) % 97 END) = 1"),
-        "phone_local": (PII_KINDS[5].pattern, f"regexp_matches(lower(right(gaps[i], {CONTEXT}) || ' ' || left(gaps[i + 1], {CONTEXT})), '{WORDS['phone_local']}')"),
+        "phone_local": (PII_KINDS[5].pattern, "true"),
     }
+    near = f"lower(substring(t, greatest(s - {CONTEXT}, 0) + 1, least(s, {CONTEXT})) || ' ' || substring(t, e + 1, {CONTEXT}))"
+    score = "CASE kind " + " ".join(f"WHEN '{k}' THEN least(CAST(1 AS DOUBLE), CAST({SCORES[k]} AS DOUBLE) + CASE WHEN regexp_matches({near}, '{w}') THEN {RAISE} ELSE 0 END)" for k, w in WORDS.items()) + " END"
     kinds = []
     for rank, (name, (pattern, valid)) in enumerate(patterns.items()):
         kinds.append(f"""SELECT doc_id, {rank} AS rank, '{name}' AS kind, s, s + length(m) AS e FROM (SELECT *, replace(m, ' ', '') AS x, reverse(regexp_replace(m, '[ -]', '', 'g')) AS r FROM (SELECT doc_id, gaps, i, ms[i] AS m,
@@ -78,8 +80,10 @@ def _op5_sql() -> str:
       FROM (SELECT *, unnest(range(1, len(ms) + 1)) AS i FROM (SELECT doc_id, string_split_regex(t, '{pattern}') AS gaps, regexp_extract_all(t, '{pattern}') AS ms FROM d)))) WHERE {valid}""")
     counts = ", ".join(f"count(*) FILTER (kind = '{k}') AS n_{k}" for k in ("email", "ip", "card", "phone"))
     shown = "coalesce(string_agg(kind || ':' || s || ':' || e, ',' ORDER BY rank, s)"
-    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), parts AS ({' UNION ALL '.join(kinds)})
-SELECT d.doc_id, {counts}, count(*) FILTER (rank >= 4) AS n_added, sha256({shown} FILTER (rank < 4), '')) AS base_sha256, {shown}, '') AS spans FROM d LEFT JOIN parts USING (doc_id) GROUP BY d.doc_id"""
+    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), parts AS ({' UNION ALL '.join(kinds)}),
+scored AS (SELECT * FROM (SELECT parts.*, {score} AS score FROM parts JOIN d USING (doc_id)) WHERE rank < 4 OR score >= {NEEDED})
+SELECT d.doc_id, {counts}, count(*) FILTER (rank >= 4) AS n_added, sha256({shown} FILTER (rank < 4), '')) AS base_sha256, {shown}, '') AS spans,
+  coalesce(string_agg(printf('%.1f', score), ',' ORDER BY rank, s), '') AS scores FROM d LEFT JOIN scored USING (doc_id) GROUP BY d.doc_id"""
 
 
 def op2_media(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -99,7 +103,7 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_quotes(spark: SparkSession, sf_dir: str) -> DataFrame:
     linked = link_quotes(table(spark, sf_dir, "conversations"))
-    return linked.select("conv_id", "turn", "n_quotes", "n_linked", "reply_to", "root_turn", "depth", F.sha2(F.coalesce("clean_text", F.lit("")), 256).alias("clean_sha256"))
+    return linked.select("conv_id", "turn", "n_quotes", "n_linked", "reply_to", "root_turn", "depth", "position", F.sha2(F.coalesce("clean_text", F.lit("")), 256).alias("clean_sha256"))
 
 
 def op7_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
