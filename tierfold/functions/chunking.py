@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -27,21 +28,34 @@ def chunk_delimited(df: DataFrame, file_cols: list[str], payload: str, sep: str
     return _exploded(df.where(F.length(payload) > 0), file_cols, found)
 
 
-GEAR = [(i * 0x9E3779B97F4A7C15 + (i * i + 1) * 0xC2B2AE3D27D4EB4F) & (1 << 64) - 1 for i in range(256)]
+GEAR_A, GEAR_B = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F
+GEAR = [(i * GEAR_A + (i * i + 1) * GEAR_B) & (1 << 64) - 1 for i in range(256)]
+GEAR_LOW = np.array([g & 0xFFFFFFFF for g in GEAR], np.uint32)
+
+
+#: Bits of the rolling hash that say where to cut, from this one up.
+CUT_BIT = 20
 
 
 def content_cuts(data: bytes, least: int, average: int, most: int) -> list[int]:
-    """Ends of blocks: where a shift-and-add hash of the last 64 bytes has log2(average) zero bits, between least and most."""
-    mask = ((1 << (average.bit_length() - 1)) - 1) << 20
-    out, start, h = [], 0, 0
-    for i, byte in enumerate(data):
-        h = ((h << 1) + GEAR[byte]) & (1 << 64) - 1
-        n = i + 1 - start
-        if n >= most or n >= least and not h & mask:
-            out.append(i + 1)
-            start = i + 1
-    if start < len(data):
-        out.append(len(data))
+    """Ends of blocks: where a shift-and-add hash of the last bytes has log2(average) zero bits, between least and most.
+
+    The hashes of all places come from five sums of shifted arrays: one holds for runs of 2, 4, 8, 16 and 32 bytes. The bits
+    looked at lie below 2^32, so that older bytes have left them.
+    """
+    bits = average.bit_length() - 1
+    if CUT_BIT + bits > 32:
+        raise ValueError("an average beyond 4096 bytes needs wider sums")
+    h = GEAR_LOW[np.frombuffer(data, np.uint8)]
+    for k in (1, 2, 4, 8, 16):
+        h[k:] += h[:-k] << np.uint32(k)
+    ends = np.nonzero((h & np.uint32(((1 << bits) - 1) << CUT_BIT)) == 0)[0] + 1
+    out, start, n = [], 0, len(data)
+    while start < n:
+        k = np.searchsorted(ends, start + least)
+        end = min(int(ends[k]) if k < len(ends) else n, start + most, n)
+        out.append(end)
+        start = end
     return out
 
 

@@ -6,7 +6,7 @@ import importlib
 
 from tierfold.queries.registry import ORACLES, QUERIES
 
-for _part in ("chunks", "runs", "collect", "restores", "places", "bills", "workloads", "surface", "streams"):
+for _part in ("chunks", "runs", "collect", "restores", "places", "bills", "stores", "workloads", "surface", "streams"):
     importlib.import_module(f"tierfold.queries.{_part}")
 
 __all__ = ["ORACLES", "QUERIES"]

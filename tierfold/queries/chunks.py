@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from tierfold.functions.chunking import bucket_of, check_chunk_contract, chunk_content_defined, chunk_text_udtf, fingerprint, hexed
+from tierfold.functions.chunking import GEAR_A, GEAR_B, bucket_of, check_chunk_contract, chunk_content_defined, chunk_fixed, chunk_text_udtf, fingerprint, hexed
 from tierfold.operators.containers import container_stats, file_stats, pack_containers
 from tierfold.operators.dedup import first_appearance, plan_buckets, resolve_recipes
+from tierfold.operators.measures import dedup_ratio
 from tierfold.operators.recipes import attach_fingerprints, expand_tree, list_prefix, resolve_tree, strip_fingerprints, visible_files
 from tierfold.queries.registry import query
 from tierfold.sources import fixtures as X
@@ -35,10 +36,29 @@ def _(spark, sf):
     return X.line_recipes(spark, sf).select("file_id", "block_no", hexed("fp").alias("fp"), "n_bytes")
 
 
-@query("chunk_content_defined_documents")
+# The rolling hash below 2^28 (cut bits 20 to 27) is a sum over the last 28 bytes; blocks are cut one after the other.
+LAGS = [(k, f"h{2 * k} AS (SELECT doc_id, n, e, (h + (1 << {k}) * coalesce(lag(h, {k}) OVER (PARTITION BY doc_id ORDER BY e), 0)) % 268435456 AS h FROM h{k})") for k in (1, 2, 4, 8, 16)]
+CONTENT_SQL = f"""WITH RECURSIVE b AS (SELECT doc_id, octet_length(encode(text)) AS n, regexp_extract_all(hex(encode(text)), '..') AS x FROM documents WHERE octet_length(encode(text)) > 0),
+v AS (SELECT doc_id, n, e, CAST('0x' || x AS BIGINT) AS v FROM (SELECT doc_id, n, unnest(x) AS x, unnest(range(1, n + 1)) AS e FROM b)),
+h1 AS (SELECT doc_id, n, e, (v * {GEAR_A % 2**28} + (v * v + 1) * {GEAR_B % 2**28}) % 268435456 AS h FROM v),
+{", ".join(sql for _, sql in LAGS)},
+h AS (SELECT doc_id, n, coalesce(list(e ORDER BY e) FILTER (h // 1048576 = 0), []) AS ends FROM h32 GROUP BY 1, 2),
+cuts AS (SELECT doc_id, n, ends, CAST(0 AS BIGINT) AS a, CAST(0 AS BIGINT) AS e FROM h
+  UNION ALL SELECT doc_id, n, ends, e, least(coalesce(list_filter(ends, lambda x: x >= e + 64)[1], n), e + 1024, n) FROM cuts WHERE e < n)
+SELECT doc_id, CAST(row_number() OVER (PARTITION BY doc_id ORDER BY a) - 1 AS INTEGER) AS block_no, CAST(e - a AS BIGINT) AS n_bytes FROM cuts WHERE e > 0"""
+
+
+@query("chunk_content_defined_documents", CONTENT_SQL)
+def _(spark, sf):
+    return chunk_content_defined(X.table(spark, sf, "documents"), ["doc_id"], "text").select("doc_id", "block_no", "n_bytes")
+
+
+@query("content_defined_ratio")
 def _(spark, sf):
-    blocks = chunk_content_defined(X.table(spark, sf, "documents"), ["doc_id"], "text")
-    return blocks.groupBy("doc_id").agg(F.count(F.lit(1)).alias("blocks"), F.sum("n_bytes").alias("n_bytes"), F.count_distinct(fingerprint("payload")).alias("unique_blocks"))
+    """How much of the documents content-defined and fixed blocks of the same mean size find twice."""
+    docs = X.table(spark, sf, "documents")
+    one = lambda name, blocks: dedup_ratio(blocks.select(F.lit(name).alias("chunker"), fingerprint("payload").alias("fp"), "n_bytes"), "chunker")
+    return one("content", chunk_content_defined(docs, ["doc_id"], "text")).union(one("fixed", chunk_fixed(docs, ["doc_id"], "text", X.PIECE)))
 
 
 @query("udtf_chunk", with_ctes("pieces", "SELECT file_id, block_no, payload FROM pieces"))

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tierfold.functions.chunking import hexed
@@ -9,21 +12,43 @@ from tierfold.operators import gc
 from tierfold.operators.containers import pack_containers
 from tierfold.operators.dedup import first_appearance
 from tierfold.operators.measures import container_fates, space_amplification
-from tierfold.pricing import BOOKS
+from tierfold.pricing import BOOKS, sql_values
 from tierfold.queries.registry import query
 from tierfold.sources import fixtures as X
 from tierfold.sources.fixtures import AS_OF, TRACE_CAPACITY, packed_sql, with_ctes
+from tierfold.sources.scratch import once
 
 COLD, HOT = BOOKS["A"]["cold"], BOOKS["A"]["hot"]
 EVERY = 30
 
 
+@dataclass
+class Given:
+    """What the queries here start from, each written once: recipes told by AS_OF, where their blocks are, what is live."""
+
+    told: DataFrame
+    stored: DataFrame
+    files: DataFrame
+    live: DataFrame
+    state: DataFrame
+
+
+def given(spark, sf):
+    rows = once(told(spark, sf), "told")
+    files = gc.expire_files(rows.select("system_id", "file_id", "expires_on").distinct(), AS_OF)
+    live, placed = once(gc.mark_live(rows, files), "live"), once(packed(rows), "stored")
+    return Given(rows, placed, files, live, once(gc.container_liveness(placed, live), "state"))
+
+
 def told(spark, sf):
     return X.trace(spark, sf).where(F.col("snap") <= AS_OF)
 
 
 def stored(spark, sf):
-    rows = told(spark, sf)
+    return packed(told(spark, sf))
+
+
+def packed(rows):
     owners = first_appearance(rows)
     made = owners.withColumn("created_on", F.last_day(F.add_months(F.lit("1996-01-01").cast("date"), (F.col("reg_seq") - 1).cast("int"))))
     return pack_containers(made, TRACE_CAPACITY)
@@ -73,13 +98,13 @@ def horizon_sql(strategy):
 
 
 def decide_sql(strategy, p=COLD):
-    rewrite = {"empty_only": "false"}.get(strategy) or (f"live_bytes * 100 < {strategy.rpartition('_')[2]} * {TRACE_CAPACITY}" if strategy.startswith("live_below") else "coalesce(rewrite_units < hold_units, false)")
+    rewrite = {"empty_only": "false"}.get(strategy) or (f"live_bytes * 100 < {strategy.rpartition('_')[2]} * {TRACE_CAPACITY} AND dead_bytes > 0" if strategy.startswith("live_below") else "coalesce(rewrite_units < hold_units, false)")
     return f"""SELECT *, round(CAST(rewrite_units AS DOUBLE) / nullif(CAST(hold_units AS DOUBLE), 0), 6) AS ratio, CASE WHEN live_bytes = 0 THEN 'delete' WHEN {rewrite} THEN 'rewrite' ELSE 'keep' END AS action
-      FROM (SELECT *, dead_bytes * {p.byte_day} * horizon_days AS hold_units FROM (SELECT *, CAST({horizon_sql(strategy)} AS BIGINT) AS horizon_days, {cost_sql(p)} AS rewrite_units FROM liveness))"""
+      FROM (SELECT *, dead_bytes * {p.byte_day} * horizon_days AS hold_units FROM (SELECT *, CAST({horizon_sql(strategy)} AS BIGINT) AS horizon_days, {cost_sql(p, True)} AS rewrite_units FROM liveness))"""
 
 
-def decisions(spark, sf, strategy, price=COLD):
-    return gc.decide(liveness(spark, sf), strategy, price, TRACE_CAPACITY, AS_OF, EVERY)
+def decisions(spark, sf, strategy, price=COLD, state=None):
+    return gc.decide(liveness(spark, sf) if state is None else state, strategy, price, TRACE_CAPACITY, AS_OF, EVERY)
 
 
 def _actions(name, strategy):
@@ -116,7 +141,7 @@ def _(spark, sf):
     return liveness(spark, sf).select("system_id", "ordinal", gc.rewrite_cost(COLD, TRACE_CAPACITY, AS_OF).alias("units"))
 
 
-@query("gc_T_equivalence", "SELECT * FROM (VALUES ('hot', 25, CAST(0.196429 AS DOUBLE)), ('hot', 50, 0.517857), ('hot', 75, 1.482143), ('hot', 99, 47.767857), ('cold', 25, 84.375), ('cold', 50, 243.75), ('cold', 75, 721.875), ('cold', 99, 23671.875)) t(storage_type, live_percent, days)")
+@query("gc_T_equivalence", f"SELECT storage_type, live_percent, round((get + l * 16000000 * retrieval + l * put) / ((1 - l) * 16000000 * byte_day), 6) AS days FROM (SELECT * FROM {sql_values(['A'], ('hot', 'cold'))}), (SELECT n AS live_percent, CAST(n AS DOUBLE) / 100 AS l FROM (VALUES (25), (50), (75), (99)) v(n))")
 def _(spark, sf):
     rows = [(p.storage_type, n, round(gc.days_for_live_fraction(n / 100, p, 16_000_000), 6)) for p in (HOT, COLD) for n in (25, 50, 75, 99)]
     return spark.createDataFrame(rows, "storage_type string, live_percent int, days double")
@@ -136,8 +161,9 @@ RATE = 0.05 / 30
 def tiered(spark, sf):
     """Decisions and moves for the traces' containers, even ordinals cold and odd ones hot; every reference reads RATE times a day."""
     typed = lambda df: df.withColumn("storage_type", F.when(F.col("ordinal") % 2 == 0, "cold").otherwise("hot"))
-    blocks = stored(spark, sf).drop("reg_seq").join(live_blocks(spark, sf), "fp").withColumn("days", F.date_diff("expires_on", F.lit(AS_OF).cast("date")).cast("bigint")).withColumn("reads_day", F.col("refs") * RATE)
-    return gc.decide_tiered(typed(blocks), typed(liveness(spark, sf)), {"cold": COLD, "hot": HOT}, TRACE_CAPACITY, AS_OF, EVERY)
+    g = given(spark, sf)
+    blocks = g.stored.drop("reg_seq").join(g.live, "fp").withColumn("days", F.date_diff("expires_on", F.lit(AS_OF).cast("date")).cast("bigint")).withColumn("reads_day", F.col("refs") * RATE)
+    return gc.decide_tiered(typed(blocks), typed(g.state), {"cold": COLD, "hot": HOT}, TRACE_CAPACITY, AS_OF, EVERY)
 
 
 TIERED_CTES = f"""tb AS (SELECT *, CASE WHEN ordinal % 2 = 0 THEN 'cold' ELSE 'hot' END AS storage_type, CAST(live_until - DATE '{AS_OF}' AS BIGINT) AS days, refs * CAST({RATE!r} AS DOUBLE) AS reads_day FROM stored JOIN live USING (fp)),
@@ -153,7 +179,7 @@ def tiered_sql(last):
 @query(
     "gc_tiered_decision",
     tiered_sql(f"""SELECT system_id, ordinal, cost_units, gain_units, CASE WHEN live_bytes = 0 THEN 'delete' WHEN cost_units < gain_units THEN 'rewrite' ELSE 'keep' END AS action FROM (
-  SELECT *, CAST(CASE WHEN ordinal % 2 = 0 THEN {COLD.get} + live_bytes * {COLD.retrieval} ELSE {HOT.get} + live_bytes * {HOT.retrieval} END + coalesce(insert_units, 0) AS BIGINT) AS cost_units,
+  SELECT *, CAST(CASE WHEN ordinal % 2 = 0 THEN {COLD.get} + live_bytes * {COLD.retrieval} ELSE {HOT.get} + live_bytes * {HOT.retrieval} END + CASE WHEN ordinal % 2 = 0 THEN (live_bytes + dead_bytes) * greatest({COLD.min_days} - (DATE '{AS_OF}' - created_on), 0) * {COLD.byte_day} ELSE 0 END + coalesce(insert_units, 0) AS BIGINT) AS cost_units,
     CAST(CASE WHEN ordinal % 2 = 0 THEN dead_bytes * {COLD.byte_day} ELSE dead_bytes * {HOT.byte_day} END * {horizon_sql("expiry_aware")} + coalesce(saved_units, 0) AS BIGINT) AS gain_units FROM liveness LEFT JOIN ts USING (system_id, shard, ordinal))"""),
 )
 def _(spark, sf):
@@ -179,8 +205,9 @@ def _(spark, sf):
 RELOCATED = f"SELECT s.* FROM stored s JOIN live USING (fp) JOIN ({decide_sql('live_below_75')}) d USING (system_id, shard, ordinal) WHERE action = 'rewrite'"
 
 
-def relocated(spark, sf):
-    return gc.relocate(stored(spark, sf), live_blocks(spark, sf), decisions(spark, sf, "live_below_75"), TRACE_CAPACITY)
+def relocated(spark, sf, g=None):
+    g = g or given(spark, sf)
+    return gc.relocate(g.stored, g.live, decisions(spark, sf, "live_below_75", state=g.state), TRACE_CAPACITY)
 
 
 RELOCATED_SQL = packed_sql(f"(SELECT * EXCLUDE (shard, ordinal, off), ordinal AS old_ordinal FROM ({RELOCATED}))", TRACE_CAPACITY)
@@ -194,9 +221,9 @@ def _(spark, sf):
 @query("gc_new_recipes", with_ctes("liveness", f"""SELECT t.file_id, t.block_no, generation, ordinal FROM told t JOIN (SELECT fp, 0 AS generation, ordinal FROM stored JOIN ({decide_sql('live_below_75')}) d USING (system_id, shard, ordinal) WHERE action = 'keep'
   UNION ALL SELECT fp, 1, ordinal FROM ({RELOCATED_SQL})) a USING (fp) WHERE t.expires_on > DATE '{AS_OF}'"""))
 def _(spark, sf):
-    placed, live, chosen = stored(spark, sf), live_blocks(spark, sf), decisions(spark, sf, "live_below_75")
-    index = gc.new_addresses(placed, chosen, relocated(spark, sf), live)
-    return told(spark, sf).join(live_files(spark, sf).select("file_id"), "file_id", "left_semi").select("file_id", "block_no", "fp").join(index.drop("system_id", "n_bytes"), "fp").select("file_id", "block_no", "generation", "ordinal")
+    g = given(spark, sf)
+    index = gc.new_addresses(g.stored, decisions(spark, sf, "live_below_75", state=g.state), relocated(spark, sf, g), g.live)
+    return g.told.join(g.files.select("file_id"), "file_id", "left_semi").select("file_id", "block_no", "fp").join(index.drop("system_id", "n_bytes"), "fp").select("file_id", "block_no", "generation", "ordinal")
 
 
 FATES = "CAST(count(*) FILTER (action = 'keep') AS BIGINT) AS kept, CAST(count(*) FILTER (action = 'rewrite') AS BIGINT) AS rewritten, CAST(count(*) FILTER (action = 'delete') AS BIGINT) AS deleted"
@@ -207,17 +234,25 @@ def _(spark, sf):
     return container_fates(decisions(spark, sf, "expiry_aware"), "system_id")
 
 
-@query("gc_never_worse", "SELECT 'x' AS system_id, CAST(0 AS BIGINT) AS ordinal WHERE false")
+HELD = f"(live_bytes + dead_bytes) * {COLD.byte_day} * horizon_days"
+AGAIN = f"(rewrite_units + live_bytes * {COLD.byte_day} * horizon_days)"
+
+
+@query("gc_never_worse", with_ctes("liveness", f"SELECT system_id, CAST(sum(CASE WHEN live_bytes = 0 THEN 0 ELSE least({HELD}, {AGAIN}) END) AS BIGINT) AS chosen_units, CAST(sum({HELD}) AS BIGINT) AS kept_units, CAST(sum(CASE WHEN live_bytes = 0 THEN 0 ELSE {AGAIN} END) AS BIGINT) AS rewritten_units FROM ({decide_sql('expiry_aware')}) GROUP BY 1"))
 def _(spark, sf):
-    """Containers that the cost-aware strategy would rewrite for more than it costs to hold them: none."""
-    return decisions(spark, sf, "expiry_aware").where("action = 'rewrite' AND rewrite_units >= hold_units").select("system_id", "ordinal")
+    """What the expiry-aware decisions cost until the live blocks expire, beside keeping all and rewriting all: the least of both for each container."""
+    rows = decisions(spark, sf, "expiry_aware")
+    held = (F.col("live_bytes") + F.col("dead_bytes")) * COLD.byte_day * F.col("horizon_days")
+    again = F.col("rewrite_units") + F.col("live_bytes") * COLD.byte_day * F.col("horizon_days")
+    cost = F.when(F.col("action") == "delete", 0).when(F.col("action") == "rewrite", again).otherwise(held)
+    return rows.groupBy("system_id").agg(F.sum(cost).alias("chosen_units"), F.sum(held).alias("kept_units"), F.sum(F.when(F.col("live_bytes") == 0, 0).otherwise(again)).alias("rewritten_units"))
 
 
 @query("containers_fate", " UNION ALL ".join(f"SELECT * FROM ({with_ctes('liveness', f'SELECT {chr(39)}{s}{chr(39)} AS strategy, {FATES} FROM ({decide_sql(s)})')})" for s in ("empty_only", "live_below_50", "expiry_aware")))
 def _(spark, sf):
-    out = None
+    out, state = None, once(liveness(spark, sf), "state")
     for s in ("empty_only", "live_below_50", "expiry_aware"):
-        one = container_fates(decisions(spark, sf, s).withColumn("strategy", F.lit(s)), "strategy")
+        one = container_fates(decisions(spark, sf, s, state=state).withColumn("strategy", F.lit(s)), "strategy")
         out = one if out is None else out.union(one)
     return out
 

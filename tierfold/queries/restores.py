@@ -41,16 +41,6 @@ def _(spark, sf):
     return shown(restore.restore_range(plan(spark, sf), LO, HI))
 
 
-@query("restore_bytes_roundtrip", "SELECT CAST(doc_id AS VARCHAR) AS file_id, sha256(text) AS digest FROM documents WHERE length(text) > 0")
-def _(spark, sf):
-    """The restored bytes of every file, from the payloads that owners uploaded."""
-    owned = addresses(spark, sf).select("fp")
-    payloads = X.build_raw_recipes(X.doc_pieces(spark, sf).withColumn("kept", F.col("payload"))).groupBy("fp").agg(F.min("kept").alias("payload")).join(owned, "fp")
-    entries = resolve_recipes(X.doc_recipes(spark, sf).select("file_id", "block_no", "fp"), payloads)
-    files = entries.groupBy("file_id").agg(F.array_sort(F.collect_list(F.struct("block_no", "payload"))).alias("b"))
-    return files.select("file_id", F.sha2(F.array_join(F.col("b.payload"), ""), 256).alias("digest"))
-
-
 def local(spark, sf):
     """A system holds the blocks of its first ten files."""
     return X.doc_recipes(spark, sf).where("reg_seq < 200").select("fp").distinct()

@@ -1,16 +1,35 @@
-"""Containers as objects: a Spark data source that writes one object for each container and reads ranges back."""
+"""Containers as objects: a Spark data source that writes one object for each container and reads ranges back.
+
+Paths go through pyarrow's file systems, so that a folder may be local, on HDFS or in an object store.
+"""
 
 from __future__ import annotations
 
-import os
 from collections.abc import Iterator
 from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceWriter, InputPartition, WriterCommitMessage
 
 
+def opened(path: str):
+    """(file system, path in it)."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(path)
+
+
+def container_names(path: str) -> list[str]:
+    """Ids of the containers in a folder, in order; none where there is no folder."""
+    from pyarrow import fs
+
+    system, root = opened(path)
+    found = system.get_file_info(fs.FileSelector(root, allow_not_found=True))
+    return sorted(f.base_name.removesuffix(".container") for f in found if f.base_name.endswith(".container"))
+
+
 @dataclass
 class Written(WriterCommitMessage):
     names: list[str]
@@ -30,32 +49,31 @@ class ContainerWriter(DataSourceWriter):
     def write(self, rows: Iterator) -> Written:
         from pyspark import TaskContext
 
-        os.makedirs(self.root, exist_ok=True)
+        system, root = opened(self.root)
+        system.create_dir(root, recursive=True)
         attempt = TaskContext.get().taskAttemptId()
         names, out, current = [], None, None
+
+        def close() -> None:
+            if out:
+                out.close()
+                system.move(f"{root}/.{current}.{attempt}", f"{root}/{current}.container")
+
         for r in rows:
             if r["container_id"] != current:
-                self.close(out, current, attempt)
+                close()
                 current = r["container_id"]
                 names.append(current)
-                out = open(f"{self.root}/.{current}.{attempt}", "wb")  # noqa: SIM115
+                out = system.open_output_stream(f"{root}/.{current}.{attempt}")
             out.write(r["payload"])
-        self.close(out, current, attempt)
+        close()
         return Written(names)
 
-    def close(self, out, name: str | None, attempt: int) -> None:
-        if out:
-            out.close()
-            os.replace(f"{self.root}/.{name}.{attempt}", f"{self.root}/{name}.container")
-
     def commit(self, messages: list[Written]) -> None:
         pass
 
     def abort(self, messages: list[Written]) -> None:
-        for m in messages:
-            for n in m.names if m else []:
-                if os.path.exists(f"{self.root}/{n}.container"):
-                    os.remove(f"{self.root}/{n}.container")
+        """Objects of a job that failed stay: their names come from the run and place, so that the repeated job writes them again."""
 
 
 class ContainerReader(DataSourceReader):
@@ -63,17 +81,18 @@ class ContainerReader(DataSourceReader):
         self.root, self.per_task = root, per_task
 
     def partitions(self) -> list[Objects]:
-        names = sorted(n for n in os.listdir(self.root) if n.endswith(".container"))
+        names = container_names(self.root)
         return [Objects(names[i : i + self.per_task]) for i in range(0, len(names), self.per_task)] or [Objects([])]
 
     def read(self, partition: Objects) -> Iterator[tuple]:
+        system, root = opened(self.root)
         for n in partition.names:
-            with open(f"{self.root}/{n}", "rb") as f:
-                yield n.removesuffix(".container"), f.read()
+            with system.open_input_file(f"{root}/{n}.container") as f:
+                yield n, f.read()
 
 
 class ContainerSource(DataSource):
-    """format("containers"): option path is a folder that all executors share and can open as files (a mounted store)."""
+    """format("containers"): option path is a folder that all executors share."""
 
     @classmethod
     def name(cls) -> str:
@@ -89,16 +108,57 @@ class ContainerSource(DataSource):
         return ContainerWriter(self.options["path"])
 
 
-def write_containers(placed: DataFrame, payloads: DataFrame, path: str, n_tasks: int = 8) -> None:
+def write_rows(rows: DataFrame, path: str, n_tasks: int | None = None) -> None:
+    """Write containers from rows (container_id, offset, payload)."""
+    rows.sparkSession.dataSource.register(ContainerSource)
+    keyed = rows.select("container_id", "offset", F.col("payload").cast("binary").alias("payload"))
+    dealt = keyed.repartition(n_tasks, "container_id") if n_tasks else keyed.repartition("container_id")
+    dealt.sortWithinPartitions("container_id", "offset").write.format("containers").option("path", path).mode("append").save()
+
+
+def write_containers(placed: DataFrame, payloads: DataFrame, path: str, n_tasks: int | None = None) -> None:
     """Write the containers of placed (container_id, offset, fp) with payloads (fp, payload)."""
-    placed.sparkSession.dataSource.register(ContainerSource)
-    rows = placed.select("container_id", "offset", "fp").join(payloads.select("fp", "payload"), "fp")
-    ordered = rows.select("container_id", "offset", F.col("payload").cast("binary").alias("payload")).repartition(n_tasks, "container_id").sortWithinPartitions("container_id", "offset")
-    ordered.write.format("containers").option("path", path).mode("append").save()
+    write_rows(placed.select("container_id", "offset", "fp").join(payloads.select("fp", "payload"), "fp"), path, n_tasks)
 
 
 def read_blocks(spark: SparkSession, path: str, addresses: DataFrame) -> DataFrame:
-    """addresses (container_id, offset, n_bytes, ...) with the payload of each."""
-    spark.dataSource.register(ContainerSource)
-    content = spark.read.format("containers").option("path", path).load()
-    return addresses.join(content, "container_id").withColumn("payload", F.expr("substring(content, cast(offset + 1 as int), cast(n_bytes as int))")).drop("content")
+    """addresses (container_id, offset, n_bytes, ...) with the payload of each: ranges of the containers that are named, no others."""
+    dealt = addresses.repartition("container_id").sortWithinPartitions("container_id", "offset")
+    at = [addresses.columns.index(c) for c in ("container_id", "offset", "n_bytes")]
+
+    def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        system, root = opened(path)
+        name, source = None, None
+        for batch in batches:
+            payloads = []
+            for container, offset, n in zip(*(batch.column(k).to_pylist() for k in at), strict=True):
+                if container != name:
+                    if source:
+                        source.close()
+                    name, source = container, system.open_input_file(f"{root}/{container}.container")
+                source.seek(offset)
+                payloads.append(source.read(n))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(payloads, pa.binary())], [*batch.schema.names, "payload"])
+        if source:
+            source.close()
+
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in addresses.schema)
+    return dealt.mapInArrow(fetch, f"{fields}, payload binary")
+
+
+def delete_containers(path: str, names: DataFrame) -> int:
+    """Delete the objects of containers (container_id); those that are gone already do no harm. Returns how many went."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        system, root = opened(path)
+        for batch in batches:
+            gone = 0
+            for name in batch.column(0).to_pylist():
+                try:
+                    system.delete_file(f"{root}/{name}.container")
+                    gone += 1
+                except FileNotFoundError:
+                    pass
+            yield pa.RecordBatch.from_arrays([pa.array([gone])], ["n"])
+
+    return names.select("container_id").mapInArrow(run, "n bigint").agg(F.sum("n")).first()[0] or 0
