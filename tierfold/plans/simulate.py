@@ -1,12 +1,13 @@
 """Years of backups priced under many configurations.
 
-Containers never mix systems, so a configuration's run over one system is independent of all others: the grid is one
-group for each (config_id, system_id), and a group holds one system's block versions. Within a group time goes from
+Containers never mix systems, so a configuration's run over one system is independent of all others: a task takes one
+system's block versions and runs several configurations over them, one after the other. Within a run time goes from
 event to event (gc dates and dedup runs); what lies between is summed in closed form.
 """
 
 from __future__ import annotations
 
+import zlib
 from dataclasses import asdict, dataclass, replace
 from decimal import Decimal
 
@@ -16,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tierfold.pricing import BOOKS
-from tierfold.sources.fixtures import churn_blocks, draw
+from tierfold.sources.fixtures import churn_blocks, draw, draw_sql, trace
 
 FIRST_DAY, DAYS = "1996-01-01", 1827
 MB = 1_000_000
@@ -25,13 +26,16 @@ BLOCK = 65536
 KEEP = {"yearly": 1825, "monthly": 365, "weekly": 30, "daily": 7}
 SET_RATES = (1 / 30, 1 / 365, 0.01 / 365, 0.001 / 365)
 POLICIES = {"policy_full": ("yearly", "monthly", "weekly", "daily"), "policy_long": ("yearly", "monthly", "weekly"), "policy_short": ("daily",)}
+#: Backups at the ends of months, kept for a year: how the snapshot traces are kept.
+TRACE_POLICY = "policy_month_ends"
 STRATEGIES = ("empty_only", "live_below_25", "live_below_50", "live_below_75", "live_below_99", "expiry_aware")
 COMPONENTS = ("storage", "put", "get", "retrieval", "egress", "early_delete")
 
 
 @dataclass(frozen=True)
 class Config:
-    """One way to run the store. read_scale 0 means that nothing is read. rate says how a block's estimate comes from its
+    """One way to run the store. read_scale 0 means that nothing is read; reads are expected values, or drawn each day for each
+    backup (sampled). With promote a dedup run adds second, hot copies where that pays. rate says how a block's estimate comes from its
     references: their largest (backups of a file last for very different times, so that a sum would count the short-lived
     ones to the end of the longest) or their sum."""
 
@@ -46,6 +50,8 @@ class Config:
     rate_error: float = 1.0
     run_every: int = 7
     rate: str = "max"
+    reads: str = "expected"
+    promote: bool = True
 
     @property
     def config_id(self) -> str:
@@ -60,6 +66,8 @@ def classes() -> np.ndarray:
 
 def keep_days(policy: str) -> np.ndarray:
     """Days that each day's backup is kept, 0 where the policy has none."""
+    if policy == TRACE_POLICY:
+        return np.where(pd.date_range(FIRST_DAY, periods=DAYS).is_month_end, KEEP["monthly"], 0)
     kept = POLICIES[policy]
     return np.array([KEEP[c] if c in kept else 0 for c in classes()]) if policy != "policy_short" else np.full(DAYS, KEEP["daily"])
 
@@ -98,13 +106,14 @@ class System:
         self.kept = np.concatenate(([0], np.cumsum(keep > 0)))
         self.types = {"hot": ("hot",), "cold": ("cold",), "tiered": ("cold", "hot")}[cfg.mode]
         self.price = [BOOKS[cfg.provider][t] for t in self.types]
-        self.home = np.full(len(v), -1, np.int64)
+        self.files, self.names = pd.factorize(v["file_id"])
+        self.home, self.second = np.full(len(v), -1, np.int64), np.full(len(v), -1, np.int64)
         self.seen = np.zeros(len(v), bool)
         self.created = np.zeros(0, np.int64)
         self.used, self.kind = np.zeros(0, np.int64), np.zeros(0, np.int64)
         self.alive, self.generation = np.zeros(0, bool), np.zeros(0, np.int64)
         self.units = np.zeros((len(self.types), len(COMPONENTS)))
-        self.fates = dict.fromkeys(("created", "created_by_gc", "deleted", "rewritten"), 0)
+        self.fates = dict.fromkeys(("created", "created_by_gc", "deleted", "rewritten", "promoted", "migrated"), 0)
 
     def add(self, component: str, kind: np.ndarray, units: np.ndarray) -> None:
         self.units[:, COMPONENTS.index(component)] += np.bincount(kind, units, minlength=len(self.types))
@@ -123,8 +132,9 @@ class System:
         run = np.array([size * days * p.byte_day + days * reads * (p.get * self.requests[rows] + size * (p.retrieval + p.egress)) for p in self.price])
         return insert, run
 
-    def pack(self, rows: np.ndarray, kind: np.ndarray, t: int, generation: int) -> None:
-        """New containers for rows, in order, by type."""
+    def pack(self, rows: np.ndarray, kind: np.ndarray, t: int, generation: int, home: np.ndarray | None = None) -> None:
+        """New containers for rows, in order, by type; home says of which copies."""
+        home = self.home if home is None else home
         for k, p in enumerate(self.price):
             mine = rows[kind == k]
             if not len(mine):
@@ -132,7 +142,7 @@ class System:
             start = np.cumsum(self.size[mine]) - self.size[mine]
             _, ordinal = np.unique(start // self.cfg.capacity, return_inverse=True)
             used = np.bincount(ordinal, self.size[mine]).astype(np.int64)
-            self.home[mine] = len(self.used) + ordinal
+            home[mine] = len(self.used) + ordinal
             n = len(used)
             self.used, self.created = np.append(self.used, used), np.append(self.created, np.full(n, t))
             self.kind, self.alive = np.append(self.kind, np.full(n, k)), np.append(self.alive, np.ones(n, bool))
@@ -147,6 +157,30 @@ class System:
         if len(due):
             insert, run = self.costs(due, t, True)
             self.pack(due, np.argmin(insert + run, axis=0), t, 0)
+        if len(self.types) > 1 and self.cfg.promote and self.cfg.read_scale:
+            self.promote(t)
+
+    def promote(self, t: int) -> None:
+        """Second, hot copies of cold blocks that a backup since the last run refers to, where they pay."""
+        cold, hot = self.types.index("cold"), self.types.index("hot")
+        again = np.nonzero((self.home >= 0) & (self.second < 0) & (self.last > t - self.cfg.run_every + 1))[0]
+        again = again[self.kind[self.home[again]] == cold]
+        if len(again):
+            insert, run = self.costs(again, t, True)
+            pays = again[insert[hot] + run[hot] < run[cold]]
+            self.fates["promoted"] += len(pays)
+            if len(pays):
+                self.pack(pays, np.full(len(pays), hot), t, 0, self.second)
+
+    def drop_copies(self, t: int) -> None:
+        """Of two copies the one that is dearer from now on becomes garbage."""
+        both = np.nonzero(self.second >= 0)[0]
+        if len(both):
+            _, run = self.costs(both, t, False)
+            place = np.arange(len(both))
+            better = run[self.kind[self.second[both]], place] < run[self.kind[self.home[both]], place]
+            self.home[both[better]] = self.second[both[better]]
+            self.second[both] = -1
 
     def drop(self, which: np.ndarray, t: int, at_end: bool = False) -> None:
         """Bill the storage of containers that go, or stand at the end."""
@@ -159,15 +193,25 @@ class System:
         self.alive[which] = False
 
     def read(self, t1: int, t2: int) -> None:
-        """Expected reads from t1 to t2 of backups taken by t1."""
-        if not self.cfg.read_scale:
+        """Reads from t1 to t2 of backups taken by t1, from the copy that is cheaper to read."""
+        if not self.cfg.read_scale or t1 == t2:
             return
         day = np.arange(DAYS)
         held = np.where((self.keep > 0) & (day <= t1), np.clip(np.minimum(t2, day + self.keep) - np.maximum(t1, day), 0, None), 0)
-        total = np.concatenate(([0], np.cumsum(held)))
         rows = np.nonzero(self.home >= 0)[0]
-        reads = (total[np.minimum(self.last[rows], t1 + 1)] - total[np.minimum(self.first[rows], t1 + 1)]) * self.rate[rows]
-        kind = self.kind[self.home[rows]]
+        a, b = np.minimum(self.first[rows], t1 + 1), np.minimum(self.last[rows], t1 + 1)
+        if self.cfg.reads == "expected":
+            total = np.concatenate(([0], np.cumsum(held)))
+            reads = (total[b] - total[a]) * self.rate[rows]
+        else:
+            reads = np.zeros(len(rows))
+            rate = np.zeros(len(self.names))
+            rate[self.files] = self.rate
+            for f, name in enumerate(self.names):
+                drawn = np.random.default_rng([zlib.crc32(f"{name}".encode()), t1]).binomial(held, min(1.0, rate[f]))
+                total, mine = np.concatenate(([0], np.cumsum(drawn))), self.files[rows] == f
+                reads[mine] = total[b[mine]] - total[a[mine]]
+        kind = self.kind[np.where(self.second[rows] >= 0, self.second[rows], self.home[rows])]
         of = lambda field: np.array([getattr(p, field) for p in self.price], float)[kind]
         self.add("get", kind, reads * self.requests[rows] * of("get"))
         self.add("retrieval", kind, reads * self.size[rows] * of("retrieval"))
@@ -177,6 +221,7 @@ class System:
         n = len(self.used)
         if not n:
             return
+        self.drop_copies(t)
         rows = np.nonzero(self.home >= 0)[0]
         until = self.expiry(self.first[rows], np.minimum(self.last[rows], t + 1))
         stays = (until > t) | (self.last[rows] > t)
@@ -215,15 +260,18 @@ class System:
         self.drop(np.nonzero(empty | again)[0], t)
         moving = again[self.home[rows]]
         if moving.any():
+            self.fates["migrated"] += int((dest[moving] != own[moving]).sum())
             self.pack(rows[moving], dest[moving], t, 1)
 
     def run(self) -> None:
         events = sorted({*range(0, DAYS, self.cfg.run_every), *range(self.cfg.gc_every, DAYS, self.cfg.gc_every)})
         last = 0
         for t in events:
-            if t and t % self.cfg.gc_every == 0:
+            # Reads go up to the last event, as the blocks and copies that are there change at each.
+            if t % self.cfg.run_every == 0 or t % self.cfg.gc_every == 0:
                 self.read(last, t)
                 last = t
+            if t and t % self.cfg.gc_every == 0:
                 self.gc(t)
             if t % self.cfg.run_every == 0:
                 self.ingest(t)
@@ -238,20 +286,42 @@ class System:
         return rows + by_type + [("all", k, v) for k, v in {**self.fates, "live_end": live_end}.items()]
 
 
-def versions(spark: SparkSession, sf_dir: str, rate: int = 1, context: int = 8, systems: int = 5) -> DataFrame:
-    """Block versions of the churned parts: (system_id, file_id, block_no, n_bytes, file_set, first, last), last exclusive.
+def versions(spark: SparkSession, sf_dir: str, rate: int = 1, context: int = 8, systems: int = 5, deleted: int = 0) -> DataFrame:
+    """Block versions of the churned parts: (workload, system_id, file_id, block_no, n_bytes, file_set, first, last), last exclusive.
 
-    An extent of p_size blocks of 64 KiB changes with its context of `context` extents, by a hash of file, context and day.
+    An extent of p_size blocks of 64 KiB changes with its context of `context` extents, on `rate` of a hundred days by a hash
+    of file, context and day. On `deleted` of a thousand days, by another, the context leaves the file until it next changes.
     """
     blocks = churn_blocks(spark, sf_dir).withColumn("ctx", F.expr(f"block_no div {context}"))
     number = F.regexp_extract("file_id", "[0-9]+", 0).cast("int")
-    days = blocks.select("file_id", "ctx").distinct().withColumn("day", F.explode(F.sequence(F.lit(1), F.lit(DAYS - 1))))
-    changed = days.where(draw(F.concat_ws("|", F.lit("sim"), "file_id", F.col("ctx").cast("string"), F.col("day").cast("string"))) % 100 < rate)
-    starts = changed.union(blocks.select("file_id", "ctx").distinct().withColumn("day", F.lit(0)))
+    contexts = blocks.select("file_id", "ctx").distinct()
+    days = contexts.withColumn("day", F.explode(F.sequence(F.lit(1), F.lit(DAYS - 1))))
+    drawn = lambda salt: draw(F.concat_ws("|", F.lit(salt), "file_id", F.col("ctx").cast("string"), F.col("day").cast("string")))
+    events = days.select("*", (drawn("gone") % 1000 < deleted).alias("gone"), (drawn("sim") % 100 < rate).alias("changed")).where("gone OR changed")
+    events = events.select("file_id", "ctx", "day", "gone").union(contexts.select("file_id", "ctx", F.lit(0), F.lit(False)))
     ends = F.lead("day", 1, DAYS).over(Window.partitionBy("file_id", "ctx").orderBy("day"))
-    spans = starts.select("file_id", "ctx", F.col("day").alias("first"), ends.alias("last"))
+    spans = events.select("file_id", "ctx", F.col("day").alias("first"), ends.alias("last"), "gone").where("NOT gone").drop("gone")
     out = blocks.join(spans, ["file_id", "ctx"])
-    return out.select((number % systems).cast("string").alias("system_id"), "file_id", "block_no", (F.col("n_bytes") * 64).alias("n_bytes"), (number % 4).alias("file_set"), "first", "last")
+    label = F.lit(f"churn {rate}% deleted {deleted}/1000 context {context}")
+    return out.select(label.alias("workload"), (number % systems).cast("string").alias("system_id"), "file_id", "block_no", (F.col("n_bytes") * 64).alias("n_bytes"), (number % 4).alias("file_set"), "first", "last")
+
+
+def versions_sql(rate: int = 1, context: int = 8, systems: int = 5, deleted: int = 0) -> str:
+    """The same rows for an oracle; needs the CTE churn_blocks."""
+    drawn = lambda salt: draw_sql(f"'{salt}|' || file_id || '|' || ctx || '|' || day")
+    return f"""SELECT CAST(CAST(regexp_extract(file_id, '[0-9]+') AS INTEGER) % {systems} AS VARCHAR) AS system_id, file_id, block_no, n_bytes * 64 AS n_bytes, CAST(regexp_extract(file_id, '[0-9]+') AS INTEGER) % 4 AS file_set, first, last
+      FROM (SELECT *, block_no // {context} AS ctx FROM churn_blocks) JOIN (SELECT file_id, ctx, day AS first, lead(day, 1, {DAYS}) OVER (PARTITION BY file_id, ctx ORDER BY day) AS last, gone FROM (
+        SELECT file_id, ctx, day, {drawn("gone")} % 1000 < {deleted} AS gone FROM (SELECT *, unnest(range(1, {DAYS})) AS day FROM (SELECT DISTINCT file_id, block_no // {context} AS ctx FROM churn_blocks))
+          WHERE {drawn("gone")} % 1000 < {deleted} OR {drawn("sim")} % 100 < {rate}
+        UNION ALL SELECT DISTINCT file_id, block_no // {context}, 0, false FROM churn_blocks)) USING (file_id, ctx) WHERE NOT gone"""
+
+
+def trace_versions(spark: SparkSession, sf_dir: str, scale: int = 100) -> DataFrame:
+    """Block versions of the snapshot traces, by user: there from the first snapshot that has them to the last. Their bytes
+    count `scale` times. All files are read alike, once a month times read_scale; the policy is TRACE_POLICY."""
+    start = F.lit(FIRST_DAY).cast("date")
+    spans = trace(spark, sf_dir).groupBy("system_id", "block_no", "version").agg(F.max("n_bytes").alias("n_bytes"), F.min("snap").alias("a"), F.max("snap").alias("b"))
+    return spans.select(F.lit("traces").alias("workload"), "system_id", F.col("system_id").alias("file_id"), "block_no", (F.col("n_bytes") * scale).alias("n_bytes"), F.lit(0).alias("file_set"), F.date_diff("a", start).alias("first"), (F.date_diff("b", start) + 1).alias("last"))
 
 
 def grid(base: Config, **axes: list) -> list[Config]:
@@ -262,27 +332,32 @@ def grid(base: Config, **axes: list) -> list[Config]:
     return out
 
 
-LEDGER = "strategy string, mode string, capacity bigint, gc_every int, policy string, provider string, read_scale double, expected_refs int, rate_error double, run_every int, rate string, system_id string, storage_type string, component string, units decimal(38,0)"
+AXES = "strategy string, mode string, capacity bigint, gc_every int, policy string, provider string, read_scale double, expected_refs int, rate_error double, run_every int, rate string, reads string, promote boolean"
+LEDGER = f"workload string, {AXES}, system_id string, storage_type string, component string, units decimal(38,0)"
+#: Configurations that a task runs over a system's versions, which are copied once for so many.
+CONFIGS_PER_TASK = 8
 
 
-def simulate_grid(blocks: DataFrame, configs: list[Config]) -> DataFrame:
-    """The ledger of every configuration, by system: config's fields, storage_type, component, units (counts for containers).
+def simulate_grid(blocks: DataFrame, configs: list[Config], per_task: int = CONFIGS_PER_TASK) -> DataFrame:
+    """The ledger of every configuration, by workload and system: config's fields, storage_type, component, units (counts for containers).
 
-    blocks is copied once for each configuration; a group is one system's versions under one of them.
+    A group is one system's versions and runs per_task configurations; it must fit a worker. Configurations go with the code.
     """
-    spark = blocks.sparkSession
-    rows = spark.createDataFrame([(i, *asdict(c).values()) for i, c in enumerate(configs)], "config_no int, " + LEDGER.split(", system_id")[0])
-    names = list(asdict(configs[0]))
+    chunks = [configs[i : i + per_task] for i in range(0, len(configs), per_task)]
+    fields = [x.split()[0] for x in LEDGER.split(", ")]
 
     def one(pdf: pd.DataFrame) -> pd.DataFrame:
-        cfg = Config(**{n: type(getattr(Config(), n))(pdf[n].iloc[0]) for n in names})
-        system = System(pdf, cfg)
-        system.run()
-        out = pd.DataFrame(system.ledger(), columns=["storage_type", "component", "units"])
-        out["units"] = [Decimal(u) for u in out["units"]]
-        return out.assign(**asdict(cfg), system_id=pdf["system_id"].iloc[0])[[x.split()[0] for x in LEDGER.split(", ")]]
-
-    return blocks.crossJoin(F.broadcast(rows)).groupBy("config_no", "system_id").applyInPandas(one, LEDGER)
+        parts = []
+        for cfg in chunks[int(pdf["chunk"].iloc[0])]:
+            system = System(pdf, cfg)
+            system.run()
+            out = pd.DataFrame(system.ledger(), columns=["storage_type", "component", "units"])
+            out["units"] = [Decimal(u) for u in out["units"]]
+            parts.append(out.assign(**asdict(cfg), workload=pdf["workload"].iloc[0], system_id=pdf["system_id"].iloc[0])[fields])
+        return pd.concat(parts)
+
+    dealt = blocks.withColumn("chunk", F.explode(F.array(*(F.lit(i) for i in range(len(chunks))))))
+    return dealt.groupBy("chunk", "workload", "system_id").applyInPandas(one, LEDGER)
 
 
 def totals(ledger: DataFrame, *axes: str) -> DataFrame:

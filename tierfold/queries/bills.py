@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import time
+import uuid
+
 from pyspark.sql import functions as F
 
 from tierfold.functions.chunking import hexed
@@ -9,10 +12,14 @@ from tierfold.operators import baselines as B
 from tierfold.operators import measures as M
 from tierfold.operators.dedup import collapse
 from tierfold.plans.dedup_run import plan_dedup
+from tierfold.plans.lifecycle import dedup_run
 from tierfold.pricing import BOOKS, UNITS_PER_USD, dollars, price_book, sql_values
 from tierfold.queries.registry import query
 from tierfold.sources import fixtures as X
 from tierfold.sources.fixtures import DOC_CAPACITY, with_ctes
+from tierfold.sources.scratch import scratch
+from tierfold.sources.store import MetaStore
+from tierfold.streaming.arrivals import inline_dedup, run_to_memory
 
 USD = f"{float(UNITS_PER_USD)!r}"
 A = BOOKS["A"]
@@ -67,23 +74,6 @@ def _(spark, sf):
     return both.select(left.alias("n_bytes"), dollars(left * 30 * A["hot"].byte_day).alias("usd_month"))
 
 
-@query("metadata_sizes", with_ctes("raw", "SELECT count(DISTINCT fp) * 72 AS index_bytes, count(*) * 40 AS recipe_bytes FROM raw"))
-def _(spark, sf):
-    return M.dedup_ratio(X.doc_recipes(spark, sf)).select((F.col("unique_blocks") * 72).alias("index_bytes"), (F.col("blocks") * 40).alias("recipe_bytes"))
-
-
-@query("metadata_requests", f"SELECT kind, n, round(n * CAST(unit AS DOUBLE) / {USD}, 6) AS usd FROM (VALUES ('get', 250000, {A['hot'].get}), ('put', 20000, {A['hot'].put})) t(kind, n, unit)")
-def _(spark, sf):
-    """Published requests of a run, priced."""
-    rows = spark.createDataFrame([("get", 250_000, A["hot"].get), ("put", 20_000, A["hot"].put)], "kind string, n int, unit bigint")
-    return rows.select("kind", "n", F.round(F.col("n") * F.col("unit").cast("double") / F.lit(float(UNITS_PER_USD)), 6).alias("usd"))
-
-
-@query("compute_share", with_ctes("raw", "SELECT system_id, round(CAST(0.001 AS DOUBLE) / (sum(n_bytes) * 1.0), 12) AS share FROM raw GROUP BY 1").replace("(sum(n_bytes) * 1.0)", "CAST(sum(n_bytes) AS DOUBLE)"))
-def _(spark, sf):
-    return X.doc_recipes(spark, sf).groupBy("system_id").agg(F.round(F.lit(0.001) / F.sum("n_bytes").cast("double"), 12).alias("share"))
-
-
 @query("price_book_ratios", f"SELECT h.provider, round(CAST(h.byte_day AS DOUBLE) / c.byte_day, 6) AS storage, CAST(c.put // h.put AS BIGINT) AS put, CAST(c.get // h.get AS BIGINT) AS get, CAST(CAST(c.retrieval AS BIGINT) * 1000000000 // c.get AS BIGINT) AS gets_per_gb FROM (SELECT * FROM {sql_values(None, ('hot',))}) h JOIN (SELECT * FROM {sql_values(None, ('cold',))}) c USING (provider)")
 def _(spark, sf):
     hot, cold = price_book(spark, types=("hot",)).alias("h"), price_book(spark, types=("cold",)).alias("c")
@@ -91,30 +81,6 @@ def _(spark, sf):
     return both.select("provider", F.round(F.expr("cast(h.byte_day as double) / c.byte_day"), 6).alias("storage"), F.expr("c.put div h.put").alias("put"), F.expr("c.get div h.get").alias("get"), F.expr("c.retrieval * 1000000000 div c.get").alias("gets_per_gb"))
 
 
-LEDGER = "SELECT r_name AS mode, n_name AS storage_type, c_mktsegment AS component, CAST(round(c_acctbal * 100) AS BIGINT) AS units FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
-
-
-def ledger(spark, sf):
-    """Customers' balances as a stand-in for a bill with modes, types and components."""
-    c = X.table(spark, sf, "customer").join(F.broadcast(X.table(spark, sf, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).join(F.broadcast(X.table(spark, sf, "region")), F.col("n_regionkey") == F.col("r_regionkey"))
-    return c.select(F.col("r_name").alias("mode"), F.col("n_name").alias("storage_type"), F.col("c_mktsegment").alias("component"), F.round(F.col("c_acctbal") * 100).cast("bigint").alias("units"))
-
-
-@query("tco_total", f"SELECT mode, CAST(sum(units) AS HUGEINT) AS units FROM ({LEDGER}) GROUP BY 1")
-def _(spark, sf):
-    return M.tco(ledger(spark, sf), "mode")
-
-
-@query("tco_breakdown", f"SELECT mode, storage_type, component, CAST(sum(units) AS HUGEINT) AS units FROM ({LEDGER}) GROUP BY ROLLUP (mode, storage_type, component)")
-def _(spark, sf):
-    return M.tco_breakdown(ledger(spark, sf), "mode", "storage_type", "component")
-
-
-@query("sweep_normalised", f"SELECT mode, component, round(CAST(units AS DOUBLE) / min(CAST(units AS DOUBLE)) OVER (PARTITION BY mode), 6) AS normalised FROM (SELECT mode, component, sum(units) AS units FROM ({LEDGER}) GROUP BY 1, 2)")
-def _(spark, sf):
-    return M.normalise(M.tco(ledger(spark, sf), "mode", "component"), ["mode"]).select("mode", "component", "normalised")
-
-
 def _hints_bill(spark, sf, **how):
     from tierfold.queries.places import choice, costs
 
@@ -140,15 +106,56 @@ def _(spark, sf):
     return plan.new.groupBy("system_id").agg(M.upload_days(F.sum("n_bytes").cast("double"), 1_000_000).alias("days"))
 
 
-@query("backup_restore_ratio", "SELECT file_set, backups, round(backups / (alive * rate), 6) AS ratio FROM (SELECT p_size % 4 AS file_set, count(*) AS backups, CAST(sum(p_size) AS DOUBLE) AS alive, CASE p_size % 4 WHEN 0 THEN CAST(1 AS DOUBLE) / 30 WHEN 1 THEN CAST(1 AS DOUBLE) / 365 WHEN 2 THEN CAST(0.01 AS DOUBLE) / 365 ELSE CAST(0.001 AS DOUBLE) / 365 END AS rate FROM part GROUP BY ALL)")
+@query("inline_dedup_equals_batch", with_ctes("raw", "SELECT fp, true AS in_batch, true AS in_stream FROM raw GROUP BY 1"))
+def _(spark, sf):
+    """Blocks that a batch run and a stream of the same recipes find: the same."""
+    source = scratch(spark, "recipes")
+    rows = X.doc_recipes(spark, sf).select("fp", "file_id", "reg_seq", "block_no", "system_id", "n_bytes")
+    rows.write.parquet(source)
+    batch = collapse(spark.read.parquet(source)).select("fp", F.lit(True).alias("in_batch"))
+    stream = run_to_memory(inline_dedup(spark.readStream.schema(rows.schema).parquet(source).select("fp")), f"inline_{uuid.uuid4().hex}").withColumn("in_stream", F.lit(True))
+    both = batch.join(stream, "fp", "full")
+    return both.select(hexed("fp").alias("fp"), F.coalesce("in_batch", F.lit(False)).alias("in_batch"), F.coalesce("in_stream", F.lit(False)).alias("in_stream"))
+
+
+def run_in_store(spark, sf):
+    """(store, hours): a dedup run of the documents in a new store, and how long it took."""
+    store, began = MetaStore(spark, scratch(spark, "store")), time.time()
+    dedup_run(store, X.doc_manifest(spark, sf), X.doc_recipes(spark, sf), "2000-06-30", DOC_CAPACITY, prices={t: A[t] for t in ("cold", "hot")})
+    return store, (time.time() - began) / 3600
+
+
+@query("metadata_sizes")
 def _(spark, sf):
-    from tierfold.plans.simulate import SET_RATES
+    """Files and bytes of each dataset that a run of the documents publishes, as they are stored."""
+    store, _ = run_in_store(spark, sf)
+    rows = [(name, files, size, store.read(name).count()) for name, (files, size) in sorted(store.sizes().items())]
+    return spark.createDataFrame(rows, "dataset string, files bigint, n_bytes bigint, n_rows bigint")
+
+
+@query("metadata_requests")
+def _(spark, sf):
+    """Requests for metadata of a second run that adds nothing but recipes: files that it reads and writes, priced."""
+    store, _ = run_in_store(spark, sf)
+    before = store.sizes()
+    more = X.doc_manifest(spark, sf).withColumn("file_id", F.concat("file_id", F.lit("+"))), X.doc_recipes(spark, sf).withColumn("file_id", F.concat("file_id", F.lit("+")))
+    dedup_run(store, *more, "2000-07-01", DOC_CAPACITY, prices={t: A[t] for t in ("cold", "hot")})
+    after = store.sizes()
+    read = sum(before[n][0] for n in ("addresses", "hints", "files")) + sum(after[n][0] for n in ("admitted", "blocks", "known", "upload"))
+    wrote = sum(files for n, (files, _) in after.items()) - sum(files for n, (files, _) in before.items() if n in ("addresses", "hints", "files", "resolved"))
+    rows = [("get", read, read * A["hot"].get), ("put", wrote, wrote * A["hot"].put)]
+    return spark.createDataFrame(rows, "kind string, n bigint, units bigint").select("kind", "n", dollars("units").alias("usd"))
+
 
-    files = X.table(spark, sf, "part").groupBy((F.col("p_size") % 4).alias("file_set")).agg(F.count(F.lit(1)).alias("backups"), F.sum("p_size").cast("double").alias("alive"))
-    rate = F.element_at(F.array(*(F.lit(r) for r in SET_RATES)), F.col("file_set") + 1)
-    return files.select("file_set", "backups", F.round(F.col("backups") / (F.col("alive") * rate), 6).alias("ratio"))
+# Fixed value: published price of a server for an hour.
+SERVER_HOUR = 0.2
 
 
-@query("inline_dedup_equals_batch", with_ctes("raw", "SELECT fp FROM raw GROUP BY 1"))
+@query("compute_share")
 def _(spark, sf):
-    return collapse(X.doc_recipes(spark, sf)).select(hexed("fp").alias("fp"))
+    """Price of the servers for a run (one hour's price by its time), and its share of what the run's duplicates save in a month."""
+    store, hours = run_in_store(spark, sf)
+    sums = store.read("resolved").agg(F.sum("n_bytes")).first()[0], store.read("addresses").agg(F.sum("n_bytes")).first()[0]
+    saved = (sums[0] - sums[1]) * 30 * A["hot"].byte_day / UNITS_PER_USD
+    usd = hours * SERVER_HOUR
+    return spark.createDataFrame([(hours, usd, saved, usd / saved if saved else None)], "hours double, compute_usd double, saved_usd_month double, share double")
