@@ -3,8 +3,6 @@
 from __future__ import annotations
 
 import re
-import tempfile
-import uuid
 
 from pyspark.sql import Window
 from pyspark.sql import functions as F
@@ -16,6 +14,8 @@ from tierfold.pricing import BOOKS, price_book, sql_values
 from tierfold.queries.registry import query
 from tierfold.sources import fixtures as X
 from tierfold.sources.fixtures import with_ctes
+from tierfold.sources.scratch import scratch
+from tierfold.sources.store import MetaStore
 from tierfold.sql import register_sql
 
 
@@ -61,7 +61,6 @@ same("fn_math", "SELECT p_partkey, p_size DIV 7 AS d, pmod(p_size, 7) AS m, grea
 same("fn_array", "SELECT vec_id, size(filter(embedding, x -> x > 0)) AS positive, exists(embedding, x -> x > 2) AS large, size(slice(embedding, 1, 16)) AS cut FROM {embeddings}", "SELECT vec_id, len(list_filter(embedding, lambda x: x > 0)) AS positive, len(list_filter(embedding, lambda x: x > 2)) > 0 AS large, len(embedding[1:16]) AS cut FROM {embeddings}")
 same("fn_json", "SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k, from_json(props, 'k int').k + 1 AS k1 FROM {events}", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k, CAST(json_extract(props, '$.k') AS INTEGER) + 1 AS k1 FROM {events}")
 same("fn_cond", "SELECT doc_id, CASE WHEN quality = 1 THEN 'good' ELSE 'bad' END AS q, coalesce(nullif(toxic, 0), -1) AS t, round(try_divide(1.0D, toxic), 3) AS d FROM {labels}", "SELECT doc_id, CASE WHEN quality = 1 THEN 'good' ELSE 'bad' END AS q, coalesce(nullif(toxic, 0), -1) AS t, round(CAST(1 AS DOUBLE) / nullif(toxic, 0), 3) AS d FROM {labels}")
-same("stream_interval_join", "SELECT p.event_id AS plan_id, a.event_id AS ack_id FROM {events} p JOIN {events} a ON p.user_id = a.user_id AND p.event_type = 'click' AND a.event_type = 'purchase' AND a.ts >= p.ts AND a.ts < p.ts + INTERVAL '1' DAY", "SELECT p.event_id AS plan_id, a.event_id AS ack_id FROM {events} p JOIN {events} a ON p.user_id = a.user_id AND p.event_type = 'click' AND a.event_type = 'purchase' AND a.ts >= p.ts AND a.ts < p.ts + INTERVAL 1 DAY")
 
 
 @query("fn_map", "SELECT provider, max(byte_day) FILTER (storage_type = 'hot') AS hot, max(byte_day) FILTER (storage_type = 'cold') AS cold, count(*) AS types FROM " + sql_values() + " GROUP BY 1")
@@ -162,12 +161,6 @@ def _(spark, sf):
     return R.fp_sample(X.doc_recipes(spark, sf), 16).select(hexed("fp").alias("fp")).distinct()
 
 
-def scratch(spark) -> str:
-    """A new folder that all executors share."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
-    return f"{base.rstrip('/')}/surface-{uuid.uuid4().hex}"
-
-
 @query("scan_pruned", with_ctes("raw", "SELECT count(*) AS blocks FROM (SELECT DISTINCT fp FROM raw) WHERE CAST(('0x' || substr(fp, 1, 4)) AS INTEGER) % 16 = 3"))
 def _(spark, sf):
     path = scratch(spark)
@@ -190,11 +183,98 @@ for _kind in ("json", "csv", "orc"):
     _roundtrip(_kind)
 
 
+@query("sink_roundtrip_text", with_ctes("packed", "SELECT system_id || '|' || ordinal AS value FROM packed GROUP BY system_id, ordinal"))
+def _(spark, sf):
+    """Container names as lines of text."""
+    from tierfold.queries.chunks import packed
+
+    path = scratch(spark)
+    packed(spark, sf).select(F.concat_ws("|", "system_id", F.col("ordinal").cast("string")).alias("value")).distinct().write.text(path)
+    return spark.read.text(path)
+
+
+@query("scan_binary_files", with_ctes("packed", "SELECT sha256(system_id || '|' || shard || '|' || ordinal) AS container_id, CAST(sum(n_bytes) AS BIGINT) AS n_bytes FROM packed GROUP BY system_id, shard, ordinal"))
+def _(spark, sf):
+    """Container objects as Spark lists them: names and lengths."""
+    from tierfold.operators.containers import container_id
+    from tierfold.queries.chunks import packed
+    from tierfold.queries.stores import payloads
+    from tierfold.sources.blocks import write_containers
+
+    path = scratch(spark)
+    placed = packed(spark, sf).withColumn("container_id", container_id(F.col("system_id"), "shard", F.col("ordinal").cast("string")))
+    write_containers(placed, payloads(spark, sf), path)
+    found = spark.read.format("binaryFile").option("pathGlobFilter", "*.container").load(path)
+    return found.select(F.regexp_extract("path", r"([0-9a-f]+)\.container$", 1).alias("container_id"), F.col("length").alias("n_bytes"))
+
+
+@query("sink_touched_buckets", with_ctes("raw", "SELECT CAST(('0x' || substr(fp, 1, 4)) AS INTEGER) % 16 AS fp_bucket, count(*) AS blocks, CAST(('0x' || substr(fp, 1, 4)) AS INTEGER) % 16 < 3 AS again FROM (SELECT DISTINCT fp FROM raw) GROUP BY ALL"))
+def _(spark, sf):
+    """An index by bucket of which three buckets are written anew; the others stay as they are."""
+    path = scratch(spark)
+    rows = X.doc_recipes(spark, sf).select("fp").distinct().withColumn("fp_bucket", bucket_of("fp", 16))
+    put = lambda df, again: df.withColumn("again", F.lit(again)).repartition("fp_bucket").write.partitionBy("fp_bucket").mode("overwrite").option("partitionOverwriteMode", "dynamic").parquet(path)
+    put(rows, False)
+    put(rows.where("fp_bucket < 3"), True)
+    return spark.read.parquet(path).groupBy("fp_bucket", "again").agg(F.count(F.lit(1)).alias("blocks"))
+
+
 @query("scan_bucketed", with_ctes("raw", "SELECT count(DISTINCT fp) AS blocks FROM raw"))
 def _(spark, sf):
-    name = f"bucketed_{uuid.uuid4().hex}"
-    X.doc_recipes(spark, sf).select(hexed("fp").alias("fp")).distinct().write.bucketBy(8, "fp").sortBy("fp").saveAsTable(name)
-    return spark.table(name).groupBy("fp").count().agg(F.count(F.lit(1)).alias("blocks"))
+    """Counting by the bucket column of a bucketed table moves nothing (a test looks at the plan)."""
+    store = MetaStore(spark, scratch(spark, "store"))
+    version = store.begin()
+    store.write(version, "index", X.doc_recipes(spark, sf).select("fp").distinct(), "fp", 8)
+    return store.read("index", version).groupBy("fp").count().agg(F.count(F.lit(1)).alias("blocks"))
+
+
+@query("op_rank_share", "SELECT o_orderkey, round(percent_rank() OVER w, 9) AS percent_rank, round(cume_dist() OVER w, 9) AS cume_dist FROM orders JOIN customer ON o_custkey = c_custkey WINDOW w AS (PARTITION BY c_nationkey ORDER BY o_totalprice)")
+def _(spark, sf):
+    w = Window.partitionBy("c_nationkey").orderBy("o_totalprice")
+    both = X.table(spark, sf, "orders").join(X.table(spark, sf, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+    return both.select("o_orderkey", F.round(F.percent_rank().over(w), 9).alias("percent_rank"), F.round(F.cume_dist().over(w), 9).alias("cume_dist"))
+
+
+@query("op_multiset", with_ctes("raw", "SELECT 'both' AS side, fp FROM (SELECT fp FROM raw WHERE reg_seq % 2 = 0 INTERSECT ALL SELECT fp FROM raw WHERE reg_seq % 2 = 1) UNION ALL SELECT 'left', fp FROM (SELECT fp FROM raw WHERE reg_seq % 2 = 0 EXCEPT ALL SELECT fp FROM raw WHERE reg_seq % 2 = 1)"))
+def _(spark, sf):
+    """Entries of even files that odd ones match, one for one, and those that are left."""
+    rows = X.doc_recipes(spark, sf)
+    even, odd = (rows.where(F.col("reg_seq") % 2 == k).select(hexed("fp").alias("fp")) for k in (0, 1))
+    return even.intersectAll(odd).select(F.lit("both").alias("side"), "fp").union(even.exceptAll(odd).select(F.lit("left"), "fp"))
+
+
+@query("op_sample_by")
+def _(spark, sf):
+    """A tenth of one source's entries and half of another's; sizes are tested against their shares."""
+    return X.doc_recipes(spark, sf).sampleBy("system_id", {"src0": 0.1, "src1": 0.5}, 7).groupBy("system_id").agg(F.count(F.lit(1)).alias("entries"))
+
+
+@query("fn_parse_url", "SELECT page_id, regexp_extract(url, '://([^/?#]*)', 1) AS host, nullif(regexp_extract(url, '[?]([^#]*)', 1), '') AS query FROM pages")
+def _(spark, sf):
+    return X.table(spark, sf, "pages").select("page_id", F.parse_url("url", F.lit("HOST")).alias("host"), F.parse_url("url", F.lit("QUERY")).alias("query"))
+
+
+@query("fn_zip", "SELECT vec_id, CAST(list_sum(list_transform(list_zip(embedding[1:4], embedding[5:8]), lambda p: CAST(floor(CAST(p[1] AS DOUBLE) * 1000) * floor(CAST(p[2] AS DOUBLE) * 1000) AS BIGINT))) AS BIGINT) AS dot, len(list_zip(embedding[1:4], [1, 2, 3, 4])) AS pairs FROM embeddings")
+def _(spark, sf):
+    """zip_with and arrays_zip over slices of a vector, in thousandths."""
+    a, b = F.slice("embedding", 1, 4), F.slice("embedding", 5, 4)
+    whole = lambda x: F.floor(x.cast("double") * 1000)
+    dot = F.aggregate(F.zip_with(a, b, lambda x, y: (whole(x) * whole(y)).cast("bigint")), F.lit(0).cast("bigint"), lambda s, x: s + x)
+    return X.table(spark, sf, "embeddings").select("vec_id", dot.alias("dot"), F.size(F.arrays_zip(a, F.array(*map(F.lit, range(1, 5))))).cast("bigint").alias("pairs"))
+
+
+@query("fn_transform_values", "SELECT doc_id, quality * 10 AS quality, toxic * 10 AS toxic FROM labels")
+def _(spark, sf):
+    hints = F.transform_values(F.create_map(F.lit("quality"), F.col("quality"), F.lit("toxic"), F.col("toxic")), lambda k, v: v * 10)
+    return X.table(spark, sf, "labels").select("doc_id", hints.alias("m")).select("doc_id", F.col("m.quality").alias("quality"), F.col("m.toxic").alias("toxic"))
+
+
+@query("fn_schema_of_json", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM events")
+def _(spark, sf):
+    """Events' properties by the schema that an example shows."""
+    rows = X.table(spark, sf, "events")
+    shape = spark.range(1).select(F.schema_of_json(F.lit(rows.select("props").first()[0]))).first()[0]
+    return rows.select("event_id", F.from_json("props", shape)["k"].alias("k"))
 
 
 @query("gen_range", "SELECT range % 64 AS bucket, count(*) AS blocks FROM range(10000) GROUP BY 1")

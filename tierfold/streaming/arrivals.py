@@ -8,19 +8,37 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
+from pyspark.sql.types import LongType, StructField, StructType
 
 
-def stage_recipes(stream: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
-    """Append parts to a staging folder, once for each micro-batch however often it is repeated; a batch run admits complete files."""
+def stage_recipes(stream: DataFrame, path: str, checkpoint: str, ts: str | None = None, delay_seconds: int = 0, late_path: str | None = None) -> StreamingQuery:
+    """Append parts to a staging folder, once for each micro-batch however often it is repeated; a batch run admits complete files.
+
+    With ts, parts that are more than delay_seconds older than the newest of earlier batches go to late_path instead, which
+    the next run takes up: they are not lost. How far time has come is read from what earlier batches staged, so that a
+    restarted query splits a repeated batch as before.
+    """
 
     def put(batch: DataFrame, batch_id: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        if ts is None:
+            batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+            return
+        spark = batch.sparkSession
+        seen = staged(spark, path, batch.schema, batch_id).agg(F.max(ts)).first()[0] if batch_id else None
+        split = (batch, batch.limit(0)) if seen is None else split_late(batch, ts, F.lit(seen) - F.make_dt_interval(secs=F.lit(delay_seconds)))
+        for part, where in zip(split, (path, late_path), strict=True):
+            part.write.mode("overwrite").parquet(f"{where}/batch={batch_id}")
 
     return stream.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def staged(spark: SparkSession, path: str) -> DataFrame:
-    return spark.read.option("basePath", path).parquet(f"{path}/batch=*").drop("batch")
+def staged(spark: SparkSession, path: str, schema: StructType | None = None, before: int | None = None) -> DataFrame:
+    """What is staged; with before, by earlier batches than that."""
+    reader = spark.read.option("basePath", path)
+    if schema is not None:
+        reader = reader.schema(StructType([*schema.fields, StructField("batch", LongType())]))
+    rows = reader.parquet(f"{path}/batch=*")
+    return (rows if before is None else rows.where(F.col("batch") < before)).drop("batch")
 
 
 def inline_dedup(stream: DataFrame) -> DataFrame:
@@ -40,10 +58,10 @@ def split_late(stream_batch: DataFrame, ts: str, watermark) -> tuple[DataFrame,
 
 
 class PartCounter(StatefulProcessor):
-    """Counts a file's parts and says when all have arrived; with give_up, what stays incomplete for a day is given up."""
+    """Counts a file's parts and says when all have arrived; with give_up, what stays incomplete for after_ms is given up."""
 
-    def __init__(self, give_up: bool):
-        self.give_up = give_up
+    def __init__(self, give_up: bool, after_ms: int):
+        self.give_up, self.after_ms = give_up, after_ms
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
@@ -60,7 +78,7 @@ class PartCounter(StatefulProcessor):
         else:
             self.state.update((n, declared))
             if self.give_up:
-                self.handle.registerTimer(timerValues.getCurrentProcessingTimeInMs() + 86_400_000)
+                self.handle.registerTimer(timerValues.getCurrentProcessingTimeInMs() + self.after_ms)
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:  # noqa: N802, N803
         n = self.state.get()[0] if self.state.exists() else 0
@@ -71,13 +89,24 @@ class PartCounter(StatefulProcessor):
         pass
 
 
-def complete_files(stream: DataFrame, give_up: bool = True) -> DataFrame:
+def complete_files(stream: DataFrame, give_up: bool = True, after_ms: int = 86_400_000) -> DataFrame:
     """(file_id, parts, complete) when a file's parts (file_id, declared) have all arrived. Needs the RocksDB state store.
+    With give_up a file that is not complete after_ms after a part is given up: complete is false.
 
     A query with timers of processing time (give_up) does not end by itself with the trigger availableNow.
     """
     mode = "processingTime" if give_up else "none"
-    return stream.groupBy("file_id").transformWithStateInPandas(PartCounter(give_up), outputStructType="file_id string, parts bigint, complete boolean", outputMode="update", timeMode=mode)
+    return stream.groupBy("file_id").transformWithStateInPandas(PartCounter(give_up, after_ms), outputStructType="file_id string, parts bigint, complete boolean", outputMode="update", timeMode=mode)
+
+
+def restores_after_arrivals(restores: DataFrame, arrivals: DataFrame, within: str, late: str = "1 hour") -> DataFrame:
+    """(restore_id, arrival_id): restores with their user's arrivals at most so long before. Both: ts, user_id, event_id.
+    State holds what may still meet: both sides have watermarks (rows come at most `late` after newer ones, else they are
+    left out) and the join bounds their times."""
+    v = restores.withWatermark("ts", late).select(F.col("ts").alias("v_ts"), F.col("user_id").alias("v_user"), F.col("event_id").alias("restore_id"))
+    c = arrivals.withWatermark("ts", late).select(F.col("ts").alias("c_ts"), F.col("user_id").alias("c_user"), F.col("event_id").alias("arrival_id"))
+    near = (F.col("c_ts") <= F.col("v_ts")) & (F.col("c_ts") >= F.col("v_ts") - F.expr(f"interval {within}"))
+    return v.join(c, (F.col("v_user") == F.col("c_user")) & near).select("restore_id", "arrival_id")
 
 
 def restore_counts(events: DataFrame, ts: str, key: str, size: str, slide: str | None = None) -> DataFrame:
