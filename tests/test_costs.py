@@ -116,10 +116,69 @@ def test_simulator_against_one_block_at_a_time(versions):
     assert total == pytest.approx(want / UNITS_PER_USD, rel=1e-9)
 
 
+@pytest.mark.parametrize("strategy", ["live_below_50", "live_below_99", "payback_30", "expiry_aware"])
+def test_strategies_against_objects(versions, strategy):
+    """Cold storage without reads: containers as objects that hold blocks, decided one by one."""
+    few = versions[versions["file_id"].isin(sorted(versions["file_id"].unique())[:3])]
+    total, sim = usd(few, strategy=strategy, mode="cold", policy="policy_full", capacity=16 * S.MB)
+    keep, cap = S.keep_days("policy_full"), 16 * S.MB
+    rows = few.sort_values(["file_id", "block_no", "first"], kind="stable").to_dict("records")
+    expiry = lambda r, t: max((d + keep[d] for d in range(r["first"], min(r["last"], t + 1)) if keep[d]), default=-1)
+    boxes, seen, bill, fates = [], set(), 0.0, {"rewritten": 0, "deleted": 0}
+
+    def pack(ids, t):
+        start, made = 0, {}
+        for i in ids:
+            made.setdefault(start // cap, []).append(i)
+            start += rows[i]["n_bytes"]
+        for ids_in in made.values():
+            boxes.append({"blocks": set(ids_in), "used": sum(rows[i]["n_bytes"] for i in ids_in), "t": t})
+        return sum(max(1, -(-sum(rows[i]["n_bytes"] for i in x) // cap)) for x in made.values()) * COLD.put
+
+    for t in range(S.DAYS):
+        if t and t % 30 == 0:
+            moving = []
+            for b in list(boxes):
+                stay = {i: max(expiry(rows[i], t), t + 1) for i in b["blocks"] if expiry(rows[i], t) > t or rows[i]["last"] > t}
+                b["blocks"] = set(stay)
+                live = sum(rows[i]["n_bytes"] for i in stay)
+                dead, fee = b["used"] - live, b["used"] * max(COLD.min_days - (t - b["t"]), 0) * COLD.byte_day
+                gets = max(1, -(-b["used"] // cap))
+                cost = gets * COLD.get + live * COLD.retrieval + live * COLD.put / cap + fee
+                days = -(-max(max(stay.values(), default=t) - t, 0) // 30) * 30 if strategy == "expiry_aware" else 30
+                again = live * 100 < int(strategy[-2:]) * cap and dead > 0 if strategy.startswith("live_below") else cost < dead * COLD.byte_day * days
+                if not stay or again:
+                    boxes.remove(b)
+                    bill += b["used"] * (t - b["t"]) * COLD.byte_day + fee
+                    fates["deleted" if not stay else "rewritten"] += 1
+                    if stay:
+                        bill += gets * COLD.get + live * COLD.retrieval
+                        moving += stay
+            bill += pack(sorted(moving), t)
+        if t % 7 == 0:
+            due = [i for i, r in enumerate(rows) if i not in seen and r["first"] <= t and expiry(r, t) > t]
+            seen.update(due)
+            bill += pack(due, t)
+    bill += sum(b["used"] * (S.DAYS - b["t"]) * COLD.byte_day for b in boxes)
+    assert total == pytest.approx(bill / UNITS_PER_USD, rel=1e-9)
+    assert {k: sim.fates[k] for k in fates} == fates and (strategy != "live_below_50" or fates["rewritten"] > 3)
+
+
 def test_gc_strategies_without_reads(versions):
     for mode in ("hot", "cold", "tiered"):
         cost = {s: usd(versions, strategy=s, mode=mode)[0] for s in S.STRATEGIES}
         assert cost["expiry_aware"] <= min(cost.values()) * 1.01
+
+
+def test_expiry_aware_is_never_dearer_than_empty_only(versions):
+    for mode in ("hot", "cold", "tiered"):
+        for every in (7, 90):
+            for policy in ("policy_full", "policy_short"):
+                cost = {s: usd(versions, strategy=s, mode=mode, gc_every=every, policy=policy)[0] for s in ("empty_only", "expiry_aware")}
+                assert cost["expiry_aware"] <= cost["empty_only"] * 1.0001
+
+
+def test_hot_and_live_below(versions):
     hot = {s: usd(versions, strategy=s, mode="hot")[0] for s in ("expiry_aware", "live_below_99")}
     assert hot["expiry_aware"] == pytest.approx(hot["live_below_99"], rel=0.01)
 
@@ -142,9 +201,50 @@ def test_tiering_follows_reads(versions):
     assert cost["tiered", 0.1] < min(cost["hot", 0.1], cost["cold", 0.1])
 
 
+def test_tiering_is_never_dearer_than_both_single_types(versions):
+    for scale in (0.001, 0.01, 0.1, 0.3, 1.0, 10.0):
+        cost = {m: usd(versions, mode=m, read_scale=scale)[0] for m in ("hot", "cold", "tiered")}
+        assert cost["tiered"] <= min(cost["hot"], cost["cold"]) * 1.001
+
+
+def test_promotion_pays(versions):
+    for scale in (0.3, 1.0):
+        (with_copies, s), (without, _) = (usd(versions, read_scale=scale, promote=p) for p in (True, False))
+        assert s.fates["promoted"] > 0 and with_copies < without and (s.second < 0).sum() > 0
+
+
+def test_wrong_estimates_cost(versions):
+    right = {x: usd(versions, read_scale=x)[0] for x in (0.01, 0.1, 1.0)}
+    for x, cost in right.items():
+        for error in (0.1, 10.0):
+            assert usd(versions, read_scale=x, rate_error=error)[0] >= cost * 0.99
+    assert usd(versions, read_scale=0.1, rate_error=0.1)[0] > right[0.1] * 1.2 and usd(versions, read_scale=0.01, rate_error=10.0)[0] > right[0.01] * 1.1
+    # No correction for expected references is dearer, if little: weekly runs see most references at once.
+    for policy in ("policy_full", "policy_long"):
+        one, five = (usd(versions, read_scale=1.0, expected_refs=r, policy=policy)[0] for r in (1, 5))
+        assert five < one
+
+
+def test_sampled_reads(versions):
+    for mode in ("hot", "tiered"):
+        drawn, mean = (usd(versions, mode=mode, read_scale=1.0, reads=r)[0] for r in ("sampled", "expected"))
+        assert drawn != mean and drawn == pytest.approx(mean, rel=0.1)
+    assert usd(versions, read_scale=1.0, reads="sampled")[0] == usd(versions, read_scale=1.0, reads="sampled")[0]
+
+
+def test_traces_in_the_simulator(spark, sf):
+    traces = S.trace_versions(spark, sf).toPandas()
+    user = traces[traces["system_id"] == traces["system_id"].value_counts().index[0]]
+    for scale in (1e-4, 1e-2, 1.0):
+        cost = {m: usd(user, mode=m, read_scale=scale, policy=S.TRACE_POLICY)[0] for m in ("hot", "cold", "tiered")}
+        assert 0 < cost["tiered"] <= min(cost["hot"], cost["cold"]) * 1.02
+    few, many = (usd(user, mode="cold", read_scale=x, policy=S.TRACE_POLICY)[0] / usd(user, mode="hot", read_scale=x, policy=S.TRACE_POLICY)[0] for x in (1e-4, 1.0))
+    assert few < 1 < many
+
+
 def test_grid_equals_single_runs(spark, sf, versions):
     configs = S.grid(S.Config(), mode=["hot", "tiered"])
-    got = {r["mode"]: int(r["units"]) for r in S.totals(S.simulate_grid(S.versions(spark, sf, systems=1), configs), "mode").collect()}
+    got = {r["mode"]: int(r["units"]) for r in S.totals(S.simulate_grid(S.versions(spark, sf, systems=1), configs, 1), "mode").collect()}
     for c in configs:
         one = sum(u for _, k, u in usd(versions, mode=c.mode)[1].ledger() if k in S.COMPONENTS)
         assert got[c.mode] == one

@@ -41,3 +41,21 @@ def test_complete_files(spark, tmp_path):
 def test_session_windows(spark):
     rows = spark.createDataFrame([("u", "2024-01-01 00:00:00"), ("u", "2024-01-01 01:00:00"), ("u", "2024-01-02 00:00:00")], "user_id string, ts string").withColumn("ts", F.col("ts").cast("timestamp"))
     assert sorted(r.restores for r in A.restore_sessions(rows, "ts", "user_id", "6 hours").collect()) == [1, 2]
+
+
+def test_incomplete_files_are_given_up(spark, tmp_path):
+    """The timer fires: a file that lacks a part is reported as given up, and its state is gone."""
+    import time
+
+    rows = spark.createDataFrame([("a", 2), ("b", 3), ("a", 2)], "file_id string, declared bigint")
+    rows.write.parquet(str(tmp_path / "in"))
+    out = A.complete_files(spark.readStream.schema(rows.schema).parquet(str(tmp_path / "in")), True, 300)
+    name = f"m{uuid.uuid4().hex}"
+    q = out.writeStream.format("memory").queryName(name).outputMode("update").trigger(processingTime="1 second").start()
+    try:
+        until = time.time() + 120
+        while time.time() < until and not spark.table(name).where("NOT complete").count():
+            time.sleep(1)
+    finally:
+        q.stop()
+    assert {(r.file_id, r.parts, r.complete) for r in spark.table(name).collect()} == {("a", 2, True), ("b", 1, False)}

@@ -35,9 +35,9 @@ COMPONENTS = ("storage", "put", "get", "retrieval", "egress", "early_delete")
 @dataclass(frozen=True)
 class Config:
     """One way to run the store. read_scale 0 means that nothing is read; reads are expected values, or drawn each day for each
-    backup (sampled). With promote a dedup run adds second, hot copies where that pays. rate says how a block's estimate comes from its
-    references: their largest (backups of a file last for very different times, so that a sum would count the short-lived
-    ones to the end of the longest) or their sum."""
+    backup (sampled). With promote a dedup run adds second, hot copies where that pays. rate says how a
+    block's estimate comes from its references: each counts until it expires itself (each), all until the last one does (sum),
+    or only one does (max). Backups of a file last for very different times, so that sum is far too high and max too low."""
 
     strategy: str = "expiry_aware"
     mode: str = "tiered"
@@ -49,7 +49,7 @@ class Config:
     expected_refs: int = 5
     rate_error: float = 1.0
     run_every: int = 7
-    rate: str = "max"
+    rate: str = "each"
     reads: str = "expected"
     promote: bool = True
 
@@ -123,7 +123,13 @@ class System:
         end = np.minimum(self.last[rows], t + 1)
         days = np.maximum(self.expiry(self.first[rows], end) - t, 0).astype(float)
         refs = self.kept[end] - self.kept[self.first[rows]]
-        reads = self.rate[rows] * self.cfg.rate_error * (refs if self.cfg.rate == "sum" else 1)
+        reads = self.rate[rows] * self.cfg.rate_error
+        if self.cfg.rate == "sum":
+            reads = reads * refs
+        elif self.cfg.rate == "each":
+            day = np.arange(DAYS)
+            left = np.concatenate(([0], np.cumsum(np.where((self.keep > 0) & (day <= t), np.clip(day + self.keep - t, 0, None), 0))))
+            reads = reads * (left[end] - left[self.first[rows]]) / np.maximum(days, 1)
         if hinted:
             factor = np.maximum(self.cfg.expected_refs - refs, 1)
             days, reads = days * factor, reads * factor
