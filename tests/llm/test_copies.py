@@ -5,10 +5,11 @@ import re
 
 import pytest
 import xxhash
+from pyspark.sql import functions as F
 
 from tierfold.llm.graph import components
 from tierfold.llm.lines import LINE_EDGE, dedup_lines
-from tierfold.llm.simhash import SMALL_GROUP, cluster_fingerprints, drop_near_copies, linked, similar_components
+from tierfold.llm.simhash import MISMATCHES, SMALL_GROUP, cluster_fingerprints, drop_near_copies, linked, mismatches, signatures, similar_components
 
 SCHEMA = "doc_id bigint, text string"
 
@@ -123,14 +124,35 @@ def test_large_groups_lose_no_link(spark):
     sets = [shingles(t) for t in texts]
     pairs = [(i, j) for i in range(len(texts)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
     want = classes(pairs, {x for p in pairs for x in p})
-    uniq = spark.createDataFrame([(i, rng.getrandbits(63), [7, i]) for i in range(len(texts))], "node bigint, fp bigint, bands array<bigint>")
     docs = spark.createDataFrame(list(enumerate(texts)), "node bigint, text string")
-    got = {r.node: r.root for r in similar_components(docs, uniq, 5, 0.8).collect()}
+    sketches = {r.node: r.sketch for r in signatures(docs, 5).collect()}
+    uniq = spark.createDataFrame([(i, rng.getrandbits(63), [7, i], sketches[i]) for i in range(len(texts))], "node bigint, fp bigint, bands array<bigint>, sketch array<bigint>")
+    got = {r.node: r.root for r in similar_components([(docs, None)], uniq, 5, 0.8).collect()}
     assert len(texts) > SMALL_GROUP
     group = lambda d: {frozenset(k for k in d if d[k] == r) for r in d.values()}
     assert group(got) == group(want) and len(group(want)) == 2
 
 
+def test_sketches_tell_unlike_texts_apart(spark):
+    """Pairs of similarity 0.8 differ far less than MISMATCHES, pairs of 0.3 more; the count is that of unequal fours of bits."""
+    rng = random.Random(10)
+    word = lambda: f"w{rng.randrange(10**6)}"
+    rows, want = [], {}
+    for k in range(150):
+        base = [word() for _ in range(300)]
+        keep = 268 if k % 2 else 140  # similarity some 0.8 or 0.3
+        other = base[:keep] + [word() for _ in range(300 - keep)]
+        rows += [(2 * k, " ".join(base)), (2 * k + 1, " ".join(other))]
+        want[k] = len(shingles(rows[-1][1]) & shingles(rows[-2][1])) / len(shingles(rows[-1][1]) | shingles(rows[-2][1]))
+    sigs = signatures(spark.createDataFrame(rows, "node bigint, text string"), 5)
+    a, b = (sigs.where(F.col("node") % 2 == k).select(F.expr("node div 2").alias("k"), F.col("sketch").alias(f"s{k}")) for k in (0, 1))
+    got = {r.k: (r.d, r.s0, r.s1) for r in a.join(b, "k").select("k", "s0", "s1", F.expr(mismatches("s0", "s1")).alias("d")).collect()}
+    for k, (d, x, y) in got.items():
+        assert d == sum((p >> 4 * i & 15) != (q >> 4 * i & 15) for p, q in zip(x, y, strict=True) for i in range(16))
+        assert d < 34 if want[k] >= 0.8 else d > MISMATCHES
+    assert {v >= 0.8 for v in want.values()} == {True, False}
+
+
 def test_texts_as_they_were_count(spark):
     """A near copy of which line dedup left a few words goes by what it was; other texts under the same ids do not count."""
     rng = random.Random(9)

@@ -26,6 +26,9 @@ from tierfold.llm.lines import lines_of
 BANDS, BAND_ROWS = 20, 5
 #: Groups of a band up to this size are compared in full, larger ones with their most central member and then in rounds.
 SMALL_GROUP = 16
+#: Of the 100 MinHash values of two texts four bits each are kept as a sketch; texts of similarity 0.8 differ in 19 of them, and
+#: in more than this many once in some millions.
+MISMATCHES = 39
 NO_ID = 1 << 62
 #: Fingerprints at home at one anchor from which they are linked through midpoints.
 HOT_ANCHOR = 128
@@ -131,24 +134,46 @@ def _multipliers() -> tuple[np.ndarray, np.ndarray]:
     return np.array(digest[::2], np.uint64) | np.uint64(1), np.array(digest[1::2], np.uint64)
 
 
-def band_values(hashes: np.ndarray, multipliers: tuple[np.ndarray, np.ndarray]) -> list[int]:
-    """A signed 64-bit value for each band of the MinHash of the set; none for an empty set."""
-    if not len(hashes):
-        return []
+def least_hashes(hashes: np.ndarray, multipliers: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """The MinHash values of a set."""
     least = np.full(BANDS * BAND_ROWS, np.iinfo(np.uint64).max, np.uint64)
     for at in range(0, len(hashes), 4096):
         part = hashes[at : at + 4096, None] * multipliers[0] + multipliers[1]
         np.minimum(least, part.min(axis=0), out=least)
+    return least
+
+
+def band_values(least: np.ndarray) -> list[int]:
+    """A signed 64-bit value for each band."""
     return [xxhash.xxh64_intdigest(row.tobytes()) - (1 << 63) for row in least.reshape(BANDS, BAND_ROWS)]
 
 
+def sketch_of(least: np.ndarray) -> list[int]:
+    """Four bits of each MinHash value, sixteen to a signed 64-bit number."""
+    bits = np.zeros(-(-len(least) // 16) * 16, np.uint64)
+    # The low bits of a product with an odd number hardly mix; those in the middle do.
+    bits[: len(least)] = least >> np.uint64(28) & np.uint64(15)
+    return (bits.reshape(-1, 16) << (np.arange(16, dtype=np.uint64) * np.uint64(4))).sum(axis=1, dtype=np.uint64).view(np.int64).tolist()
+
+
+def mismatches(a: str, b: str) -> str:
+    """SQL: in how many of their fours of bits the sketches in columns a and b differ."""
+    parts = []
+    for i in range(-(-BANDS * BAND_ROWS // 16)):
+        d = f"({a}[{i}] ^ {b}[{i}])"
+        two = f"({d} | shiftrightunsigned({d}, 1))"
+        parts.append(f"bit_count(({two} | shiftrightunsigned({two}, 2)) & {0x1111111111111111}L)")
+    return " + ".join(parts)
+
+
 def line_hashes(text: str) -> Column:
     """Hashes of the different lines of a text, in the order of the lines; none for null."""
     return F.array_distinct(F.transform(F.array_remove(lines_of(F.coalesce(F.col(text), F.lit(""))), ""), lambda x: F.xxhash64(x)))
 
 
 def signatures(texts: DataFrame, size: int, with_lines: bool = False) -> DataFrame:
-    """(node, copy, fp, bands) for texts (node, text): copy is a digest of the words. With lines also hashes of the different lines."""
+    """(node, copy, fp, bands, sketch) for texts (node, text): copy is a digest of the words; no words, no bands. With lines also
+    hashes of the different lines."""
     multipliers = _multipliers()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -158,13 +183,14 @@ def signatures(texts: DataFrame, size: int, with_lines: bool = False) -> DataFra
                 text = t.as_py()
                 hashes = shingle_hashes(text, size)
                 words = b" ".join(text.encode("utf-8", "surrogatepass").lower().split()) if text else b""
-                rows.append((xxhash.xxh3_128_digest(words), fingerprint(hashes), band_values(np.unique(hashes), multipliers)))
-            copies, fps, bands = zip(*rows, strict=True) if rows else ([], [], [])
-            made = [pa.array(copies, pa.binary()), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(bands, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *made, *batch.columns[2:]], ["node", "copy", "fp", "bands", "lines"][: 4 + with_lines])
+                least = least_hashes(np.unique(hashes), multipliers)
+                rows.append((xxhash.xxh3_128_digest(words), fingerprint(hashes), band_values(least) if len(hashes) else [], sketch_of(least)))
+            copies, fps, bands, sketches = zip(*rows, strict=True) if rows else ([], [], [], [])
+            made = [pa.array(copies, pa.binary()), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(bands, pa.list_(pa.int64())), pa.array(sketches, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *made, *batch.columns[2:]], ["node", "copy", "fp", "bands", "sketch", "lines"][: 5 + with_lines])
 
     asked = texts.select("node", "text", *[line_hashes("text").alias("lines")] * with_lines)
-    return asked.mapInArrow(run, "node bigint, copy binary, fp bigint, bands array<bigint>" + ", lines array<bigint>" * with_lines)
+    return asked.mapInArrow(run, "node bigint, copy binary, fp bigint, bands array<bigint>, sketch array<bigint>" + ", lines array<bigint>" * with_lines)
 
 
 def node_of(id_col: str, text_col: str):
@@ -180,19 +206,22 @@ def candidate_pairs(uniq: DataFrame, scratch: list[DataFrame]) -> tuple[DataFram
     """(a, b) of nodes that may be similar: links of at most 2 bits between fingerprints, members of small groups of a band,
     and members of large ones with their center; and the large groups (band, v, center, node), for later_pairs, or None.
 
-    Where uniq has the column changed, a band's group without a changed node is left out: its members are known to be unlike."""
-    heads = cut(uniq.groupBy("fp").agg(F.min("node").alias("head")), "heads")
-    scratch.append(heads)
-    same = uniq.join(heads, "fp").select(F.col("head").alias("a"), F.col("node").alias("b"))
-    near = linked(heads.select("fp")).join(heads.select(F.col("fp").alias("a"), F.col("head").alias("ha")), "a").join(heads.select(F.col("fp").alias("b"), F.col("head").alias("hb")), "b")
-    changed = "changed" if "changed" in uniq.columns else F.lit(True).alias("changed")
+    Where uniq has the column changed, it is the second look at texts that have lost lines: bands alone give candidates then,
+    and a group without a changed node is left out, as its members are known to be unlike."""
+    again = "changed" in uniq.columns
+    if not again:
+        heads = cut(uniq.groupBy("fp").agg(F.min("node").alias("head")), "heads")
+        scratch.append(heads)
+        same = uniq.join(heads, "fp").select(F.col("head").alias("a"), F.col("node").alias("b"))
+        near = linked(heads.select("fp")).join(heads.select(F.col("fp").alias("a"), F.col("head").alias("ha")), "a").join(heads.select(F.col("fp").alias("b"), F.col("head").alias("hb")), "b")
+    changed = "changed" if again else F.lit(True).alias("changed")
     banded = uniq.select("node", changed, F.posexplode("bands").alias("band", "v"))
     groups = cut(banded.groupBy("band", "v").agg(F.count(F.lit(1)).alias("n"), F.max("changed").alias("any")).where("n > 1 AND any").drop("any"), "groups")
     members = cut(banded.drop("changed").join(groups, ["band", "v"]), "members")
     scratch += [groups, members]
     small = members.where(F.col("n") <= SMALL_GROUP)
     paired = small.select("band", "v", F.col("node").alias("a")).join(small.select("band", "v", F.col("node").alias("b")), ["band", "v"]).where("a < b").select("a", "b")
-    pairs = same.union(near.select("ha", "hb")).union(paired)
+    pairs = paired if again else same.union(near.select("ha", "hb")).union(paired)
     if groups.where(F.col("n") > SMALL_GROUP).isEmpty():
         return ordered(pairs), None
     # A member near the middle of a large group shares most of the group's bands: the sum of its groups' sizes is largest.
@@ -204,8 +233,8 @@ def candidate_pairs(uniq: DataFrame, scratch: list[DataFrame]) -> tuple[DataFram
     return ordered(pairs.union(starred.select("center", "node"))), starred
 
 
-def shingle_sets(texts: DataFrame, pairs: DataFrame, size: int) -> DataFrame:
-    """(node, n, s): the sets of shingle hashes of the nodes of pairs. texts: node, text."""
+def shingle_sets(texts: list[tuple[DataFrame, DataFrame | None]], pairs: DataFrame, size: int) -> DataFrame:
+    """(node, n, s): the sets of shingle hashes of the nodes of pairs. texts: (node, text), and the nodes it counts for (None: all)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -213,8 +242,13 @@ def shingle_sets(texts: DataFrame, pairs: DataFrame, size: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int32()), pa.array(sets, pa.list_(pa.int64()))], ["node", "n", "s"])
 
     needed = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    # Texts meet nodes by shuffle at every size, here and at the end, so that the plan does not turn on how many there are.
-    return texts.select("node", "text").join(needed.hint("merge"), "node", "left_semi").mapInArrow(run, "node bigint, n int, s array<bigint>").dropDuplicates(["node"])
+    found = None
+    for rows, nodes in texts:
+        asked = needed if nodes is None else needed.join(nodes, "node", "left_semi")
+        # Texts meet nodes by shuffle at every size, here and at the end, so that the plan does not turn on how many there are.
+        part = rows.select("node", "text").join(asked.hint("merge"), "node", "left_semi")
+        found = part if found is None else found.union(part)
+    return found.mapInArrow(run, "node bigint, n int, s array<bigint>").groupBy("node").agg(F.min(F.struct("n", "s")).alias("x")).select("node", "x.n", "x.s")
 
 
 def compared(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
@@ -226,19 +260,19 @@ def compared(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     return both.select("a", "b", (F.col("shared") / union).alias("likeness"), (F.col("shared") >= similarity * union).alias("alike"))
 
 
-def placed_members(starred: DataFrame, scores: DataFrame, sets: DataFrame) -> DataFrame:
-    """The large groups' members (band, v, node, n) with far, their Jaccard distance from the group's center."""
+def placed_members(starred: DataFrame, scores: DataFrame, sets: DataFrame, uniq: DataFrame) -> DataFrame:
+    """The large groups' members (band, v, node, n, sketch) with far, their Jaccard distance from the group's center."""
     keyed = starred.select("band", "v", "center", "node", F.least("center", "node").alias("a"), F.greatest("center", "node").alias("b"))
     far = F.when(F.col("center") == F.col("node"), F.lit(0.0)).otherwise(1 - F.col("likeness")).alias("far")
-    return keyed.join(scores.select("a", "b", "likeness"), ["a", "b"], "left").select("band", "v", "node", far).join(sets.select("node", "n"), "node")
+    return keyed.join(scores.select("a", "b", "likeness"), ["a", "b"], "left").select("band", "v", "node", far).join(sets.select("node", "n"), "node").join(uniq.select("node", "sketch"), "node")
 
 
 def later_pairs(members: DataFrame, roots: DataFrame, settled: DataFrame | None, done: DataFrame, most: int, similarity: float) -> tuple[DataFrame, tuple[DataFrame, DataFrame]]:
     """(pairs, chosen): for each large group that is more than one component, up to `most` members outside its largest one,
     not settled before, are chosen and paired with all its members of other components.
 
-    A pair whose sizes or whose distances from the center differ too much for `similarity` is left out: the Jaccard distance
-    keeps the triangle inequality. What is chosen is settled thereby, so that where nothing is chosen nothing is left.
+    A pair whose sizes, distances from the center or sketches differ too much for `similarity` is left out within the join: the
+    Jaccard distance keeps the triangle inequality. What is chosen is settled thereby, so that where nothing is chosen nothing is left.
     """
     rooted = members.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     parts = rooted.groupBy("band", "v", "root").agg(F.count(F.lit(1)).alias("k"))
@@ -248,15 +282,15 @@ def later_pairs(members: DataFrame, roots: DataFrame, settled: DataFrame | None,
         outer = outer.join(settled, ["band", "v", "node"], "left_anti")
     rank = F.row_number().over(Window.partitionBy("band", "v").orderBy("far", "node"))
     chosen = cut(outer.withColumn("rank", rank).where(F.col("rank") <= most).drop("rank", "main"), "chosen")
-    left = chosen.select("band", "v", *(F.col(c).alias(f"{c}1") for c in ("node", "n", "far", "root")))
+    left = chosen.select("band", "v", *(F.col(c).alias(f"{c}1") for c in ("node", "n", "far", "root", "sketch")))
     near = F.abs(F.col("far") - F.col("far1")) <= 1 - similarity + 1e-9
     sized = F.least("n", "n1") >= (similarity - 1e-9) * F.greatest("n", "n1")
-    met = rooted.join(left, ["band", "v"]).where((F.col("root") != F.col("root1")) & near & sized)
+    met = rooted.join(left, ["band", "v"]).where((F.col("root") != F.col("root1")) & near & sized & (F.expr(mismatches("sketch", "sketch1")) <= MISMATCHES))
     return ordered(met.select(F.col("node1").alias("a"), F.col("node").alias("b"))).join(done.select("a", "b"), ["a", "b"], "left_anti"), (chosen, chosen.select("band", "v", "node"))
 
 
-def similar_components(texts: DataFrame, uniq: DataFrame, size: int, similarity: float) -> DataFrame:
-    """(node, root) of the nodes that are linked with others by candidate pairs of at least `similarity`. texts: node, text.
+def similar_components(texts: list[tuple[DataFrame, DataFrame | None]], uniq: DataFrame, size: int, similarity: float) -> DataFrame:
+    """(node, root) of the nodes that are linked with others by candidate pairs of at least `similarity`. texts as in shingle_sets.
 
     Large groups of a band are not paired in full. All members meet the center; those that it does not bring together are
     compared in rounds of four times as many each, until no group holds a member that has not met all of other components.
@@ -276,7 +310,7 @@ def similar_components(texts: DataFrame, uniq: DataFrame, size: int, similarity:
     if starred is None:
         uncut(*scratch)
         return roots
-    members = held(placed_members(starred, scores, sets), "members")
+    members = held(placed_members(starred, scores, sets, uniq), "members")
     settled, done, most = None, scores.select("a", "b"), SMALL_GROUP
     while True:
         more, chosen = later_pairs(members, roots, settled, done, most, similarity)
@@ -294,7 +328,7 @@ def similar_components(texts: DataFrame, uniq: DataFrame, size: int, similarity:
         done, most = done.union(scores.select("a", "b")), 4 * most
 
 
-def class_heads(texts: DataFrame, sigs: DataFrame, size: int, similarity: float) -> DataFrame:
+def class_heads(texts: list[tuple[DataFrame, DataFrame | None]], sigs: DataFrame, size: int, similarity: float) -> DataFrame:
     """(node): the least node of each group of copies and near copies. sigs: node, copy, fp, bands, and changed where known."""
     firsts = sigs.groupBy("copy").agg(F.min("node").alias("node"))
     uniq = cut(sigs.join(firsts, ["copy", "node"]).dropDuplicates(["node"]), "uniq")
@@ -316,27 +350,27 @@ def drop_near_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     before (id_col, text_col) has the texts as they were before lines were taken out of them: what makes two documents
     near copies has often gone from one of them by then. Documents are then grouped by those texts first, and what stays
     by the texts of df. A row of `before` counts only for a document of its id whose lines are all among its own; other
-    documents count with the text that they have. Of several rows of one id the least text counts.
+    documents count with the text that they have. Of several rows of one id the one with the least line hashes finds candidates,
+    and the smallest set of shingles is compared.
     """
     rows = df.withColumn("_node", node_of(id_col, text_col))
     texts = rows.select(F.col("_node").alias("node"), F.col(text_col).alias("text"))
     sigs = cut(signatures(texts, size, before is not None), "signatures")
     if before is None:
-        kept = class_heads(texts, sigs, size, similarity)
+        kept = class_heads([(texts, None)], sigs, size, similarity)
     else:
         whole = before.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("node"), F.col(text_col).alias("text"))
-        first = cut(signatures(whole, size, True).groupBy("node").agg(F.min(F.struct("lines", "copy", "fp", "bands")).alias("w")), "signatures")
+        first = cut(signatures(whole, size, True).groupBy("node").agg(F.min(F.struct("lines", "copy", "fp", "bands", "sketch")).alias("w")), "signatures")
         met = sigs.join(first.hint("merge"), "node", "left")
         mine = F.expr("w IS NOT NULL AND w.copy <> copy AND size(array_except(lines, w.lines)) = 0")
         either = lambda c: F.when(F.col("changed"), F.col(f"w.{c}")).otherwise(F.col(c)).alias(c)
-        both = cut(met.withColumn("changed", mine).select("node", "changed", *map(either, ("copy", "fp", "bands"))), "signatures")
+        both = cut(met.withColumn("changed", mine).select("node", "changed", *map(either, ("copy", "fp", "bands", "sketch"))), "signatures")
         cut_short = cut(both.where("changed").select("node").distinct(), "changed")
-        old = whole.join(cut_short.hint("merge"), "node", "left_semi").groupBy("node").agg(F.min(F.struct(line_hashes("text").alias("lines"), "text"))["text"].alias("text"))
-        as_before = old.union(texts.join(cut_short.hint("merge"), "node", "left_anti"))
-        heads = class_heads(as_before, both.drop("changed"), size, similarity)
-        later = sigs.join(heads, "node", "left_semi").join(cut_short.withColumn("changed", F.lit(True)), "node", "left").withColumn("changed", F.coalesce("changed", F.lit(False)))
+        as_it_is = both.where("NOT changed").select("node").distinct()
+        heads = class_heads([(whole, cut_short), (texts, as_it_is)], both.drop("changed"), size, similarity)
+        later = sigs.drop("lines").join(heads, "node", "left_semi").join(cut_short.withColumn("changed", F.lit(True)), "node", "left").withColumn("changed", F.coalesce("changed", F.lit(False)))
         later = cut(later, "signatures")
-        kept = class_heads(texts, later, size, similarity)
+        kept = class_heads([(texts, None)], later, size, similarity)
         uncut(first, both, cut_short, heads, later)
     out = rows.join(kept.withColumnRenamed("node", "_node").hint("merge"), "_node", "left_semi")
     if not sigs.groupBy("node").count().where("count > 1").isEmpty():
