@@ -5,6 +5,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from tierfold.llm import media
 from tierfold.llm.decontaminate import TestStrings, find_contamination, words_of
@@ -179,3 +180,39 @@ def test_encode_documents(spark, sf, library):
     back = decode_ids(spark.createDataFrame([(list(r.ids), r.decoded) for r in got], "ids array<int>, want string"), piece_model())
     assert back.where("NOT (decoded <=> want)").count() == 0
     assert encode_documents(docs.limit(0), piece_model()).count() == 0
+
+
+def test_chain_against_sums_in_plain_python(spark, sf):
+    """Every document's probabilities from the fitted weights, word by word, each category after those before it."""
+    import math
+
+    from tierfold.llm.toxicity import features
+    from tierfold.llm.toxicity import words_of as toxic_words
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").union(spark.createDataFrame([(9000, None), (9001, ""), (9002, "x " * 200_000), (9002, "x " * 200_000)], SCHEMA))
+    chain = train(docs, spark.read.parquet(f"{sf}/labels.parquet"), TARGETS)
+    column = chain.words
+    weights = [dict(zip(m.cols.tolist(), m.weights.tolist(), strict=True)) for m in chain.models]
+    rows = score(docs.withColumn("p_toxic", F.lit(7)), chain).collect()
+    assert len(rows) == docs.count() and any(len(w) for w in weights)
+    for r in rows:
+        odds = []
+        for k, m in enumerate(chain.models):
+            z = m.bias + sum(weights[k].get(column[h], 0.0) for w in toxic_words(r.text) for h in features(w) if h in column)
+            z += sum(o * e for o, e in zip(odds, m.earlier.tolist(), strict=False))
+            p = 1 / (1 + math.exp(-max(-30.0, min(30.0, z))))
+            assert r[f"p_{chain.categories[k]}"] == pytest.approx(p, abs=2e-6)
+            p = min(max(p, 1e-4), 1 - 1e-4)
+            odds.append(math.log(p / (1 - p)))
+
+
+def test_long_texts_and_clashing_names(spark, library):
+    from tierfold.llm.lines import dedup_runs
+
+    long = "".join(f"line {i} of a very long text, " for i in range(40_000))
+    rows = [(1, long), (2, "own words. " + long), (3, long[:-200])]
+    df = spark.createDataFrame([(*r, "x", "y", "z") for r in rows], SCHEMA + ", ids string, n_tokens string, _l string")
+    for r in encode_documents(df, piece_model()).collect():
+        assert list(r.ids) == library.encode(dict(rows)[r.doc_id])
+    left = {r.doc_id: r.text for r in dedup_runs(df.select("doc_id", "text", "ids", "n_tokens")).collect()}
+    assert left[1] == long and left[2] == "own words. " and len(left[3]) < 40

@@ -147,12 +147,17 @@ class Chain:
 
 
 def fit_chain(hashes: list[np.ndarray], labels: np.ndarray, categories: tuple[str, ...], folds: int = FOLDS) -> Chain:
-    """hashes: the word hashes of each text; labels: 0 or 1 by text and category."""
+    """hashes: the word hashes of each text (the list is emptied); labels: 0 or 1 by text and category."""
     lengths = [len(h) for h in hashes]
-    flat = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
-    names, cols = np.unique(flat, return_inverse=True)
-    rows = Rows(cols.astype(np.int64).reshape(-1), np.cumsum(lengths, dtype=np.int64))
     n, chain = len(hashes), Chain(tuple(categories))
+    flat = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
+    hashes.clear()  # all that follows works on column numbers of half the size
+    names = np.unique(flat)
+    cols = np.empty(len(flat), np.int32)
+    for at in range(0, len(flat), 1 << 20):
+        cols[at : at + (1 << 20)] = np.searchsorted(names, flat[at : at + (1 << 20)])
+    del flat
+    rows = Rows(cols, np.cumsum(lengths, dtype=np.int64))
     fold = np.arange(n) % folds
     earlier = np.zeros((n, 0))
     for k in range(len(categories)):
@@ -173,7 +178,9 @@ def fit_chain(hashes: list[np.ndarray], labels: np.ndarray, categories: tuple[st
 def train(docs: DataFrame, labels: DataFrame, targets: dict[str, str], id_col: str = "doc_id", text_col: str = "text", sample_rows: int = SAMPLE_ROWS) -> Chain:
     """Fit a chain on at most sample_rows labelled texts. targets: category → SQL over the label columns, in order.
 
-    Texts are drawn by the hash of their text, copies once; rows with a null text or label are left out.
+    Texts are drawn by the hash of their text; of equal texts one counts, with the labels of the smallest id, whatever the others'
+    are. Rows with a null text or label are left out; of several label rows of one id any one counts. An empty sample, or one
+    without both classes, gives constant probabilities. A very long text is one row of features, as any other.
     """
     names = list(targets)
     marked = labels.select(F.col(id_col).alias("_id"), *(F.expr(f"cast({sql} as int)").alias(f"_y{k}") for k, sql in enumerate(targets.values()))).dropna().dropDuplicates(["_id"])
@@ -196,6 +203,7 @@ def train(docs: DataFrame, labels: DataFrame, targets: dict[str, str], id_col: s
     lists = got.column("_text").combine_chunks() if got.num_rows else []
     hashes = [np.array(lists[int(i)].values, np.int64).view(np.uint64) for i in order]
     values = np.column_stack([got.column(y).to_numpy()[order] for y in ys]) if got.num_rows else np.zeros((0, len(names)))
+    del got, lists
     return fit_chain(hashes, values, tuple(names))
 
 
