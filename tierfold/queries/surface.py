@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-import re
+from collections.abc import Callable
 
-from pyspark.sql import Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tierfold.functions.chunking import bucket_of, hexed
@@ -19,48 +19,60 @@ from tierfold.sources.store import MetaStore
 from tierfold.sql import register_sql
 
 
-def same(name: str, sql: str, duck: str | None = None) -> None:
-    """A query that is one SQL text over tables in {braces}; duck: DuckDB's spelling where it differs."""
+def over(name: str, oracle: str, build: Callable[[Callable[[str], DataFrame]], DataFrame]) -> None:
+    """A query of one DataFrame expression over the given tables, beside the oracle's SQL."""
 
-    @query(name, re.sub(r"\{(\w+)\}", r"\1", duck or sql))
+    @query(name, oracle)
     def _(spark, sf):
-        return spark.sql(re.sub(r"\{(\w+)\}", lambda m: f"parquet.`{sf}/{m[1]}.parquet`", sql))
-
-
-same("op_project", "SELECT o_orderkey, o_custkey * 2 AS twice, CAST(o_totalprice * 100 AS BIGINT) AS cents FROM {orders}", "SELECT o_orderkey, o_custkey * 2 AS twice, CAST(trunc(o_totalprice * 100) AS BIGINT) AS cents FROM {orders}")
-same("op_filter", "SELECT p_partkey, p_brand FROM {part} WHERE p_size BETWEEN 5 AND 20 AND p_brand IN ('Brand#1', 'Brand#12') AND p_brand LIKE 'Brand%'")
-same("op_nullsafe", "SELECT count(*) AS n FROM {documents} d LEFT JOIN {labels} l ON d.doc_id = l.doc_id WHERE l.toxic <=> NULL", "SELECT count(*) AS n FROM {documents} d LEFT JOIN {labels} l ON d.doc_id = l.doc_id WHERE l.toxic IS NOT DISTINCT FROM NULL")
-same("op_join_inner", "SELECT c_nationkey, count(*) AS orders FROM {orders} JOIN {customer} ON o_custkey = c_custkey GROUP BY c_nationkey")
-same("op_join_left", "SELECT c_custkey, count(o_orderkey) AS orders FROM {customer} LEFT JOIN {orders} ON o_custkey = c_custkey GROUP BY c_custkey")
-same("op_join_full", "SELECT coalesce(d.doc_id, l.doc_id) AS doc_id, d.doc_id IS NULL AS only_label, l.doc_id IS NULL AS only_doc FROM {documents} d FULL JOIN {labels} l ON d.doc_id = l.doc_id")
-same("op_semi", "SELECT doc_id FROM {documents} d LEFT SEMI JOIN {labels} l ON d.doc_id = l.doc_id", "SELECT doc_id FROM {documents} WHERE doc_id IN (SELECT doc_id FROM {labels})")
-same("op_anti", "SELECT doc_id FROM {documents} d LEFT ANTI JOIN {labels} l ON d.doc_id = l.doc_id", "SELECT doc_id FROM {documents} WHERE doc_id NOT IN (SELECT doc_id FROM {labels})")
-same("op_join_theta", "SELECT a.n_nationkey AS a, b.n_nationkey AS b FROM {nation} a JOIN {nation} b ON a.n_nationkey < b.n_nationkey AND a.n_regionkey = b.n_regionkey")
-same("op_lateral_explode", "SELECT doc_id, count(*) AS words FROM (SELECT doc_id, explode(split(text, ' ')) AS w FROM {documents}) GROUP BY doc_id", "SELECT doc_id, count(*) AS words FROM (SELECT doc_id, unnest(string_split(text, ' ')) AS w FROM {documents}) GROUP BY doc_id")
-same("op_distinct", "SELECT source, count(DISTINCT lang) AS langs, count(DISTINCT text) AS texts FROM {documents} GROUP BY source")
-same("op_percentile", "SELECT lang, percentile(n_chars, 0.5D) AS median FROM {documents} GROUP BY lang", "SELECT lang, quantile_cont(CAST(n_chars AS DOUBLE), 0.5) AS median FROM {documents} GROUP BY lang")
-same("op_grouping_sets", "SELECT lang, source, count(*) AS n FROM {documents} GROUP BY GROUPING SETS ((lang), (source), ())")
-same("op_rollup", "SELECT lang, source, count(*) AS n FROM {documents} GROUP BY ROLLUP (lang, source)")
-same("op_cube", "SELECT lang, source, count(*) AS n FROM {documents} GROUP BY CUBE (lang, source)")
-same("op_pivot", "SELECT * FROM (SELECT user_id, event_type FROM {events}) PIVOT (count(*) FOR event_type IN ('view' AS views, 'click' AS clicks))", "SELECT user_id, nullif(count(*) FILTER (event_type = 'view'), 0) AS views, nullif(count(*) FILTER (event_type = 'click'), 0) AS clicks FROM {events} GROUP BY 1")
-same("op_unpivot", "SELECT doc_id, kind, value FROM {labels} UNPIVOT (value FOR kind IN (quality, toxic))", "SELECT doc_id, unnest(['quality', 'toxic']) AS kind, unnest([quality, toxic]) AS value FROM {labels}")
-same("op_min_by", "SELECT lang, min_by(doc_id, struct(n_chars, doc_id)) AS shortest, max_by(doc_id, struct(n_chars, doc_id)) AS longest, bool_and(n_chars > 0) AS none_empty FROM {documents} GROUP BY lang", "SELECT lang, arg_min(doc_id, (n_chars, doc_id)) AS shortest, arg_max(doc_id, (n_chars, doc_id)) AS longest, bool_and(n_chars > 0) AS none_empty FROM {documents} GROUP BY lang")
-same("op_collect", "SELECT r_name, listagg(n_name, ',') WITHIN GROUP (ORDER BY n_name) AS nations FROM {nation} JOIN {region} ON n_regionkey = r_regionkey GROUP BY r_name", "SELECT r_name, string_agg(n_name, ',' ORDER BY n_name) AS nations FROM {nation} JOIN {region} ON n_regionkey = r_regionkey GROUP BY r_name")
-same("op_rank", "SELECT doc_id, rank() OVER w AS r, dense_rank() OVER w AS d, row_number() OVER (PARTITION BY lang ORDER BY n_chars, doc_id) AS n, ntile(4) OVER (PARTITION BY lang ORDER BY n_chars, doc_id) AS q FROM {documents} WINDOW w AS (PARTITION BY lang ORDER BY n_chars)")
-same("op_lag", "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, first_value(event_id) OVER w AS first FROM {events} WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
-same("op_topk", "SELECT doc_id, n_chars FROM {documents} ORDER BY n_chars DESC, doc_id LIMIT 20")
-same("op_topk_group", "SELECT lang, doc_id FROM (SELECT lang, doc_id, row_number() OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id) AS r FROM {documents}) WHERE r <= 3")
-same("op_union", "SELECT o_custkey AS k FROM {orders} UNION SELECT c_custkey FROM {customer}")
-same("op_intersect", "SELECT o_custkey AS k FROM {orders} INTERSECT SELECT c_custkey FROM {customer} WHERE c_nationkey < 5")
-same("op_except_all", "SELECT c_nationkey AS k FROM {customer} EXCEPT ALL SELECT s_nationkey FROM {supplier}")
-same("op_scalar_subquery", "SELECT doc_id FROM {documents} WHERE n_chars > (SELECT avg(n_chars) FROM {documents})")
-same("op_exists", "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 100000)")
-same("fn_string", "SELECT doc_id, substring(text, 3, 10) AS a, concat_ws('-', lang, source) AS b, lpad(CAST(doc_id AS STRING), 8, '0') AS c, regexp_extract(text, '([a-z]+)', 1) AS d, upper(lang) AS e, md5(text) AS f FROM {documents}", "SELECT doc_id, substring(text, 3, 10) AS a, concat_ws('-', lang, source) AS b, lpad(CAST(doc_id AS VARCHAR), 8, '0') AS c, regexp_extract(text, '([a-z]+)', 1) AS d, upper(lang) AS e, md5(text) AS f FROM {documents}")
-same("fn_date", "SELECT o_orderkey, date_add(CAST(o_orderdate AS DATE), 30) AS later, datediff(DATE'2001-08-01', CAST(o_orderdate AS DATE)) AS age, last_day(CAST(o_orderdate AS DATE)) AS month_end FROM {orders}", "SELECT o_orderkey, CAST(o_orderdate AS DATE) + 30 AS later, CAST(DATE '2001-08-01' - CAST(o_orderdate AS DATE) AS INTEGER) AS age, last_day(CAST(o_orderdate AS DATE)) AS month_end FROM {orders}")
-same("fn_math", "SELECT p_partkey, p_size DIV 7 AS d, pmod(p_size, 7) AS m, greatest(p_size, 10) AS g, least(p_size, 10) AS l, CAST(ceil(p_size / 3) AS BIGINT) AS c, round(sqrt(p_size), 6) AS s FROM {part}", "SELECT p_partkey, p_size // 7 AS d, p_size % 7 AS m, greatest(p_size, 10) AS g, least(p_size, 10) AS l, CAST(ceil(p_size / 3) AS BIGINT) AS c, round(sqrt(p_size), 6) AS s FROM {part}")
-same("fn_array", "SELECT vec_id, size(filter(embedding, x -> x > 0)) AS positive, exists(embedding, x -> x > 2) AS large, size(slice(embedding, 1, 16)) AS cut FROM {embeddings}", "SELECT vec_id, len(list_filter(embedding, lambda x: x > 0)) AS positive, len(list_filter(embedding, lambda x: x > 2)) > 0 AS large, len(embedding[1:16]) AS cut FROM {embeddings}")
-same("fn_json", "SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k, from_json(props, 'k int').k + 1 AS k1 FROM {events}", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k, CAST(json_extract(props, '$.k') AS INTEGER) + 1 AS k1 FROM {events}")
-same("fn_cond", "SELECT doc_id, CASE WHEN quality = 1 THEN 'good' ELSE 'bad' END AS q, coalesce(nullif(toxic, 0), -1) AS t, round(try_divide(1.0D, toxic), 3) AS d FROM {labels}", "SELECT doc_id, CASE WHEN quality = 1 THEN 'good' ELSE 'bad' END AS q, coalesce(nullif(toxic, 0), -1) AS t, round(CAST(1 AS DOUBLE) / nullif(toxic, 0), 3) AS d FROM {labels}")
+        return build(lambda table: X.table(spark, sf, table))
+
+
+def by(key, *order):
+    return Window.partitionBy(key).orderBy(*order)
+
+
+def ordered(t):
+    return t("orders").join(t("customer"), F.col("o_custkey") == F.col("c_custkey"))
+
+
+def nations(t, name):
+    return t("nation").select(F.col("n_nationkey").alias(name), F.col("n_regionkey").alias(f"{name}_region"))
+
+
+over("op_project", 'SELECT o_orderkey, o_custkey * 2 AS twice, CAST(trunc(o_totalprice * 100) AS BIGINT) AS cents FROM orders', lambda t: t("orders").select("o_orderkey", (F.col("o_custkey") * 2).alias("twice"), (F.col("o_totalprice") * 100).cast("bigint").alias("cents")))
+over("op_filter", "SELECT p_partkey, p_brand FROM part WHERE p_size BETWEEN 5 AND 20 AND p_brand IN ('Brand#1', 'Brand#12') AND p_brand LIKE 'Brand%'", lambda t: t("part").where(F.col("p_size").between(5, 20) & F.col("p_brand").isin("Brand#1", "Brand#12") & F.col("p_brand").startswith("Brand")).select("p_partkey", "p_brand"))
+over("op_nullsafe", 'SELECT count(*) AS n FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id WHERE l.toxic IS NOT DISTINCT FROM NULL', lambda t: t("documents").join(t("labels"), "doc_id", "left").where(F.col("toxic").eqNullSafe(F.lit(None))).agg(F.count(F.lit(1)).alias("n")))
+over("op_join_inner", 'SELECT c_nationkey, count(*) AS orders FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_nationkey', lambda t: ordered(t).groupBy("c_nationkey").agg(F.count(F.lit(1)).alias("orders")))
+over("op_join_left", 'SELECT c_custkey, count(o_orderkey) AS orders FROM customer LEFT JOIN orders ON o_custkey = c_custkey GROUP BY c_custkey', lambda t: t("customer").join(t("orders"), F.col("o_custkey") == F.col("c_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("orders")))
+over("op_join_full", 'SELECT coalesce(d.doc_id, l.doc_id) AS doc_id, d.doc_id IS NULL AS only_label, l.doc_id IS NULL AS only_doc FROM documents d FULL JOIN labels l ON d.doc_id = l.doc_id', lambda t: t("documents").select("doc_id", F.lit(1).alias("d")).join(t("labels").select("doc_id", F.lit(1).alias("l")), "doc_id", "full").select("doc_id", F.col("d").isNull().alias("only_label"), F.col("l").isNull().alias("only_doc")))
+over("op_semi", 'SELECT doc_id FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)', lambda t: t("documents").join(t("labels"), "doc_id", "left_semi").select("doc_id"))
+over("op_anti", 'SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels)', lambda t: t("documents").join(t("labels"), "doc_id", "left_anti").select("doc_id"))
+over("op_join_theta", 'SELECT a.n_nationkey AS a, b.n_nationkey AS b FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND a.n_regionkey = b.n_regionkey', lambda t: nations(t, "a").join(nations(t, "b"), (F.col("a") < F.col("b")) & (F.col("a_region") == F.col("b_region"))).select("a", "b"))
+over("op_lateral_explode", "SELECT doc_id, count(*) AS words FROM (SELECT doc_id, unnest(string_split(text, ' ')) AS w FROM documents) GROUP BY doc_id", lambda t: t("documents").select("doc_id", F.explode(F.split("text", " "))).groupBy("doc_id").agg(F.count(F.lit(1)).alias("words")))
+over("op_distinct", 'SELECT source, count(DISTINCT lang) AS langs, count(DISTINCT text) AS texts FROM documents GROUP BY source', lambda t: t("documents").groupBy("source").agg(F.count_distinct("lang").alias("langs"), F.count_distinct("text").alias("texts")))
+over("op_percentile", 'SELECT lang, quantile_cont(CAST(n_chars AS DOUBLE), 0.5) AS median FROM documents GROUP BY lang', lambda t: t("documents").groupBy("lang").agg(F.percentile("n_chars", 0.5).alias("median")))
+over("op_grouping_sets", 'SELECT lang, source, count(*) AS n FROM documents GROUP BY GROUPING SETS ((lang), (source), ())', lambda t: t("documents").groupingSets([["lang"], ["source"], []], "lang", "source").agg(F.count(F.lit(1)).alias("n")))
+over("op_rollup", 'SELECT lang, source, count(*) AS n FROM documents GROUP BY ROLLUP (lang, source)', lambda t: t("documents").rollup("lang", "source").agg(F.count(F.lit(1)).alias("n")))
+over("op_cube", 'SELECT lang, source, count(*) AS n FROM documents GROUP BY CUBE (lang, source)', lambda t: t("documents").cube("lang", "source").agg(F.count(F.lit(1)).alias("n")))
+over("op_pivot", "SELECT user_id, nullif(count(*) FILTER (event_type = 'view'), 0) AS views, nullif(count(*) FILTER (event_type = 'click'), 0) AS clicks FROM events GROUP BY 1", lambda t: t("events").groupBy("user_id").pivot("event_type", ["view", "click"]).agg(F.count(F.lit(1))).withColumnsRenamed({"view": "views", "click": "clicks"}))
+over("op_unpivot", "SELECT doc_id, unnest(['quality', 'toxic']) AS kind, unnest([quality, toxic]) AS value FROM labels", lambda t: t("labels").unpivot("doc_id", ["quality", "toxic"], "kind", "value"))
+over("op_min_by", 'SELECT lang, arg_min(doc_id, (n_chars, doc_id)) AS shortest, arg_max(doc_id, (n_chars, doc_id)) AS longest, bool_and(n_chars > 0) AS none_empty FROM documents GROUP BY lang', lambda t: t("documents").groupBy("lang").agg(F.min_by("doc_id", F.struct("n_chars", "doc_id")).alias("shortest"), F.max_by("doc_id", F.struct("n_chars", "doc_id")).alias("longest"), F.bool_and(F.col("n_chars") > 0).alias("none_empty")))
+over("op_collect", "SELECT r_name, string_agg(n_name, ',' ORDER BY n_name) AS nations FROM nation JOIN region ON n_regionkey = r_regionkey GROUP BY r_name", lambda t: t("nation").join(F.broadcast(t("region")), F.col("n_regionkey") == F.col("r_regionkey")).groupBy("r_name").agg(F.array_join(F.array_sort(F.collect_list("n_name")), ",").alias("nations")))
+over("op_rank", 'SELECT doc_id, rank() OVER w AS r, dense_rank() OVER w AS d, row_number() OVER (PARTITION BY lang ORDER BY n_chars, doc_id) AS n, ntile(4) OVER (PARTITION BY lang ORDER BY n_chars, doc_id) AS q FROM documents WINDOW w AS (PARTITION BY lang ORDER BY n_chars)', lambda t: t("documents").select("doc_id", F.rank().over(by("lang", "n_chars")).alias("r"), F.dense_rank().over(by("lang", "n_chars")).alias("d"), F.row_number().over(by("lang", "n_chars", "doc_id")).alias("n"), F.ntile(4).over(by("lang", "n_chars", "doc_id")).alias("q")))
+over("op_lag", 'SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, first_value(event_id) OVER w AS first FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)', lambda t: t("events").select("event_id", *(f("event_id").over(by("user_id", "ts", "event_id")).alias(n) for f, n in ((F.lag, "before"), (F.lead, "after"), (F.first, "first")))))
+over("op_topk", 'SELECT doc_id, n_chars FROM documents ORDER BY n_chars DESC, doc_id LIMIT 20', lambda t: t("documents").select("doc_id", "n_chars").orderBy(F.desc("n_chars"), "doc_id").limit(20))
+over("op_topk_group", 'SELECT lang, doc_id FROM (SELECT lang, doc_id, row_number() OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id) AS r FROM documents) WHERE r <= 3', lambda t: t("documents").withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n_chars"), "doc_id"))).where("r <= 3").select("lang", "doc_id"))
+over("op_union", 'SELECT o_custkey AS k FROM orders UNION SELECT c_custkey FROM customer', lambda t: t("orders").select(F.col("o_custkey").alias("k")).union(t("customer").select("c_custkey")).distinct())
+over("op_intersect", 'SELECT o_custkey AS k FROM orders INTERSECT SELECT c_custkey FROM customer WHERE c_nationkey < 5', lambda t: t("orders").select(F.col("o_custkey").alias("k")).intersect(t("customer").where("c_nationkey < 5").select("c_custkey")))
+over("op_except_all", 'SELECT c_nationkey AS k FROM customer EXCEPT ALL SELECT s_nationkey FROM supplier', lambda t: t("customer").select(F.col("c_nationkey").alias("k")).exceptAll(t("supplier").select("s_nationkey")))
+over("op_scalar_subquery", 'SELECT doc_id FROM documents WHERE n_chars > (SELECT avg(n_chars) FROM documents)', lambda t: t("documents").where(F.col("n_chars") > t("documents").agg(F.avg("n_chars")).scalar()).select("doc_id"))
+over("op_exists", 'SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 100000)', lambda t: t("customer").where(t("orders").where((F.col("o_custkey") == F.col("c_custkey").outer()) & (F.col("o_totalprice") > 100000)).exists()).select("c_custkey"))
+over("fn_string", "SELECT doc_id, substring(text, 3, 10) AS a, concat_ws('-', lang, source) AS b, lpad(CAST(doc_id AS VARCHAR), 8, '0') AS c, regexp_extract(text, '([a-z]+)', 1) AS d, upper(lang) AS e, md5(text) AS f FROM documents", lambda t: t("documents").select("doc_id", F.substring("text", 3, 10).alias("a"), F.concat_ws("-", "lang", "source").alias("b"), F.lpad(F.col("doc_id").cast("string"), 8, "0").alias("c"), F.regexp_extract("text", "([a-z]+)", 1).alias("d"), F.upper("lang").alias("e"), F.md5("text").alias("f")))
+over("fn_date", "SELECT o_orderkey, CAST(o_orderdate AS DATE) + 30 AS later, CAST(DATE '2001-08-01' - CAST(o_orderdate AS DATE) AS INTEGER) AS age, last_day(CAST(o_orderdate AS DATE)) AS month_end FROM orders", lambda t: t("orders").select("o_orderkey", F.date_add(F.col("o_orderdate").cast("date"), 30).alias("later"), F.date_diff(F.lit("2001-08-01").cast("date"), F.col("o_orderdate").cast("date")).alias("age"), F.last_day(F.col("o_orderdate").cast("date")).alias("month_end")))
+over("fn_math", 'SELECT p_partkey, p_size // 7 AS d, p_size % 7 AS m, greatest(p_size, 10) AS g, least(p_size, 10) AS l, CAST(ceil(p_size / 3) AS BIGINT) AS c, round(sqrt(p_size), 6) AS s FROM part', lambda t: t("part").select("p_partkey", F.expr("p_size div 7").alias("d"), F.pmod("p_size", F.lit(7)).alias("m"), F.greatest("p_size", F.lit(10)).alias("g"), F.least("p_size", F.lit(10)).alias("l"), F.ceil(F.col("p_size") / 3).cast("bigint").alias("c"), F.round(F.sqrt("p_size"), 6).alias("s")))
+over("fn_array", 'SELECT vec_id, len(list_filter(embedding, lambda x: x > 0)) AS positive, len(list_filter(embedding, lambda x: x > 2)) > 0 AS large, len(embedding[1:16]) AS cut FROM embeddings', lambda t: t("embeddings").select("vec_id", F.size(F.filter("embedding", lambda x: x > 0)).alias("positive"), F.exists("embedding", lambda x: x > 2).alias("large"), F.size(F.slice("embedding", 1, 16)).alias("cut")))
+over("fn_json", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k, CAST(json_extract(props, '$.k') AS INTEGER) + 1 AS k1 FROM events", lambda t: t("events").select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k"), (F.from_json("props", "k int")["k"] + 1).alias("k1")))
+over("fn_cond", "SELECT doc_id, CASE WHEN quality = 1 THEN 'good' ELSE 'bad' END AS q, coalesce(nullif(toxic, 0), -1) AS t, round(CAST(1 AS DOUBLE) / nullif(toxic, 0), 3) AS d FROM labels", lambda t: t("labels").select("doc_id", F.when(F.col("quality") == 1, "good").otherwise("bad").alias("q"), F.coalesce(F.nullif("toxic", F.lit(0)), F.lit(-1)).alias("t"), F.round(F.try_divide(F.lit(1.0), "toxic"), 3).alias("d")))
 
 
 @query("fn_map", "SELECT provider, max(byte_day) FILTER (storage_type = 'hot') AS hot, max(byte_day) FILTER (storage_type = 'cold') AS cold, count(*) AS types FROM " + sql_values() + " GROUP BY 1")
