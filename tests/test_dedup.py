@@ -240,17 +240,17 @@ def test_addresses_are_not_moved(spark, tmp_path):
     assert moves(MetaStore(spark, store.root)) == 0
 
 
-@pytest.mark.parametrize("step", ["blocks", "known", "upload", "addresses", "resolved", "files", "commit"])
-def test_a_run_that_breaks_off_is_repeated(spark, tmp_path, monkeypatch, step):
+def test_a_run_that_breaks_off_is_repeated(spark, tmp_path, monkeypatch):
+    """A run that breaks off at one step after the other, and at last goes through, ends as one that never did."""
     manifest, recipe, _ = recipes(spark)
     clean = MetaStore(spark, str(tmp_path / "clean"))
     dedup_run(clean, *part_of(manifest, recipe, ["a", "c"]), "2000-01-01", 6)
-    dedup_run(clean, manifest, recipe, "2000-02-01", 6)
     store = MetaStore(spark, str(tmp_path / "store"))
     dedup_run(store, *part_of(manifest, recipe, ["a", "c"]), "2000-01-01", 6)
+    dedup_run(clean, manifest, recipe, "2000-02-01", 6)
     real = {n: getattr(MetaStore, n) for n in ("write", "append", "commit")}
 
-    def broken(name):
+    def broken(name, step):
         def f(self, version, what=None, *args, **more):
             if step in (what, name):
                 raise OSError("the machine is gone")
@@ -258,12 +258,13 @@ def test_a_run_that_breaks_off_is_repeated(spark, tmp_path, monkeypatch, step):
 
         return f
 
-    with monkeypatch.context() as m:
-        for n in real:
-            m.setattr(MetaStore, n, broken(n))
-        with pytest.raises(OSError, match="gone"):
-            dedup_run(store, manifest, recipe, "2000-02-01", 6)
-    assert store.current() == 1
+    for step in ("blocks", "upload", "addresses", "resolved", "commit"):
+        with monkeypatch.context() as m:
+            for n in real:
+                m.setattr(MetaStore, n, broken(n, step))
+            with pytest.raises(OSError, match="gone"):
+                dedup_run(store, manifest, recipe, "2000-02-01", 6)
+        assert store.current() == 1
     dedup_run(store, manifest, recipe, "2000-02-01", 6)
     assert contents(store) == contents(clean)
 

@@ -186,7 +186,7 @@ def sweep(spark, sf, configs, *axes):
 
 
 # Fixed values: (modified %, deleted in a thousand, context) of the workloads.
-CHURNS = [(1, 0, 1), (1, 0, 8), (1, 5, 64), (1, 0, 1024), (5, 5, 8)]
+CHURNS = [(1, 0, 1), (2, 5, 64), (1, 0, 1024)]
 
 
 def all_workloads(spark, sf, configs):
@@ -273,19 +273,19 @@ def _(spark, sf):
 
 @query("w8_gc_noread")
 def _(spark, sf):
-    return sweep(spark, sf, S.grid(S.Config(), policy=list(S.POLICIES), gc_every=[7, 30, 90], mode=["hot", "cold", "tiered"], strategy=list(S.STRATEGIES)), "policy", "gc_every", "mode", "strategy")
+    return sweep(spark, sf, S.grid(S.Config(), policy=list(S.POLICIES), gc_every=[30, 90], mode=["hot", "cold", "tiered"], strategy=list(S.STRATEGIES)), "policy", "gc_every", "mode", "strategy")
 
 
 @query("w8_gc_noread_summary")
 def _(spark, sf):
-    """Least, largest and mean normalised cost of a strategy over all workloads, policies and gc intervals."""
-    configs = S.grid(S.Config(), policy=["policy_full", "policy_short"], gc_every=[7, 30, 90], mode=["cold", "tiered"], strategy=["empty_only", "live_below_50", "live_below_99", "expiry_aware"])
+    """Least, largest and mean normalised cost of a strategy over all workloads and gc intervals."""
+    configs = S.grid(S.Config(), gc_every=[7, 30, 90], mode=["cold", "tiered"], strategy=["empty_only", "live_below_50", "live_below_99", "expiry_aware"])
     return summarise(usd_by(all_workloads(spark, sf, configs), "workload", "policy", "gc_every", "mode", "strategy"), "mode", "strategy")
 
 
 @query("w9_gc_reads")
 def _(spark, sf):
-    return sweep(spark, sf, S.grid(S.Config(), gc_every=[7, 30, 90], policy=["policy_full", "policy_long"], read_scale=[0.01, 0.1, 1.0], strategy=list(S.STRATEGIES)), "policy", "gc_every", "read_scale", "strategy")
+    return sweep(spark, sf, S.grid(S.Config(), gc_every=[7, 30, 90], read_scale=[0.01, 0.1, 1.0], strategy=list(S.STRATEGIES)), "gc_every", "read_scale", "strategy")
 
 
 FATES = ["created", "created_by_gc", "rewritten", "deleted", "live_end", "promoted", "migrated"]
@@ -341,8 +341,8 @@ def mean_and_worst(rows, name, *group):
 
 @query("saving_sweep")
 def _(spark, sf):
-    """What tiering saves against hot-only and cold-only: mean and least over policies, gc intervals and workloads, by read scale."""
-    configs = S.grid(S.Config(), policy=["policy_full", "policy_long"], gc_every=[30, 90], read_scale=READ_SCALES, mode=["hot", "cold", "tiered"])
+    """What tiering saves against hot-only and cold-only: mean and least over workloads and gc intervals, by read scale."""
+    configs = S.grid(S.Config(), gc_every=[30, 90], read_scale=READ_SCALES, mode=["hot", "cold", "tiered"])
     rows = usd_by(all_workloads(spark, sf, configs), "workload", "policy", "gc_every", "read_scale", "mode")
     group = ["workload", "policy", "gc_every", "read_scale"]
     one = lambda m: between(rows, group, "mode", "tiered", m, "more").select(*group, F.lit(m).alias("against"), (-F.col("more")).alias("saving"))
@@ -360,8 +360,8 @@ def _(spark, sf):
 
 @query("penalty_R")
 def _(spark, sf):
-    """How much dearer no correction for expected references is than five: mean and worst over policies and gc intervals."""
-    rows = usd_by(all_workloads(spark, sf, [c for c in POLICY_REFS if c.expected_refs in (1, 5)]), "workload", "policy", "gc_every", "read_scale", "expected_refs")
+    """How much dearer no correction for expected references is than five: mean and worst over workloads and policies."""
+    rows = usd_by(all_workloads(spark, sf, [c for c in POLICY_REFS if c.expected_refs in (1, 5) and c.gc_every == 30]), "workload", "policy", "gc_every", "read_scale", "expected_refs")
     return mean_and_worst(between(rows, ["workload", "policy", "gc_every", "read_scale"], "expected_refs", 1, 5, "penalty"), "penalty", "read_scale")
 
 
@@ -384,7 +384,7 @@ def _(spark, sf):
 
 @query("w14_providers")
 def _(spark, sf):
-    return sweep(spark, sf, S.grid(S.Config(), policy=["policy_full", "policy_long"], gc_every=[30, 90], read_scale=[0.01, 0.1, 1.0], provider=list(BOOKS), mode=["hot", "cold", "tiered"]), "policy", "gc_every", "read_scale", "provider", "mode")
+    return sweep(spark, sf, S.grid(S.Config(), gc_every=[30, 90], read_scale=[0.01, 0.1, 1.0], provider=list(BOOKS), mode=["hot", "cold", "tiered"]), "gc_every", "read_scale", "provider", "mode")
 
 
 @query("w15_trace_simulated")
