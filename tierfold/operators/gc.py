@@ -72,7 +72,8 @@ def early_fee(price: Price | dict[str, Price], as_of: str) -> Column:
 def rewrite_cost(price: Price | dict[str, Price], capacity: int, as_of: str | None = None) -> Column:
     """Units to rewrite a container's live part in its own type: one read, retrieval, its share of a new container and, with
     as_of, the fee for early deletion (the row has created_on)."""
-    share = F.col("live_bytes") * price_of(price, "put") / capacity
+    # The product of a large container's bytes and the price of a request is beyond 64 bits.
+    share = (F.col("live_bytes").cast("decimal(19,0)") * price_of(price, "put").cast("decimal(19,0)")).cast("double") / capacity
     early = F.lit(0) if as_of is None else early_fee(price, as_of)
     return F.round(price_of(price, "get") + F.col("live_bytes") * price_of(price, "retrieval") + share + early).cast("bigint")
 
