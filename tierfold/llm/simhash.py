@@ -158,7 +158,7 @@ def sketch_of(least: np.ndarray) -> list[int]:
 
 def mismatches(a: str, b: str) -> str:
     """SQL: in how many of their fours of bits the sketches in columns a and b differ. Array functions are not compiled into the
-    join's loop, which keeps that small: spelled out, the compiler took over a GB for it."""
+    join's loop, which keeps that small: spelled out, executors took twice the memory."""
     two = "((x ^ y) | shiftrightunsigned(x ^ y, 1))"
     four = f"bit_count(({two} | shiftrightunsigned({two}, 2)) & {0x1111111111111111}L)"
     return f"aggregate(zip_with({a}, {b}, (x, y) -> {four}), 0, (s, n) -> s + n)"
