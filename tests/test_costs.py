@@ -248,3 +248,40 @@ def test_grid_equals_single_runs(spark, sf, versions):
     for c in configs:
         one = sum(u for _, k, u in usd(versions, mode=c.mode)[1].ledger() if k in S.COMPONENTS)
         assert got[c.mode] == one
+
+
+def test_a_run_touches_only_rows_that_an_event_may_change(versions, monkeypatch):
+    """Rows whose end is looked up: far fewer than all rows at every event."""
+    looked = []
+    until = S.System.until
+    monkeypatch.setattr(S.System, "until", lambda self, rows, t: (looked.append(len(rows)), until(self, rows, t))[1])
+    _, s = usd(versions, strategy="empty_only", mode="hot")
+    assert 0 < sum(looked) < len(versions) * (S.DAYS // s.cfg.run_every) / 4
+
+
+def test_reads_follow_rows(versions):
+    """Sums by first and last day, kept as rows come, move and go, are those of the rows that are there at the end."""
+    few = versions[versions["file_id"].isin(sorted(versions["file_id"].unique())[:2])]
+    _, s = usd(few, read_scale=1.0, gc_every=7)
+    rows = [i for i in range(len(s.home)) if s.home[i] >= 0]
+    assert rows and s.fates["migrated"]
+    for k in range(len(s.types)):
+        mine = [i for i in rows if s.kind[s.second[i] if s.second[i] >= 0 else s.home[i]] == k]
+        assert (s.spans[1, k] @ range(S.DAYS + 1)).sum() == sum(int(s.size[i]) * (int(s.last[i]) - int(s.first[i])) for i in mine)
+
+
+def test_systems_share_batches():
+    """Systems, files and chunks that change within a batch and go on in the next."""
+    import pyarrow as pa
+
+    rows = [(c, "w", s, f, 10 * n, 1, n, n + 1) for c in (0, 1) for s in ("a", "b", "c") for f in ("x", "y") for n in range(3)]
+    table = pa.table(dict(zip(("chunk", "workload", "system_id", "file_id", "n_bytes", "file_set", "first", "last"), map(list, zip(*rows, strict=True)), strict=True)))
+    got = list(S.read_systems(iter(table.to_batches(max_chunksize=5))))
+    assert [k for k, _ in got] == [(c, "w", s) for c in (0, 1) for s in ("a", "b", "c")]
+    assert all(v.names == ["x", "y"] and v.file.tolist() == [0, 0, 0, 1, 1, 1] and v.size.tolist() == [0, 10, 20] * 2 for _, v in got)
+
+
+def test_versions_do_not_go_through_the_driver(spark, sf):
+    """Draws are spread over partitions, and neither side of the join is broadcast."""
+    plan = S.versions(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" not in plan and "REPARTITION_BY_NUM" in plan
