@@ -67,3 +67,15 @@ def test_sweeps_without_an_oracle(spark, sf):
     assert all(r.saving_least > -0.02 for r in saving.values())
     assert saving[0.001, "hot"].saving_mean > 0.5 and saving[10.0, "cold"].saving_mean > 0.5
     assert all(r.penalty_worst > -0.01 for r in QUERIES["penalty_R"](spark, sf).collect())
+
+
+def test_tree_of_more_rows_than_the_limit(spark, sf):
+    """The limit of recursive queries stands for others, not for this one."""
+    limit = "spark.sql.cteRecursionRowLimit"
+    spark.conf.set(limit, "100")
+    try:
+        rows = QUERIES["op_recursive_tree"](spark, sf).collect()
+        assert spark.conf.get(limit) == "100"
+    finally:
+        spark.conf.unset(limit)
+    assert sum(r.leaves for r in rows) == X.doc_recipes(spark, sf).count() > 100
