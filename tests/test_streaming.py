@@ -2,8 +2,10 @@
 
 import uuid
 
+import pytest
 from pyspark.sql import functions as F
 
+from tierfold.queries import QUERIES
 from tierfold.streaming import arrivals as A
 
 
@@ -59,3 +61,13 @@ def test_incomplete_files_are_given_up(spark, tmp_path):
     finally:
         q.stop()
     assert {(r.file_id, r.parts, r.complete) for r in spark.table(name).collect()} == {("a", 2, True), ("b", 1, False)}
+
+
+@pytest.mark.parametrize("name", ["stream_inline_dedup", "inline_dedup_equals_batch"])
+def test_inline_dedup_does_not_pass_the_driver(spark, sf, name):
+    """What the stream found is read from files that its tasks wrote; the memory sink's rows would be in no file."""
+    conf = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(conf)
+    df = QUERIES[name](spark, sf)
+    folders = {f.rsplit("/", 2)[-2] for f in df.inputFiles()}
+    assert len(folders) == (1 if name == "stream_inline_dedup" else 2) and spark.conf.get(conf) == before

@@ -34,7 +34,7 @@ def _(spark, sf):
     rows = X.doc_recipes(spark, sf).select("file_id", "block_no", "fp")
     rows.write.parquet(source)
     stream = spark.readStream.schema(rows.schema).parquet(source)
-    return A.run_to_memory(A.inline_dedup(stream), f"inline_{uuid.uuid4().hex}").select(hexed("fp").alias("fp"))
+    return A.run_to_files(A.inline_dedup(stream).select("fp"), scratch(spark), scratch(spark)).select(hexed("fp").alias("fp"))
 
 
 def views(spark, sf):

@@ -122,7 +122,26 @@ def restore_sessions(events: DataFrame, ts: str, key: str, gap: str) -> DataFram
 
 
 def run_to_memory(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there and return its output; for tests and small results."""
+    """Run a stream over what is there and return its output, which the driver holds; for tests and small results."""
     q = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
     q.awaitTermination()
     return df.sparkSession.table(name)
+
+
+def run_to_files(df: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """Run a stream over what is there and return its appended output, written by the tasks: none of it passes the driver.
+
+    State is kept by RocksDB on the executors' disks, as it may be larger than their heaps.
+    """
+    spark = df.sparkSession
+    conf, provider = "spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+    before = spark.conf.get(conf, None)
+    spark.conf.set(conf, provider)
+    try:
+        df.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    finally:
+        if before is None:
+            spark.conf.unset(conf)
+        else:
+            spark.conf.set(conf, before)
+    return spark.read.schema(df.schema).parquet(path)
