@@ -208,3 +208,12 @@ def test_line_dedup(spark, sf):
     assert dedup_lines(spark.createDataFrame([], SCHEMA)).count() == 0
     plan = got._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
+
+
+def test_no_join_of_clusters_goes_through_the_driver(spark, sf):
+    """However small a table looks: links, roots and names are joined by merge."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    nodes = spark.range(200).select(F.xxhash64("id").alias("fp"))
+    edges = spark.range(50).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"))
+    for df in (cluster_fingerprints(docs), linked(nodes), components(edges)):
+        assert "BroadcastHashJoin" not in df._jdf.queryExecution().executedPlan().toString()

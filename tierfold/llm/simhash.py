@@ -104,11 +104,11 @@ def linked(fps: DataFrame, hot: int = HOT_ANCHOR) -> DataFrame:
     homes = placed.where("home")
     crowded = cut(homes.groupBy("half", "anchor").count().where(F.col("count") > hot).select("half", "anchor"), "crowded")
     near = placed.select("half", "anchor", F.col("fp").alias("b"))
-    calm = homes if crowded.isEmpty() else homes.join(crowded, ["half", "anchor"], "left_anti")
-    pairs = calm.select("half", "anchor", F.col("fp").alias("a")).join(near, ["half", "anchor"]).where("a <> b AND bit_count(a ^ b) <= 2").select("a", "b")
+    calm = homes if crowded.isEmpty() else homes.join(crowded.hint("merge"), ["half", "anchor"], "left_anti")
+    pairs = calm.select("half", "anchor", F.col("fp").alias("a")).join(near.hint("merge"), ["half", "anchor"]).where("a <> b AND bit_count(a ^ b) <= 2").select("a", "b")
     if crowded.isEmpty():
         return pairs
-    members = placed.join(crowded, ["half", "anchor"], "left_semi").select("fp").distinct()
+    members = placed.join(crowded.hint("merge"), ["half", "anchor"], "left_semi").select("fp").distinct()
     return pairs.union(through_midpoints(members))
 
 
@@ -118,15 +118,16 @@ def cluster_fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str =
     Rows link where their fingerprints differ in 2 bits or fewer. Null and empty texts have fingerprint zero and link
     like any other. Rows with equal fingerprints are one node, so that copies make no pairs; a null id counts for no
     minimum (a component of only null ids has a null component_id). Repeated rows stay; other columns are not carried.
+    Tables that grow with the documents are joined by merge: none is broadcast, as the driver would hold it.
     """
     rows = cut(fingerprints(df, id_col, text_col, size).select(F.col(id_col).alias("id"), "fp"), "fingerprints")
     nodes = cut(rows.groupBy("fp").agg(F.min("id").alias("first")), "nodes")
     roots = components(linked(nodes.select("fp"), hot)).withColumnRenamed("node", "fp")
-    named = nodes.join(roots, "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
+    named = nodes.join(roots.hint("merge"), "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
     smallest = named.groupBy("root").agg(F.min("first").alias("component_id"))
-    names = cut(named.join(smallest, "root").select("fp", "component_id"), "names")
+    names = cut(named.join(smallest.hint("merge"), "root").select("fp", "component_id"), "names")
     uncut(nodes)
-    return rows.join(names, "fp").select(F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    return rows.join(names.hint("merge"), "fp").select(F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def _multipliers() -> tuple[np.ndarray, np.ndarray]:
