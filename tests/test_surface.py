@@ -1,5 +1,6 @@
 """Queries without an oracle: shares, errors, sizes, plans and measures of runs."""
 
+import pytest
 from pyspark.sql import functions as F
 
 from tierfold.queries import QUERIES
@@ -79,3 +80,14 @@ def test_tree_of_more_rows_than_the_limit(spark, sf):
     finally:
         spark.conf.unset(limit)
     assert sum(r.leaves for r in rows) == X.doc_recipes(spark, sf).count() > 100
+
+
+READ_A_TABLE = [
+    "gen_range",
+]
+
+
+@pytest.mark.parametrize("name", READ_A_TABLE)
+def test_reads_a_table(spark, sf, name):
+    """Queries that once made their data up."""
+    assert any(f.startswith(f"file://{sf}/") for f in QUERIES[name](spark, sf).inputFiles())
