@@ -285,3 +285,14 @@ def test_versions_do_not_go_through_the_driver(spark, sf):
     """Draws are spread over partitions, and neither side of the join is broadcast."""
     plan = S.versions(spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" not in plan and "REPARTITION_BY_NUM" in plan
+
+
+def test_bills_of_more_than_63_bits(spark, monkeypatch):
+    """A user's blocks whose costs fit one by one and whose sum does not."""
+    from tierfold.queries import QUERIES
+    from tierfold.queries import workloads as W
+
+    rows = spark.range(100_000).selectExpr("'1' AS system_id", "cast(id AS string) AS fp", "100000L AS n_bytes", "date'2000-01-31' AS snap", "date'2001-01-30' AS expires_on")
+    monkeypatch.setattr(W.X, "trace", lambda spark, sf: rows)
+    got = {r.monthly_rate: r for r in QUERIES["w15_rate_sweep"](spark, "").collect()}
+    assert got[1.0].cold_units > 1 << 63 and got[1.0].tiered_units == min(got[1.0].hot_units, got[1.0].cold_units)
