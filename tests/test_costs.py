@@ -281,6 +281,48 @@ def test_systems_share_batches():
     assert all(v.names == ["x", "y"] and v.file.tolist() == [0, 0, 0, 1, 1, 1] and v.size.tolist() == [0, 10, 20] * 2 for _, v in got)
 
 
+def test_configurations_of_one_course_share_a_run(spark, sf, versions, monkeypatch):
+    """In one storage type reads change the bill alone: every configuration has its own bill, few have a run."""
+    configs = S.grid(S.Config(gc_every=90), mode=["cold", "tiered"], read_scale=[0.0, 0.1, 1.0], rate_error=[1.0, 10.0], reads=["expected", "sampled"])
+    assert len({c.course for c in configs if c.mode == "cold"}) == 2 and len({c.course for c in configs if c.mode == "tiered"}) == 12
+    got = S.simulate_grid(S.versions(spark, sf, systems=1), configs, 3).collect()
+    fields = ["mode", "read_scale", "rate_error", "reads"]
+    for c in configs:
+        mine = sorted((r["storage_type"], r["component"], int(r["units"])) for r in got if all(r[f] == getattr(c, f) for f in fields))
+        s = S.System(versions, c)
+        s.run()
+        assert mine == sorted(s.ledger())
+
+
+def test_promotion_looks_at_few_rows(versions, monkeypatch):
+    """Rows are costed for a second copy only where their span may pay for one, and the bill is that of looking at all."""
+    few = versions[versions["file_id"].isin(sorted(versions["file_id"].unique())[:5])]
+    how = {"read_scale": 1.0, "expected_refs": 1, "gc_every": 90}
+    costed = []
+    costs = S.System.costs
+    monkeypatch.setattr(S.System, "costs", lambda self, rows, *a: (costed.append(len(rows)), costs(self, rows, *a))[1])
+    _, s = usd(few, **how)
+    looked, costed[:] = sum(costed), []
+    v = S.Versions.of(few)
+    v.least = v.most = float("nan")  # nothing is known of requests a byte: every span may pay
+    every = S.System(v, s.cfg)
+    every.run()
+    assert s.fates["promoted"] and every.ledger() == s.ledger() and looked < sum(costed)
+
+
+def test_files_come_unpacked_as_they_were(spark):
+    """Packed files keep rows and order where files and systems change within a batch and go on in the next."""
+    import pyarrow as pa
+
+    rows = [("w", s, f, 10**10 + n, n % 4, n, n + 1) for s in ("a", "b") for f in ("x", "y") for n in range(7)]
+    names = ("workload", "system_id", "file_id", "n_bytes", "file_set", "first", "last")
+    table = pa.table(dict(zip(names, map(list, zip(*rows, strict=True)), strict=True)))
+    packed = pa.Table.from_batches(S.pack_files(iter(table.to_batches(max_chunksize=5))))
+    assert packed.num_rows < len(rows) / 2 and packed["part"].to_pylist() == list(range(packed.num_rows))
+    back = pa.concat_tables([pa.Table.from_batches([b]).drop_columns("chunk") for b in S.unpack_files(iter(packed.append_column("chunk", pa.array([0] * packed.num_rows)).to_batches()))])
+    assert [tuple(r[n] for n in names) for r in back.to_pylist()] == rows
+
+
 def test_versions_do_not_go_through_the_driver(spark, sf):
     """Draws are spread over partitions, and neither side of the join is broadcast."""
     plan = S.versions(spark, sf)._jdf.queryExecution().executedPlan().toString()
