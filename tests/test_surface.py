@@ -83,6 +83,7 @@ def test_tree_of_more_rows_than_the_limit(spark, sf):
 
 
 READ_A_TABLE = [
+    "price_book_ratios",
     "online_index_cost",
     "gc_T_equivalence",
     "bucket_plan",
