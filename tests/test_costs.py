@@ -1,5 +1,6 @@
 """Prices, placement, gc decisions and the simulator."""
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -338,3 +339,20 @@ def test_bills_of_more_than_63_bits(spark, monkeypatch):
     monkeypatch.setattr(W.X, "trace", lambda spark, sf: rows)
     got = {r.monthly_rate: r for r in QUERIES["w15_rate_sweep"](spark, "").collect()}
     assert got[1.0].cold_units > 1 << 63 and got[1.0].tiered_units == min(got[1.0].hot_units, got[1.0].cold_units)
+
+
+def test_versions_are_packed_by_context(spark, sf):
+    """The simulator's queries get each context's versions as one row: the same ones, in packing order, from few rows moved."""
+    for rate, context, deleted in ((1, 8, 0), (2, 64, 5)):
+        packed = S.packed_versions(spark, sf, rate, context, 5, deleted).orderBy("workload", "system_id", "file_id", "part")
+        rows = packed.collect()
+        got = [(r.workload, r.system_id, r.file_id, *map(int, v)) for r in rows for v in np.frombuffer(r.versions, S.PACKED)]
+        want = S.versions(spark, sf, rate, context, 5, deleted).orderBy("workload", "system_id", "file_id", "block_no", "first")
+        assert got == [tuple(r) for r in want.select("workload", "system_id", "file_id", "n_bytes", "file_set", "first", "last").collect()]
+        assert len(rows) < len(got) / 8
+        configs = [S.Config(read_scale=0.1)]
+        both = [sorted(map(str, S.simulate_grid(x, configs).collect())) for x in (packed, want)]
+        assert both[0] == both[1]
+    # One exchange of blocks by file for their numbers, one by context; the draws need neither a window nor a join.
+    plan = S.packed_versions(spark, sf, 2, 64, 5, 5)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Window [") == 1 and "Join" not in plan and "sha2" not in plan
