@@ -3,13 +3,15 @@
 import random
 import re
 
+import numpy as np
 import pytest
 import xxhash
 from pyspark.sql import functions as F
 
 from tierfold.llm.graph import components
 from tierfold.llm.lines import LINE_EDGE, dedup_lines
-from tierfold.llm.simhash import MISMATCHES, SMALL_GROUP, cluster_fingerprints, drop_near_copies, linked, mismatches, signatures, similar_components
+from tierfold.llm import simhash
+from tierfold.llm.simhash import MISMATCHES, SMALL_GROUP, cluster_fingerprints, drop_near_copies, linked, mismatches, parity_maps, signatures, similar_components, unequal_parities
 
 SCHEMA = "doc_id bigint, text string"
 
@@ -153,6 +155,47 @@ def test_sketches_tell_unlike_texts_apart(spark):
     assert {v >= 0.8 for v in want.values()} == {True, False}
 
 
+def test_parities_never_exceed_what_sets_do_not_share(spark):
+    """Whatever the sizes of two sets, maps of unlike lengths among them; for sets of similarity 0.65 they come near it."""
+    rng = np.random.default_rng(13)
+    rows, want = [], {}
+    for k, (n, both) in enumerate([(1, 0), (1, 1), (2, 1), (8, 7), (9, 8), (15, 14), (16, 15), (17, 15), (33, 29), (128, 120), (129, 110), (146, 115), (1000, 788), (1030, 900), (9000, 7090)]):
+        h = rng.integers(0, 1 << 63, 2 * n - both, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+        for j, s in enumerate((h[:n], np.concatenate([h[:both], h[n : n + (n - both) * 3 // 4]]))):
+            rows.append((2 * k + j, len(s), s.view(np.int64).tolist()))
+        want[k] = n - both + (n - both) * 3 // 4
+    maps = parity_maps(spark.createDataFrame(rows, "node bigint, n int, s array<bigint>"))
+    a, b = (maps.where(F.col("node") % 2 == j).select(F.expr("node div 2").alias("k"), F.col("odd").alias(f"o{j}")) for j in (0, 1))
+    got = {r.k: r for r in a.join(b, "k").select("k", F.size("o0").alias("w0"), F.size("o1").alias("w1"), F.expr(unequal_parities("o0", "o1")).alias("d"), F.expr(unequal_parities("o1", "o0")).alias("e")).collect()}
+    assert all(r.d == r.e and r.d <= want[k] and r.d % 2 == want[k] % 2 for k, r in got.items() if rows[2 * k + 1][1])
+    assert any(r.w0 != r.w1 for r in got.values()) and all(r.d > 0.85 * want[k] for k, r in got.items() if want[k] >= 40)
+
+
+def test_pairs_under_the_threshold_leave_the_join(spark, monkeypatch):
+    """Copies of one text, most of them too far from each other: hardly a pair is verified that is not similar, and all that are link."""
+    rng = random.Random(14)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(150)]
+    texts = []
+    for k in range(120):
+        w = list(base)
+        for i in rng.sample(range(150), rng.choice([2, 3, 4, 5, 6])):
+            w[i] = f"c{k}_{i}"
+        texts.append(" ".join(w))
+    sets = [shingles(t) for t in texts]
+    pairs = [(i, j) for i in range(len(texts)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    want = classes(pairs, {x for p in pairs for x in p})
+    docs = spark.createDataFrame(list(enumerate(texts)), "node bigint, text string")
+    sketches = {r.node: r.sketch for r in signatures(docs, 5).collect()}
+    uniq = spark.createDataFrame([(i, rng.getrandbits(63), [7, i], sketches[i]) for i in range(len(texts))], "node bigint, fp bigint, bands array<bigint>, sketch array<bigint>")
+    counts, verify = [], simhash.compared
+    monkeypatch.setattr(simhash, "compared", lambda pairs, *a: (counts.append(pairs.count()), verify(pairs, *a))[1])
+    got = {r.node: r.root for r in similar_components([(docs, None)], uniq, 5, 0.8).collect()}
+    group = lambda d: {frozenset(k for k in d if d[k] == r) for r in d.values()}
+    assert group(got) == group(want)
+    alone = len(texts) - max(map(len, group(want)))
+    assert alone > 30 and sum(counts[1:]) < alone * len(texts) / 50
+
+
 def test_texts_as_they_were_count(spark):
     """A near copy of which line dedup left a few words goes by what it was; other texts under the same ids do not count."""
     rng = random.Random(9)

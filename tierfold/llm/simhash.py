@@ -29,6 +29,8 @@ SMALL_GROUP = 16
 #: Of the 100 MinHash values of two texts four bits each are kept as a sketch; texts of similarity 0.8 differ in 19 of them, and
 #: in more than this many once in some millions.
 MISMATCHES = 39
+#: Bits of a set's parity map for each of its shingles, at least.
+PARITY_BITS = 8
 NO_ID = 1 << 62
 #: Fingerprints at home at one anchor from which they are linked through midpoints.
 HOT_ANCHOR = 128
@@ -165,6 +167,33 @@ def mismatches(a: str, b: str) -> str:
     return f"aggregate(zip_with({a}, {b}, (x, y) -> {four}), 0, (s, n) -> s + n)"
 
 
+def parity_map(hashes: np.ndarray) -> np.ndarray:
+    """One bit a bucket of hashes: whether the set has an odd number of them there. Words are a power of two."""
+    words = 1 << max(0, (PARITY_BITS * len(hashes) - 1).bit_length() - 6)
+    mixed = hashes * np.uint64(0x9E3779B97F4A7C15)
+    out = np.zeros(words, np.uint64)
+    np.bitwise_xor.at(out, (mixed >> np.uint64(32)) & np.uint64(words - 1), np.uint64(1) << (mixed >> np.uint64(58)))
+    return out.view(np.int64)
+
+
+def parity_maps(sets: DataFrame) -> DataFrame:
+    """(node, n, odd) from sets (node, n, s)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            odd = [parity_map(s.values.to_numpy(zero_copy_only=False).view(np.uint64)) for s in batch.column(2)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(odd, pa.list_(pa.int64()))], ["node", "n", "odd"])
+
+    return sets.select("node", "n", "s").mapInArrow(run, "node bigint, n int, odd array<bigint>")
+
+
+def unequal_parities(a: str, b: str) -> str:
+    """SQL: in how many bits the parity maps in columns a and b differ, at most the number of hashes that only one set has. A map
+    of twice as many words is folded first; where sizes differ by more the result is null or means nothing."""
+    fold = lambda x, y: f"IF(size({x}) > size({y}), zip_with(slice({x}, 1, size({y})), slice({x}, size({y}) + 1, size({y})), (p, q) -> p ^ q), {x})"
+    return f"aggregate(zip_with({fold(a, b)}, {fold(b, a)}, (x, y) -> bit_count(x ^ y)), 0, (s, n) -> s + n)"
+
+
 def line_hashes(text: str) -> Column:
     """Hashes of the different lines of a text, in the order of the lines; none for null."""
     return F.array_distinct(F.transform(F.array_remove(lines_of(F.coalesce(F.col(text), F.lit(""))), ""), lambda x: F.xxhash64(x)))
@@ -260,18 +289,20 @@ def compared(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
 
 
 def placed_members(starred: DataFrame, scores: DataFrame, sets: DataFrame, uniq: DataFrame) -> DataFrame:
-    """The large groups' members (band, v, node, n, sketch) with far, their Jaccard distance from the group's center."""
+    """The large groups' members (band, v, node, n, odd, sketch) with far, their Jaccard distance from the group's center."""
     keyed = starred.select("band", "v", "center", "node", F.least("center", "node").alias("a"), F.greatest("center", "node").alias("b"))
     far = F.when(F.col("center") == F.col("node"), F.lit(0.0)).otherwise(1 - F.col("likeness")).alias("far")
-    return keyed.join(scores.select("a", "b", "likeness"), ["a", "b"], "left").select("band", "v", "node", far).join(sets.select("node", "n"), "node").join(uniq.select("node", "sketch"), "node")
+    maps = parity_maps(sets.join(starred.select("node").distinct().hint("merge"), "node", "left_semi"))
+    return keyed.join(scores.select("a", "b", "likeness"), ["a", "b"], "left").select("band", "v", "node", far).join(maps, "node").join(uniq.select("node", "sketch"), "node")
 
 
 def later_pairs(members: DataFrame, roots: DataFrame, settled: DataFrame | None, done: DataFrame, most: int, similarity: float) -> tuple[DataFrame, tuple[DataFrame, DataFrame]]:
     """(pairs, chosen): for each large group that is more than one component, up to `most` members outside its largest one,
     not settled before, are chosen and paired with all its members of other components.
 
-    A pair whose sizes, distances from the center or sketches differ too much for `similarity` is left out within the join: the
-    Jaccard distance keeps the triangle inequality. What is chosen is settled thereby, so that where nothing is chosen nothing is left.
+    A pair whose sizes, distances from the center, sketches or parity maps differ too much for `similarity` is left out within
+    the join: the Jaccard distance keeps the triangle inequality, and sets of that similarity share all but a share of their
+    hashes, so that few parities differ. Hardly a pair is left then that is not similar. What is chosen is settled thereby, so that where nothing is chosen nothing is left.
     """
     rooted = members.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     parts = rooted.groupBy("band", "v", "root").agg(F.count(F.lit(1)).alias("k"))
@@ -281,10 +312,12 @@ def later_pairs(members: DataFrame, roots: DataFrame, settled: DataFrame | None,
         outer = outer.join(settled, ["band", "v", "node"], "left_anti")
     rank = F.row_number().over(Window.partitionBy("band", "v").orderBy("far", "node"))
     chosen = cut(outer.withColumn("rank", rank).where(F.col("rank") <= most).drop("rank", "main"), "chosen")
-    left = chosen.select("band", "v", *(F.col(c).alias(f"{c}1") for c in ("node", "n", "far", "root", "sketch")))
+    left = chosen.select("band", "v", *(F.col(c).alias(f"{c}1") for c in ("node", "n", "far", "root", "sketch", "odd")))
     near = F.abs(F.col("far") - F.col("far1")) <= 1 - similarity + 1e-9
     sized = F.least("n", "n1") >= (similarity - 1e-9) * F.greatest("n", "n1")
-    met = rooted.join(left, ["band", "v"]).where((F.col("root") != F.col("root1")) & near & sized & (F.expr(mismatches("sketch", "sketch1")) <= MISMATCHES))
+    own = (1 - similarity) / (1 + similarity) * (F.col("n") + F.col("n1")) + 1e-6  # hashes that only one of two sets has
+    like = (F.expr(mismatches("sketch", "sketch1")) <= MISMATCHES) & (F.expr(unequal_parities("odd", "odd1")) <= own)
+    met = rooted.join(left, ["band", "v"]).where((F.col("root") != F.col("root1")) & near & sized & like)
     return ordered(met.select(F.col("node1").alias("a"), F.col("node").alias("b"))).join(done.select("a", "b"), ["a", "b"], "left_anti"), (chosen, chosen.select("band", "v", "node"))
 
 
