@@ -356,3 +356,28 @@ def test_versions_are_packed_by_context(spark, sf):
     # One exchange of blocks by file for their numbers, one by context; the draws need neither a window nor a join.
     plan = S.packed_versions(spark, sf, 2, 64, 5, 5)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Window [") == 1 and "Join" not in plan and "sha2" not in plan
+
+
+@settings(max_examples=50, deadline=None)
+@given(st.lists(st.tuples(st.integers(-(1 << 63), (1 << 63) - 1), st.integers(-128, 127), st.integers(-(1 << 15), (1 << 15) - 1), st.integers(-(1 << 15), (1 << 15) - 1)), max_size=40))
+def test_squeezed_rows_come_back(rows):
+    rows = np.array(rows, S.PACKED)
+    assert (S.unsqueezed(S.squeezed(rows)) == rows).all() and len(S.unsqueezed(S.squeezed(rows))) == len(rows)
+
+
+def test_what_is_copied_for_groups_is_squeezed(spark, sf):
+    """Each group of courses has a copy of the versions: of a few bytes a version, though every block changes alone, and of the same rows."""
+    n_bytes = {}
+    for column, squeeze in (("versions", False), ("squeezed", True)):
+        packed = S.packed_versions(spark, sf, 1, 1, 5, 0, squeeze)
+        n_bytes[column] = packed.agg(F.sum(F.length(column))).first()[0]
+        dealt = S.simulate_grid(packed, [S.Config()])._jdf.queryExecution().executedPlan().toString()
+        assert "squeezed" in dealt[: dealt.index("Generate explode")] and "versions" not in dealt[: dealt.index("Generate explode")]
+    assert n_bytes["squeezed"] * 4 < n_bytes["versions"]
+
+
+def test_snapshots_of_traces_do_not_move(spark, sf):
+    """An order gets a row for each month where it has met its lines, and none of these rows is shuffled or joined."""
+    plan = S.trace_versions(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    above = plan[: plan.index("Generate explode")]
+    assert "Exchange" not in above and "Join" not in above and plan.count("REPARTITION_BY_NUM") == 2
