@@ -95,3 +95,41 @@ def test_windows_are_made_once(spark):
         assert len(runs) == len(set(runs.values())) and all(runs[r.d, r.e] == tuple(rows[r.i][1][r.at : r.at + r.n]) for r in got)
     plan = spark.createDataFrame([(1, "a")], SCHEMA).select("doc_id", lines_of(F.col("text")).alias("l"))
     assert windows_of(plan, "l", ["doc_id"], 2, 40)._jdf.queryExecution().optimizedPlan().toString().count("regexp_extract_all") == 1
+
+
+def repeats(x, least_lines, least_chars):
+    """Places in any run of enough lines and characters that the same lines have before, without overlap."""
+    long = [(i, j) for i in range(len(x)) for j in range(i + least_lines, len(x) + 1) if sum(map(len, x[i:j])) >= least_chars]
+    return {p for i, j in long if any(x[a : a + j - i] == x[i:j] for a in range(2 * i - j + 1)) for p in range(i, j)}, long
+
+
+def test_runs_repeated_within_a_text(spark):
+    """The first place of a run stays, later ones go, also where runs overlap, and whatever other documents have."""
+    rng = random.Random(11)
+    stock = [f"{'ab' * rng.choice([1, 3, 8, 12, 25])}{i}{rng.choice(['. ', ', ', chr(10)])}" for i in range(9)] + [", ", "\n"]
+    rows = [(i, "".join(rng.choice(stock[: rng.choice([3, 11])]) for _ in range(rng.randint(0, 16)))) for i in range(70)]
+    rows += [(900, None), (901, ""), (902, ". , " * 40), (903, "own. " + ". , " * 40), (904, "a long enough line, and one more. " * 3), (None, rows[3][1])]
+    last, lines = (1 << 63) - 1, [re.split(LINE_EDGE, t) if t is not None else [] for _, t in rows]
+    ids = [last if d is None else d for d, _ in rows]
+    for least in ((2, 40), (3, 25)):
+        found, first = [repeats(x, *least) for x in lines], {}
+        for d, x, (_, long) in zip(ids, lines, found, strict=True):
+            for i, j in long:
+                first[tuple(x[i:j])] = min(d, first.get(tuple(x[i:j]), last))
+        want, alone = [], 0
+        for (shown, t), d, x, (own, long) in zip(rows, ids, lines, found, strict=True):
+            earlier = {p for i, j in long if first[tuple(x[i:j])] < d for p in range(i, j)}
+            alone += bool(own - earlier)
+            left = None if t is None else "".join(s for p, s in enumerate(x) if p not in own | earlier)
+            want.append(str((shown, left, sum(x[p] != "" for p in own | earlier), len(t or "") - len(left or ""))))
+        got = dedup_runs(spark.createDataFrame(rows, SCHEMA), "doc_id", "text", *least, counts=True, within=True)
+        assert alone and sorted(str((r.doc_id, r.text, r.n_removed, r.n_cut)) for r in got.collect()) == sorted(want)
+
+
+def test_the_query_removes_repeats_within_a_text(spark, tmp_path):
+    from tierfold.llm.queries import QUERIES
+
+    passage = "The same passage stands here, and it comes again. "
+    spark.createDataFrame([(1, passage * 3 + "End."), (2, "Nothing here, that is repeated.")], SCHEMA).write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r.doc_id: r for r in QUERIES["op10_lines"](spark, str(tmp_path)).collect()}
+    assert (got[1].n_removed, got[1].n_cut) == (4, 2 * len(passage)) and (got[2].n_removed, got[2].n_cut) == (0, 0)
